@@ -11,7 +11,8 @@
 4. Survivors are confirmed on the full sets, exactly in integers.
 5. Components of the confirmed links.  In buckets that still hold two or more
    components, all pairs across components are compared by steps 3 and 4, in
-   blocks of bounded size spread over tasks, so no candidate is left out.
+   blocks of bounded size spread over tasks, so no candidate is left out; what
+   a block gives is one link for each two components that it joins.
 
 A pair at the threshold shares no bucket with probability
 ``(1 - t ** rows) ** bands`` (3e-6 at the defaults).
@@ -35,12 +36,12 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..kernels.star import star_components
-from ..store import drop, stage
+from ..store import stage
 from . import text as tx
 
 BANDS, ROWS, BATCH = 32, 5, 16
 MISS = 1e-6
-BLOCK = 1024  # classes of a bucket compared with so many others in one task
+BLOCK, BLOCK_SHINGLES = 4096, 1_500_000  # most classes, and about the most shingles, of one block of a bucket
 _BITMAP = 1 << 27  # of ids asked for; 16 MB whatever the data
 
 
@@ -204,52 +205,80 @@ def _confirm(pairs: DataFrame, docs: DataFrame, id_col: str, text: str, size: in
     return joined.mapInArrow(run, "a long, b long").distinct()
 
 
-def _across(rows: DataFrame, percent: int, miss: float, width: int) -> DataFrame:
-    """(a, b) likely enough, of all pairs of different components within a bucket; rows: key, id, comp, n, sig."""
-    per = rows.groupBy("key").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
-    block = F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")
-    cut = rows.join(per, "key").withColumn("own", block)
-    # Each row goes to the block pairs that its own block is part of, so a large bucket spreads over tasks.
-    dealt = cut.select("*", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")).select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id", "comp", "n", "sig")
-    grouped = dealt.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+def _across(rows: DataFrame, payload: DataFrame, percent: int, miss: float, width: int) -> DataFrame:
+    """(a, b) linked, of all pairs of different components within a bucket; rows: key, id, comp, n; payload: id, sig, s.
+
+    A large bucket is cut into blocks, and each pair of blocks is one group of
+    bounded size, so its work spreads over tasks.  Sets are compared where the
+    pairs meet, and a group gives at most one link for each two components that
+    it joins: what leaves it is linear in its documents.
+    """
+    per = rows.groupBy("key").agg(F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
+    cut = rows.join(per, "key").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    # Each row goes to the block pairs that its own block is part of.
+    dealt = cut.select("*", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")).select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id", "comp")
+    full = dealt.join(payload, "id").select("key", "i", "j", "own", "id", "comp", "sig", "s")
+    grouped = full.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
     stops = least_matches(width, percent / 100, miss)
 
     def compare(group: pa.Table) -> pa.RecordBatch | None:
-        ids, comp, n, own = (group.column(c).to_numpy() for c in ("id", "comp", "n", "own"))
+        ids, label, own = group.column("id").to_numpy(), group.column("comp").to_numpy().copy(), group.column("own").to_numpy()
+        if (label == label[0]).all():
+            return None
         i, j = group.column("i")[0].as_py(), group.column("j")[0].as_py()
         sig = _as_matrix(group.column("sig"), width)
+        raw = group.column("s").to_pylist()
+        n = np.array([len(r) // 8 for r in raw])
+        at = np.concatenate([[0], np.cumsum(n)])
+        distinct, local = np.unique(np.frombuffer(b"".join(raw), "<u8"), return_inverse=True)
+        mark = np.zeros(len(distinct), bool)
         a, b = [], []
-        for k in range(len(ids) - (i == j)):
-            if i != j and own[k] != i:
+        for k in range(len(ids)):
+            if i == j:
+                others = np.arange(k + 1, len(ids))
+            elif own[k] == i:
+                others = np.flatnonzero(own == j)
+            else:
+                continue
+            others = others[label[others] != label[k]]
+            others = others[100 * np.minimum(n[others], n[k]) >= percent * np.maximum(n[others], n[k])]
+            if not len(others):
+                continue
+            alive, _ = _survive(np.broadcast_to(sig[k], (len(others), width)), sig[others], stops)
+            others = others[alive]
+            if not len(others):
                 continue
-            others = np.arange(k + 1, len(ids)) if i == j else np.flatnonzero(own == j)
-            small, large = np.minimum(n[others], n[k]), np.maximum(n[others], n[k])
-            others = others[(comp[others] != comp[k]) & (100 * small >= percent * large)]
-            if len(others):
-                alive, _ = _survive(np.broadcast_to(sig[k], (len(others), width)), sig[others], stops)
-                a += [ids[k]] * len(alive)
-                b += ids[others[alive]].tolist()
+            mine = local[at[k] : at[k + 1]]
+            mark[mine] = True
+            taken = np.concatenate([local[at[o] : at[o + 1]] for o in others])
+            shared = np.add.reduceat(mark[taken].astype(np.int64), np.cumsum(n[others]) - n[others])
+            mark[mine] = False
+            for o in others[100 * shared >= percent * (n[k] + n[others] - shared)]:
+                if label[o] != label[k]:
+                    a.append(ids[k])
+                    b.append(ids[o])
+                    label[(label == label[k]) | (label == label[o])] = min(label[k], label[o])
         return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b), pa.int64()), pa.array(np.maximum(a, b), pa.int64())], ["a", "b"]) if a else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: pa.Table | None = None
+        held: list[pa.RecordBatch] = []
+        last = None
         for batch in batches:
             if not batch.num_rows:
                 continue
-            table = pa.Table.from_batches([batch])
-            held = table if held is None else pa.concat_tables([held, table])
-            key, i, j = (held.column(c).to_numpy() for c in ("key", "i", "j"))
-            edges = np.flatnonzero((key[1:] != key[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])) + 1
-            at = 0
-            for e in edges:  # the last group may go on in the next batch
-                if (found := compare(held.slice(at, e - at))) is not None:
-                    yield found
-                at = e
-            held = held.slice(at)
-        if held is not None and held.num_rows and (found := compare(held)) is not None:
+            key, i, j = (batch.column(c).to_numpy() for c in range(3))
+            edges = [0, *(np.flatnonzero((key[1:] != key[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])) + 1).tolist(), batch.num_rows]
+            for x, y in zip(edges, edges[1:]):
+                if held and last != (key[x], i[x], j[x]):
+                    if (found := compare(pa.Table.from_batches(held))) is not None:
+                        yield found
+                    held = []
+                held.append(batch.slice(x, y - x))  # a group may go on in the next batch
+                last = (key[x], i[x], j[x])
+        if held and (found := compare(pa.Table.from_batches(held))) is not None:
             yield found
 
-    return grouped.mapInArrow(run, "a long, b long").distinct()
+    return grouped.mapInArrow(run, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text", size: int = 5, percent: int = 80, bands: int = BANDS, rows: int = ROWS, miss: float = MISS) -> DataFrame:
@@ -271,10 +300,10 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
 
     held = members.join(first.withColumnRenamed("vid", "id"), "id", "left").select("key", "id", F.coalesce("comp", "id").alias("comp"))
     mixed = held.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
-    open_rows = stage(held.join(mixed, "key").join(classes.select("id", "n", "sig"), "id").select("key", "id", "comp", "n", "sig"), "open")
-    more = stage(_across(open_rows, percent, miss, width), "more")
-    drop(open_rows)
-    confirmed = _confirm(more, docs, id_col, text, size, percent)
+    open_rows = stage(held.join(mixed, "key").join(classes.select("id", "n"), "id").select("key", "id", "comp", "n"), "open")
+    sets = _full_sets(docs, id_col, text, size, open_rows.select("id").distinct())
+    payload = sets.join(classes.select("id", "sig"), "id")
+    confirmed = _across(open_rows, payload, percent, miss, width)
     label = first.select(F.col("vid").alias("id"), "comp")
     joined = confirmed.join(label.select(F.col("id").alias("a"), F.col("comp").alias("ca")), "a", "left").join(label.select(F.col("id").alias("b"), F.col("comp").alias("cb")), "b", "left")
     second = star_components(joined.select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b")), "a", "b").select(F.col("vid").alias("comp"), F.col("comp").alias("final"))
