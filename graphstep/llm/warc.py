@@ -171,13 +171,16 @@ def write(pages: DataFrame, path: str, key: str = "page_id", url: str = "url", p
 
 def parse(data: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
     """(headers, block) of each record of one archive, a gzip member at a time."""
-    view = memoryview(data)
-    while len(view):
-        unpack = zlib.decompressobj(31)
-        raw = unpack.decompress(view)
-        if not unpack.eof:
-            raise ValueError("an archive ends within a record")
-        view = view[len(view) - len(unpack.unused_data) :]
+    view, at, step = memoryview(data), 0, 1 << 14
+    while at < len(view):
+        unpack, parts = zlib.decompressobj(31), []
+        while not unpack.eof:
+            if at >= len(view):
+                raise ValueError("an archive ends within a record")
+            some = view[at : at + step]  # a step at a time, as what follows a member is copied
+            parts.append(unpack.decompress(some))
+            at += len(some) - len(unpack.unused_data)
+        raw = b"".join(parts)
         head, _, rest = raw.partition(b"\r\n\r\n")
         lines = head.decode().split("\r\n")
         headers = dict(x.split(": ", 1) for x in lines[1:])
