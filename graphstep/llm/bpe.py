@@ -21,8 +21,9 @@ import hashlib
 import heapq
 import json
 import re
+import sys
 import unicodedata
-from collections import defaultdict
+from array import array
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -35,7 +36,9 @@ from . import text as tx
 
 #: Outside Latin, Greek, Cyrillic, general punctuation, kana, Han and Hangul.
 UNSETTLED = re.compile("[^\u0000-\u052f\u2000-\u206f\u20a0-\u20bf\u3040-\u3096\u30a1-\u30fa\u4e00-\u9fa5\uac00-\ud7a3]")
-CACHE_WORDS = 400_000  # of a task; the cache starts anew beyond it
+if array("I").itemsize != 4 or sys.byteorder != "little":
+    raise ImportError("ids are written as little-endian unsigned 32-bit integers")
+CACHE_WORDS = 600_000  # of a task; the cache starts anew beyond it
 
 
 def _byte_symbols() -> list[str]:
@@ -63,8 +66,13 @@ class Vocabulary:
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.tokens = {v: k for k, v in {**self.ids, **self.special}.items()}
         pairs = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["merges"]]
-        self.ranks = {(self.ids[a], self.ids[b]): (k, self.ids[a + b]) for k, (a, b) in enumerate(pairs)}
+        self.pair_of = [(self.ids[a], self.ids[b], self.ids[a + b]) for a, b in pairs]
+        self.rank_of: dict[int, int] = {}
+        for k, (a, b, _) in enumerate(self.pair_of):
+            self.rank_of[a << 32 | b] = k
         self.symbols = _byte_symbols()
+        self.inner = [self.ids.get(c, -1) for c in self.symbols]
+        self.final = [self.ids.get(c + self.suffix, -1) for c in self.symbols]
         self.steps = self._steps(spec["normalizer"])
         self.pattern = self._pattern(spec["pre_tokenizer"])
         self.cut = regex.compile("|".join(regex.escape(t) for t in sorted(self.special, key=len, reverse=True))) if self.special else None
@@ -131,10 +139,13 @@ class Vocabulary:
         return out + self._plain(text[at:])
 
     def first_symbols(self, word: str) -> list[int]:
-        chars = [self.symbols[b] for b in word.encode("utf-8")]
-        if self.suffix and chars:
-            chars[-1] += self.suffix
-        return [self.ids[c] for c in chars if c in self.ids]
+        raw = word.encode("utf-8")
+        if not raw:
+            return []
+        inner = self.inner
+        out = [inner[b] for b in raw]
+        out[-1] = self.final[raw[-1]]
+        return out if min(out) >= 0 else [x for x in out if x >= 0]
 
 
 class Special(str):
@@ -144,35 +155,53 @@ class Special(str):
 
 
 def encode_words(words: list[str], vocab: Vocabulary) -> list[list[int]]:
-    """Ids of each word, all merged together through the pair index."""
-    ranks = vocab.ranks
+    """Ids of each word, all merged together through the pair index.
+
+    A pair is known by its rank: ``where`` maps a rank to the positions of the
+    left symbols of its pair.
+    """
+    rank_of, pair_of, first_symbols = vocab.rank_of, vocab.pair_of, vocab.first_symbols
     sym: list[int] = []
     nxt: list[int] = []
     prev: list[int] = []
     heads: list[int] = []
-    where: dict[tuple[int, int], list[int]] = defaultdict(list)
+    where: dict[int, list[int]] = {}
     for w in words:
-        ids = vocab.first_symbols(w)
-        base = len(sym)
-        heads.append(base if ids else -1)
+        ids = first_symbols(w)
+        base, n = len(sym), len(ids)
+        if not n:
+            heads.append(-1)
+            continue
+        heads.append(base)
         sym += ids
-        prev += [-1, *range(base, base + len(ids) - 1)] if ids else []
-        nxt += [*range(base + 1, base + len(ids)), -1] if ids else []
-        for k in range(len(ids) - 1):
-            if (pair := (ids[k], ids[k + 1])) in ranks:
-                where[pair].append(base + k)
-    active = [(ranks[p][0], p) for p in where]
+        prev.append(-1)
+        prev += range(base, base + n - 1)
+        nxt += range(base + 1, base + n)
+        nxt.append(-1)
+        left = ids[0]
+        for k in range(1, n):
+            right = ids[k]
+            rank = rank_of.get(left << 32 | right)
+            if rank is not None:
+                if rank in where:
+                    where[rank].append(base + k - 1)
+                else:
+                    where[rank] = [base + k - 1]
+            left = right
+    active = list(where)
     heapq.heapify(active)
+    push, pop = heapq.heappush, heapq.heappop
     while active:
-        rank, pair = heapq.heappop(active)
-        spots = where.pop(pair, None)
+        rank = pop(active)
+        spots = where.pop(rank, None)
         if not spots:
             continue
         spots.sort()
-        left, right = pair
-        made = ranks[pair][1]
+        left, right, made = pair_of[rank]
         for k, i in enumerate(spots):
-            j = nxt[i] if sym[i] == left else -1
+            if sym[i] != left:
+                continue
+            j = nxt[i]
             if j < 0 or sym[j] != right:
                 continue
             after, before = nxt[j], prev[i]
@@ -180,23 +209,28 @@ def encode_words(words: list[str], vocab: Vocabulary) -> list[list[int]]:
             sooner = False
             if after >= 0:
                 prev[after] = i
-                new = (made, sym[after])
-                if new in ranks:
-                    sooner |= ranks[new][0] < rank
-                    if new not in where:
-                        heapq.heappush(active, (ranks[new][0], new))
-                    where[new].append(i)
+                new = rank_of.get(made << 32 | sym[after])
+                if new is not None:
+                    sooner = new < rank
+                    if new in where:
+                        where[new].append(i)
+                    else:
+                        where[new] = [i]
+                        push(active, new)
             if before >= 0:
-                new = (sym[before], made)
-                if new in ranks:
-                    sooner |= ranks[new][0] < rank
-                    if new not in where:
-                        heapq.heappush(active, (ranks[new][0], new))
-                    where[new].append(before)
+                new = rank_of.get(sym[before] << 32 | made)
+                if new is not None:
+                    sooner = sooner or new < rank
+                    if new in where:
+                        where[new].append(before)
+                    else:
+                        where[new] = [before]
+                        push(active, new)
             if sooner and k + 1 < len(spots):
-                if pair not in where:
-                    heapq.heappush(active, (rank, pair))
-                where[pair] += spots[k + 1 :]
+                if rank not in where:
+                    where[rank] = []
+                    push(active, rank)
+                where[rank] += spots[k + 1 :]
                 break
     out = []
     for i in heads:
@@ -216,11 +250,13 @@ class Encoder:
         self.known: dict[str, tuple[bytes, str]] = {}
 
     def learn(self, words: set[str]) -> None:
-        if len(self.known) + len(words) > CACHE_WORDS:
-            self.known = {}
         new = sorted(w for w in words if w not in self.known)
+        if len(self.known) + len(new) > CACHE_WORDS:
+            self.known = {}
+            new = sorted(words)
+        tokens = self.vocab.tokens
         for w, ids in zip(new, encode_words(new, self.vocab)):
-            self.known[w] = (np.array(ids, "<u4").tobytes(), self.decode(ids))
+            self.known[w] = (array("I", ids).tobytes(), " ".join([tokens[i] for i in ids]))
 
     def decode(self, ids: Iterable[int]) -> str:
         return " ".join(self.vocab.tokens[i] for i in ids if i in self.vocab.tokens)
@@ -228,10 +264,14 @@ class Encoder:
     def encode(self, texts: list[str]) -> list[tuple[bytes, str]]:
         """Of each text: its ids as little-endian unsigned 32-bit integers, and what they decode to."""
         split = [self.vocab.split(t) for t in texts]
-        self.learn({w for words in split for w in words if type(w) is str})
+        distinct = set().union(*split) if split else set()
+        self.learn({w for w in distinct if type(w) is str})
         known, special, out = self.known, self.vocab.special, []
-        for words in split:
-            got = [known[w] if type(w) is str else (special[w].to_bytes(4, "little"), str(w)) for w in words]
+        for text, words in zip(texts, split):
+            if "<|" in text and any(type(w) is Special for w in words):
+                got = [(special[w].to_bytes(4, "little"), str(w)) if type(w) is Special else known[w] for w in words]
+            else:
+                got = [known[w] for w in words]
             out.append((b"".join([g[0] for g in got]), " ".join([g[1] for g in got if g[1]])))
         return out
 
