@@ -10,7 +10,7 @@ hidden; the sum of the log-probabilities of a document's words scores it.
    stays narrow at any vocabulary.
 3. *Training*, in numpy: each partition of the documents runs gradient descent
    from the same weights over its words (each document gives one target in
-   ``STRIDE`` words; contexts take in all), and the weights are averaged by
+   ``stride`` words, another one each round; contexts take in all), and the weights are averaged by
    words seen, for ``ROUNDS`` rounds.
 4. *Scoring* of every word of every document.
 
@@ -33,7 +33,7 @@ from . import sums
 from . import text as tx
 
 BUCKETS, CLASSES, INPUTS, DIM, HIDDEN, SIDE = 1 << 17, 64, 1 << 13, 16, 32, 2
-STRIDE, ROUNDS, RATE, BATCH = 8, 2, 0.25, 512
+STRIDE, ROUNDS, RATE, BATCH = 8, 2, 0.05, 256
 _BLOCKS = 16
 
 
@@ -74,10 +74,11 @@ class Window:
     SHAPES = ((INPUTS + 1, DIM), (2 * SIDE * DIM, HIDDEN), (HIDDEN,), (HIDDEN, CLASSES), (CLASSES,))
 
     def __init__(self, flat: np.ndarray):
-        self.parts, at = [], 0
+        self.parts, self.squares, at = [], [], 0
         for shape in self.SHAPES:
             size = int(np.prod(shape))
             self.parts.append(flat[at : at + size].reshape(shape).astype(np.float32))
+            self.squares.append(np.full(shape, 1e-6, np.float32))
             at += size
 
     @classmethod
@@ -105,6 +106,7 @@ class Window:
         return x, h, z
 
     def learn(self, context: np.ndarray, target: np.ndarray, rate: float) -> None:
+        """One step down the log loss, each weight's step scaled by the gradients it has seen."""
         e, w1, b1, w2, b2 = self.parts
         x, h, z = self.forward(context)
         g = np.exp(z)
@@ -112,14 +114,15 @@ class Window:
         g /= len(g)
         gh = (g @ w2.T) * (1 - h * h)
         gx = (gh @ w1.T).reshape(-1, DIM)
-        w2 -= rate * (h.T @ g)
-        b2 -= rate * g.sum(axis=0)
-        w1 -= rate * (x.T @ gh)
-        b1 -= rate * gh.sum(axis=0)
+        for k, grad in ((3, h.T @ g), (4, g.sum(axis=0)), (1, x.T @ gh), (2, gh.sum(axis=0))):
+            self.squares[k] += grad * grad
+            self.parts[k] -= rate * grad / np.sqrt(self.squares[k])
         flat = context.ravel()
         order = np.argsort(flat, kind="stable")
         cut = np.flatnonzero(np.diff(flat[order], prepend=-1))
-        e[flat[order][cut]] -= rate * len(g) ** 0.5 * np.add.reduceat(gx[order], cut)
+        some, grad = flat[order][cut], np.add.reduceat(gx[order], cut)
+        self.squares[0][some] += grad * grad
+        e[some] -= rate * grad / np.sqrt(self.squares[0][some])
 
 
 def _contexts(p: tx.Piece) -> tuple[np.ndarray, np.ndarray]:
@@ -134,7 +137,7 @@ def _contexts(p: tx.Piece) -> tuple[np.ndarray, np.ndarray]:
     return bucket, beside
 
 
-def train(docs: DataFrame, text: str, of: np.ndarray, counts: np.ndarray, rounds: int = ROUNDS) -> np.ndarray:
+def train(docs: DataFrame, text: str, of: np.ndarray, counts: np.ndarray, rounds: int = ROUNDS, stride: int = STRIDE) -> np.ndarray:
     """Averaged weights after so many rounds over all partitions."""
     sc = docs.sparkSession.sparkContext
     weights = Window.fresh(np.bincount(of, weights=counts + 1.0, minlength=CLASSES) / (counts + 1.0).sum())
@@ -149,7 +152,7 @@ def train(docs: DataFrame, text: str, of: np.ndarray, counts: np.ndarray, rounds
                 for p in tx.pieces(batch.column(0)):
                     bucket, beside = _contexts(p)
                     first = np.searchsorted(p.doc, np.arange(p.rows))
-                    chosen = np.flatnonzero((np.arange(len(bucket)) - first[p.doc]) % STRIDE == k % STRIDE) if len(bucket) else []
+                    chosen = np.flatnonzero((np.arange(len(bucket)) - first[p.doc]) % stride == k % stride) if len(bucket) else []
                     for at in range(0, len(chosen), BATCH):
                         some = chosen[at : at + BATCH]
                         net.learn(beside[some], classed.value[bucket[some]], rate)
@@ -163,11 +166,11 @@ def train(docs: DataFrame, text: str, of: np.ndarray, counts: np.ndarray, rounds
     return weights
 
 
-def score(docs: DataFrame, id_col: str = "doc_id", text: str = "text", rounds: int = ROUNDS) -> DataFrame:
+def score(docs: DataFrame, id_col: str = "doc_id", text: str = "text", rounds: int = ROUNDS, stride: int = STRIDE) -> DataFrame:
     """(id, n_words, log_likelihood, mean_log_likelihood) of every row."""
     counts = bucket_counts(docs, text)
     of, share = classes(counts)
-    model = docs.sparkSession.sparkContext.broadcast((train(docs, text, of, counts, rounds), of, share))
+    model = docs.sparkSession.sparkContext.broadcast((train(docs, text, of, counts, rounds, stride), of, share))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         weights, of, share = model.value

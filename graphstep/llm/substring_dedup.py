@@ -158,6 +158,8 @@ def remove_repeated_windows(docs: DataFrame, id_col: str = "doc_id", text: str =
     """All columns, with ``n_words``, ``n_removed``, ``kept_text`` (kept words joined by a space) and ``kept_sha256``."""
     if not 0 < anchor <= window:
         raise ValueError("the anchor must fit in the window")
+    if not _SEGMENT_BITS + 3 <= sketch_bits <= 32:
+        raise ValueError("a segment of the sketch needs a byte at least, and cells have 32 bits")
     seen = occurrences(docs, id_col, text, window, anchor, sketch_bits)
     least = seen.groupBy("w", "v").agg(F.min("doc").alias("lo"), F.max("doc").alias("hi")).where("lo < hi").drop("hi")
     hits = seen.join(least, ["w", "v"]).where("doc > lo").groupBy("doc").agg(F.collect_list("spot").alias("__spots"))
