@@ -11,7 +11,9 @@ from ..store import drop, stage
 from ..superstep import RunReport, VertexProgram, iterate
 from .star import star_components
 
-_NONE = F.lit(None).cast("long")
+def _none():
+    return F.lit(None).cast("long")
+
 
 
 def smallest_vertex(g: Graph) -> int:
@@ -23,7 +25,7 @@ def bfs(g: Graph, sources: int | list[int], direction: str = "out", max_depth: i
     at = F.col("vid").isin([sources] if isinstance(sources, int) else list(sources))
     new = F.col("level").isNull()
     program = VertexProgram(
-        init={"level": F.when(at, 0).cast("long"), "parent": _NONE},
+        init={"level": F.when(at, 0).cast("long"), "parent": _none()},
         message=F.struct((F.col("level") + 1).alias("level"), F.col("vid").alias("parent")),
         merge="min",
         apply={"level": F.when(new, F.col("msg.level")).otherwise(F.col("level")), "parent": F.when(new, F.col("msg.parent")).otherwise(F.col("parent"))},
@@ -45,7 +47,7 @@ def sssp(g: Graph, source: int, delivery: str = "combine", places: int | None =
     better = F.col("dist").isNull() | (F.col("msg.dist") < F.col("dist"))
     got = F.col("msg").isNotNull() & better
     program = VertexProgram(
-        init={"dist": F.when(F.col("vid") == source, 0.0), "parent": _NONE},
+        init={"dist": F.when(F.col("vid") == source, 0.0), "parent": _none()},
         message=F.col("dist"),
         on_arrival=F.struct((F.col("msg") + F.col("weight")).alias("dist"), F.col("src").alias("parent")),
         merge="min",

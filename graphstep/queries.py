@@ -481,7 +481,7 @@ def collective_alltoall_emulated(spark, sf_dir):
 
 @query("collective_barrier", f"WITH x AS ({_LI}) SELECT count(*) AS n FROM x")
 def collective_barrier(spark, sf_dir):
-    return collectives.barrier(_items(spark, sf_dir).coalesce(2)).agg(F.count("*").alias("n"))
+    return collectives.barrier(_items(spark, sf_dir).repartition(2)).agg(F.count("*").alias("n"))
 
 
 @query("collective_broadcast", "SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name")

@@ -24,6 +24,13 @@ def _path(spark: SparkSession, path: str):
     return at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), at
 
 
+def qualified(spark: SparkSession, path: str) -> str:
+    """The path with its scheme, for libraries other than Spark."""
+    fs, at = _path(spark, path)
+    full = fs.makeQualified(at).toString()
+    return "file://" + full[5:] if full.startswith("file:/") and not full.startswith("file://") else full
+
+
 def fresh_path(spark: SparkSession, label: str) -> str:
     return f"{shared_dir(spark)}/graphstep/{label}-{uuid.uuid4().hex}"
 
