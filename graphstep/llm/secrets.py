@@ -369,19 +369,19 @@ def find_secrets(docs: DataFrame, text: str = "text", redact: str | None = None)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows, texts = [], []
-            known = batch.column(text).is_valid().to_pylist()
             for p in tx.pieces(batch.column(text), words=False):
+                some, rows, texts = batch.slice(p.first, p.rows), [], []
+                known = some.column(text).is_valid().to_pylist()
                 for r, spans in enumerate(scan(p, model.value)):
                     base = [s for s in spans if s[1] != "crf"]
                     kinds = [s[1] for s in base]
                     rows.append((kinds.count("assign"), kinds.count("access"), kinds.count("hex"), hashlib.sha256(_listed(base).encode()).hexdigest(), _listed(spans)))
                     if redact is not None:
-                        texts.append(_redacted(p.text(r), spans, redact) if known[p.first + r] else None)
-            columns = {k: pa.array([x[c] for x in rows], pa.int64() if c < 3 else pa.string()) for c, k in enumerate(new)}
-            if redact is not None:
-                columns[text] = pa.array(texts, pa.string())
-            yield tx.with_columns(batch, **columns)
+                        texts.append(_redacted(p.text(r), spans, redact) if known[r] else None)
+                columns = {k: pa.array([x[c] for x in rows], pa.int64() if c < 3 else pa.string()) for c, k in enumerate(new)}
+                if redact is not None:
+                    columns[text] = pa.array(texts, pa.string())
+                yield tx.with_columns(some, **columns)
 
     return docs.select(*(f.name for f in kept)).mapInArrow(run, schema)
 

@@ -170,12 +170,13 @@ def remove_repeated_windows(docs: DataFrame, id_col: str = "doc_id", text: str =
 
     def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out: list[list] = [[], [], [], []]
-            spots = batch.column("__spots")
-            for p in tx.pieces(batch.column(text), words=False):
+            for p in tx.pieces(batch.column(text), words=False):  # a piece at a time, so that few texts are held
+                some = batch.slice(p.first, p.rows)
+                spots = some.column("__spots")
+                out: list[list] = [[], [], [], []]
                 for r in range(p.rows):
                     raw = p.data[p.offsets[r] : p.offsets[r + 1]].tobytes()
-                    words, marked = raw.split(), spots[p.first + r]
+                    words, marked = raw.split(), spots[r]
                     n, gone = len(words), 0
                     if marked.is_valid:
                         values = np.asarray(marked.values)
@@ -190,7 +191,6 @@ def remove_repeated_windows(docs: DataFrame, id_col: str = "doc_id", text: str =
                     joined = b" ".join(words)
                     for column, value in zip(out, (n, gone, joined.decode("utf-8", "replace"), hashlib.sha256(joined).hexdigest())):
                         column.append(value)
-            batch = batch.drop_columns(["__spots"])
-            yield tx.with_columns(batch, n_words=pa.array(out[0], pa.int64()), n_removed=pa.array(out[1], pa.int64()), kept_text=pa.array(out[2], pa.string()), kept_sha256=pa.array(out[3], pa.string()))
+                yield tx.with_columns(some.drop_columns(["__spots"]), n_words=pa.array(out[0], pa.int64()), n_removed=pa.array(out[1], pa.int64()), kept_text=pa.array(out[2], pa.string()), kept_sha256=pa.array(out[3], pa.string()))
 
     return rows.mapInArrow(finish, schema)

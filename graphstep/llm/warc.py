@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..store import fresh_path, write_bytes
+from ..store import fresh_path, qualified, write_bytes
 
 ROLL_BYTES, SHARD_BYTES, LEVEL = 32 << 20, 64 << 20, 4
 DATE = "2024-01-01T00:00:00Z"
@@ -88,6 +88,7 @@ def _shards(rows: DataFrame, spark: SparkSession, shard_bytes: int):
 def write(pages: DataFrame, path: str, key: str = "page_id", url: str = "url", payload: str = "html", min_bytes: int = 0, roll_bytes: int = ROLL_BYTES, shard_bytes: int = SHARD_BYTES, level: int = LEVEL) -> DataFrame:
     """Writes the archive under the path; gives the manifest (file, records, bytes, sha1, first_key, last_key)."""
     spark = pages.sparkSession
+    path = qualified(spark, path)  # executors reach it through pyarrow's file systems
     body = F.coalesce(F.col(payload), F.lit(""))
     rows = pages.select(F.col(key).cast("long").alias("key"), F.coalesce(F.col(url), F.concat(F.lit("urn:key:"), F.col(key).cast("string"))).alias("url"), body.alias("body"))
     thin = rows.select("key", "url", F.sha1("body").alias("hex"), F.octet_length("body").cast("long").alias("size"))
