@@ -17,6 +17,8 @@ gives an empty result; texts of any length are encoded whole.
 
 from __future__ import annotations
 
+import contextlib
+import gc
 import hashlib
 import heapq
 import json
@@ -250,10 +252,10 @@ class Encoder:
         self.known: dict[str, tuple[bytes, str]] = {}
 
     def learn(self, words: set[str]) -> None:
-        new = sorted(w for w in words if w not in self.known)
+        new = [w for w in words if w not in self.known]
         if len(self.known) + len(new) > CACHE_WORDS:
             self.known = {}
-            new = sorted(words)
+            new = list(words)
         tokens = self.vocab.tokens
         for w, ids in zip(new, encode_words(new, self.vocab)):
             self.known[w] = (array("I", ids).tobytes(), " ".join([tokens[i] for i in ids]))
@@ -276,6 +278,18 @@ class Encoder:
         return out
 
 
+@contextlib.contextmanager
+def _no_collection() -> Iterator[None]:
+    """Encoding makes many small lists and no cycles; the collector would go over the cache again and again."""
+    was = gc.isenabled()
+    gc.disable()
+    try:
+        yield
+    finally:
+        if was:
+            gc.enable()
+
+
 _encoders: dict[str, Encoder] = {}
 
 
@@ -303,7 +317,8 @@ def encode(docs: DataFrame, path: str, text: str = "text", decode: bool = True)
         coder = _encoder(body.value)
         for batch in batches:
             for p in tx.pieces(batch.column(text), words=False):
-                got = coder.encode([p.text(r) for r in range(p.rows)])
+                with _no_collection():
+                    got = coder.encode([p.text(r) for r in range(p.rows)])
                 columns = {"token_ids": pa.array([g[0] for g in got], pa.binary()), "n_tokens": pa.array([len(g[0]) // 4 for g in got], pa.int64())}
                 if decode:
                     columns["decoded"] = pa.array([g[1] for g in got], pa.string())
