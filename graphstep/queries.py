@@ -80,7 +80,11 @@ def gen_uniform(spark, sf_dir):
     return generate.uniform_edges(spark, 10)
 
 
-@query("gen_planted")
+def _uniform_sql(seed: int, n: int, half: int, offset: int) -> str:
+    return f"SELECT {_hex(f"'{seed}:s:' || e")} % {half} + {offset} AS src, {_hex(f"'{seed}:d:' || e")} % {half} + {offset} AS dst FROM range(0, {n}) t(e)"
+
+
+@query("gen_planted", f"{_uniform_sql(5, 512, 64, 0)} UNION ALL {_uniform_sql(6, 512, 64, 64)} UNION ALL SELECT {_hex("'5:x:' || e")} % 64, {_hex("'5:y:' || e")} % 64 + 64 FROM range(0, 16) t(e)")
 def gen_planted(spark, sf_dir):
     return generate.planted_blocks(spark, 7)[0].edges.select("src", "dst")
 
@@ -336,7 +340,17 @@ def distance_stats(spark, sf_dir):
     return d
 
 
-@query("diameter_sweep")
+@query(
+    "diameter_sweep",
+    _with(
+        "basket",
+        _BASKET_BOTH + ", z AS (SELECT min(vid) AS start FROM v), r AS (SELECT start AS vid, 0 AS l FROM z UNION SELECT s.b, l + 1 FROM r JOIN s ON r.vid = s.a WHERE l < 60),"
+        " m AS (SELECT vid, min(l) AS l FROM r GROUP BY vid), f AS (SELECT vid AS far FROM m ORDER BY l DESC, vid LIMIT 1),"
+        " r2 AS (SELECT far AS vid, 0 AS l FROM f UNION SELECT s.b, l + 1 FROM r2 JOIN s ON r2.vid = s.a WHERE l < 60), m2 AS (SELECT vid, min(l) AS l FROM r2 GROUP BY vid)"
+        " SELECT start, far, (SELECT max(l) FROM m2)::BIGINT AS diameter FROM z, f",
+        True,
+    ),
+)
 def diameter_sweep(spark, sf_dir):
     return reach.diameter_sweep(derive.basket(spark, sf_dir))
 
@@ -356,7 +370,18 @@ def betweenness(spark, sf_dir):
     return _rounded(paths.betweenness(derive.hop(spark, sf_dir)), "bc", 6)
 
 
-@query("msf")
+@query(
+    "msf",
+    _with(
+        "hop",
+        ", u AS (SELECT least(src, dst) AS a, greatest(src, dst) AS b, min(weight) AS w FROM e GROUP BY 1, 2), k AS (SELECT *, row_number() OVER (ORDER BY w, a, b) AS q FROM u),"
+        # An edge is in the forest if no path of lighter edges joins its ends: least greatest rank over paths, doubled each round.
+        " p AS (SELECT 0 AS n, a, b, q FROM (SELECT a, b, q FROM k UNION ALL SELECT b, a, q FROM k UNION ALL SELECT vid, vid, 0 FROM v)"
+        " UNION ALL SELECT x.n + 1, x.a, y.b, min(greatest(x.q, y.q)) FROM p x JOIN p y ON x.b = y.a AND x.n = y.n WHERE x.n < 8 GROUP BY x.n, x.a, y.b)"
+        " SELECT count(*) AS n_edges, sum(w) AS weight FROM k JOIN p USING (a, b) WHERE p.n = 8 AND p.q = k.q",
+        True,
+    ),
+)
 def msf(spark, sf_dir):
     return paths.msf(derive.hop(spark, sf_dir)).agg(F.count("*").alias("n_edges"), F.sum("weight").alias("weight"))
 
@@ -558,6 +583,18 @@ def stream_dedupe(spark, sf_dir):
     return stream.run_available(stream.dedupe(_events(spark, sf_dir), ["user_id", "event_type"])).select("user_id", "event_type")
 
 
+@query("stream_running_degree", "SELECT user_id, count(*) AS n FROM events GROUP BY user_id")
+def stream_running_degree(spark, sf_dir):
+    key = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(key, None)
+    spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        out = stream.run_available(stream.running_degree(_events(spark, sf_dir)), "update")
+    finally:
+        spark.conf.unset(key) if before is None else spark.conf.set(key, before)
+    return out.groupBy("user_id").agg(F.max("n").alias("n"))
+
+
 # ---- relational ----
 def _rel(name: str, sql: str):
     def add(f: Callable[[Callable[[str], DataFrame]], DataFrame]):
