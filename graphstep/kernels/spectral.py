@@ -1,4 +1,4 @@
-"""Spectral clustering, and partitioning of graphs."""
+"""Spectral clustering."""
 
 from __future__ import annotations
 
@@ -33,46 +33,3 @@ def spectral_clustering(g: Graph, k: int = 2, tol: float = 1e-3, max_restarts: i
         name = F.create_map(*(F.lit(x) for j, r in enumerate(firsts) for x in (r.c, j)))
         named = raw.select("vid", F.element_at(name, F.col("c")).alias("cluster"))
     return g.vertices.select("vid").join(named, "vid", "left").select("vid", F.coalesce("cluster", F.lit(-1)).cast("int").alias("cluster"))
-
-
-def partition_graph(g: Graph, k: int, imbalance: float = 0.05, rounds: int = 8) -> DataFrame:
-    """(vid, part) by size-bounded label moves: a multi-round local search.
-
-    Starts from balanced ranges of a breadth-friendly order (component, id).
-    Each round, every vertex names the part with most of its edge weight; moves
-    are taken by gain while a part has room, by a window over its proposals.
-    """
-    from pyspark.sql import Window
-
-    both = stage(g.undirected().edges, "both")
-    order = wcc(g, "star")
-    n = order.count()
-    cap = int(n / k * (1 + imbalance)) + 1
-    from ..io import assign_ids
-
-    keyed = order.select("vid", F.struct("comp", "vid").alias("o"))
-    part = stage(assign_ids(keyed, "o").drop("o").toDF("v0", "pos").select(F.col("v0").alias("vid"), F.floor(F.col("pos") * k / n).cast("int").alias("part")), "part")
-    for r in range(rounds):
-        near = both.join(part.select(F.col("vid").alias("dst"), F.col("part").alias("p")), "dst").groupBy(F.col("src").alias("vid"), "p").agg(F.sum("weight").alias("w"))
-        joined = near.join(part, "vid")
-        best = joined.groupBy("vid", "part").agg(F.max_by("p", F.struct("w", -F.col("p"))).alias("to"), F.max("w").alias("w"), F.coalesce(F.sum(F.when(F.col("p") == F.col("part"), F.col("w"))), F.lit(0.0)).alias("own"))
-        # Half of the vertices may move in a round, so that neighbours do not swap.
-        want = best.where((F.col("to") != F.col("part")) & (F.col("w") > F.col("own")) & (F.pmod(F.xxhash64("vid", F.lit(r)), F.lit(2)) == 0))
-        size = {row.part: row.n for row in part.groupBy("part").agg(F.count("*").alias("n")).collect()}  # k rows
-        room = F.create_map(*(F.lit(x) for p in range(k) for x in (p, max(0, cap - size.get(p, 0)))))
-        ranked = want.withColumn("r", F.row_number().over(Window.partitionBy("to").orderBy(F.desc(F.col("w") - F.col("own")), "vid")))
-        moves = ranked.where(F.col("r") <= F.element_at(room, F.col("to"))).select("vid", "to")
-        after = stage(part.join(moves, "vid", "left").select("vid", F.coalesce("to", "part").alias("part")), "part")
-        part = after
-    return part
-
-
-def fill_order(g: Graph, parts: int = 4) -> DataFrame:
-    """(vid, position): parts first, then the vertices that separate them (one level of nested dissection)."""
-    from ..io import assign_ids
-
-    p = stage(partition_graph(g, parts), "part")
-    e = g.undirected().edges
-    cut = e.join(p.select(F.col("vid").alias("src"), F.col("part").alias("a")), "src").join(p.select(F.col("vid").alias("dst"), F.col("part").alias("b")), "dst").where("a > b").select(F.col("src").alias("vid")).distinct().withColumn("s", F.lit(1))
-    keyed = p.join(cut, "vid", "left").select("vid", F.struct(F.coalesce("s", F.lit(0)).alias("s"), "part", "vid").alias("o"))
-    return assign_ids(keyed, "o").drop("o").toDF("v0", "position").select(F.col("v0").alias("vid"), "position")

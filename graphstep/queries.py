@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import baselines, collectives, derive, frame, generate, io, linalg, matrix, measures, stream
-from .kernels import degree, pagerank, paths, reach, spectral, traverse
+from .kernels import degree, pagerank, partition, paths, reach, spectral, traverse
 from .model import Graph
 from .placement import Placement, local_id, owner
 from .store import fresh_path, stage
@@ -442,12 +442,12 @@ def spectral_clusters(spark, sf_dir):
 
 @query("partition_kway")
 def partition_kway(spark, sf_dir):
-    return spectral.partition_graph(derive.hop(spark, sf_dir), 4, rounds=3)
+    return partition.partition_graph(derive.hop(spark, sf_dir), 4, rounds=3)
 
 
 @query("fill_order")
 def fill_order(spark, sf_dir):
-    return spectral.fill_order(derive.turn(spark, sf_dir), 2)
+    return partition.fill_order(derive.turn(spark, sf_dir), 4)
 
 
 # ---- costs ----

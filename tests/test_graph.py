@@ -10,7 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from graphstep import baselines, collectives, derive, frame, generate, io, linalg, matrix, measures, stream
-from graphstep.kernels import degree, pagerank, paths, reach, spectral, traverse
+from graphstep.kernels import degree, pagerank, partition, paths, reach, spectral, traverse
 from graphstep.memory import StepStore, profile, stored_bytes
 from graphstep.model import Graph
 from graphstep.placement import Placement, global_id, local_id, owner
@@ -306,11 +306,60 @@ def test_spectral_finds_planted_blocks(spark):
     assert measures.cluster_agreement(both, "cluster", "block") >= 0.95
 
 
-def test_partition_is_balanced_and_no_worse_than_hashing(hop):
-    p = stage(spectral.partition_graph(hop, 2, rounds=2))
+@pytest.mark.parametrize("method", ["multilevel", "local"])
+def test_partition_is_balanced_and_no_worse_than_hashing(hop, method):
+    p = stage(partition.partition_graph(hop, 2, rounds=2, method=method))
     assert p.count() == hop.vertices.count() and measures.imbalance(p) <= 1.25
-    order = spectral.fill_order(hop, 2)
-    assert sorted(r.position for r in order.collect()) == list(range(hop.vertices.count()))
+    hashed = hop.vertices.select("vid", F.pmod(F.xxhash64("vid"), F.lit(2)).alias("part"))
+    assert measures.edge_cut(hop.edges, p).first().cut <= measures.edge_cut(hop.edges, hashed).first().cut
+
+
+def test_partition_finds_planted_blocks_through_levels(spark):
+    g, truth = generate.planted_blocks(spark, 7)
+    p = stage(partition.partition_graph(g, 2, rounds=2))
+    assert measures.imbalance(p) <= 1.1
+    assert measures.edge_cut(g.edges, p).first().cut <= 2 * measures.edge_cut(g.edges, truth.withColumnRenamed("block", "part")).first().cut
+
+
+def test_partition_of_small_graphs(spark):
+    none = Graph.of(spark.createDataFrame([], "src long, dst long, weight double"))
+    assert partition.partition_graph(none, 3).count() == 0
+    pair = Graph.of(spark.createDataFrame([(4, 9, 1.0), (9, 9, 5.0)], "src long, dst long, weight double"))
+    assert {r.vid for r in partition.partition_graph(pair, 2, rounds=1).collect()} == {4, 9}
+    with pytest.raises(ValueError, match="known method"):
+        partition.partition_graph(pair, 2, method="other")
+
+
+def test_bisection_cuts_the_bridge():
+    w = np.zeros((8, 8))
+    for side in (range(4), range(4, 8)):
+        for x in side:
+            for y in side:
+                w[x, y] = x != y
+    w[3, 4] = w[4, 3] = 1
+    parts = partition.bisect(w, np.ones(8), 2)
+    assert len(set(parts[:4])) == len(set(parts[4:])) == 1 and parts[0] != parts[4]
+
+
+def test_nested_dissection_fills_less_than_the_given_order(spark):
+    side = 8
+    e = [(r * side + c, r * side + c + d, 1.0) for r in range(side) for c in range(side) for d in ((1,) if c + 1 < side else ()) + ((side,) if r + 1 < side else ())]
+    at = {r.vid: r.position for r in partition.fill_order(Graph.of(spark.createDataFrame(e, "src long, dst long, weight double")), 4).collect()}
+    assert sorted(at.values()) == list(range(side * side))
+
+    def fill(position):
+        near, added = defaultdict(set), 0
+        for s, d, _ in e:
+            near[position[s]].add(position[d])
+            near[position[d]].add(position[s])
+        for k in range(side * side):
+            later = {x for x in near[k] if x > k}
+            for x in later:
+                added += len(later - near[x]) - 1
+                near[x] |= later - {x}
+        return added
+
+    assert fill(at) < fill({v: v for v in range(side * side)})
 
 
 def test_rmat(spark):
