@@ -47,6 +47,15 @@ def matvec_pagerank(g: Graph, damping: float = 0.85, max_iter: int = 30) -> Data
     return x.select(F.col("i").alias("vid"), F.col("x").alias("rank"))
 
 
+def power_iteration_clusters(g: Graph, k: int = 2, rounds: int = 20) -> DataFrame:
+    """(vid, cluster) by Spark's own power iteration on the undirected graph."""
+    from pyspark.ml.clustering import PowerIterationClustering
+
+    pairs = g.undirected().edges.where("src < dst").select("src", "dst", "weight")
+    out = PowerIterationClustering(k=k, maxIter=rounds, initMode="degree", srcCol="src", dstCol="dst", weightCol="weight").assignClusters(pairs)
+    return out.select(F.col("id").alias("vid"), "cluster")
+
+
 def naive_loop(g: Graph, damping: float = 0.85, max_iter: int = 5) -> DataFrame:
     """A loop without placement or cuts: every round shuffles the edges again and the plan grows."""
     n = g.vertices.count()

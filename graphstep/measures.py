@@ -97,5 +97,26 @@ def cluster_agreement(labels: DataFrame, a: str, b: str) -> float:
     return max(row.x, 1 - row.x)
 
 
+def modularity(edges: DataFrame, parts: DataFrame) -> DataFrame:
+    """One row (modularity): weight within parts, less what the parts' degrees alone would give; edges go one way."""
+    a, b = parts.select(F.col("vid").alias("src"), F.col("part").alias("pa")), parts.select(F.col("vid").alias("dst"), F.col("part").alias("pb"))
+    flow = edges.join(a, "src").join(b, "dst").groupBy("pa", "pb").agg(F.sum("weight").alias("w"))
+    ends = flow.select(F.explode(F.array(F.struct(F.col("pa").alias("part"), F.col("w").alias("o"), F.lit(0.0).alias("i")), F.struct(F.col("pb").alias("part"), F.lit(0.0).alias("o"), F.col("w").alias("i")))).alias("e")).select("e.*")
+    by_part = ends.groupBy("part").agg(F.sum("o").alias("o"), F.sum("i").alias("i")).agg(F.sum(F.col("o") * F.col("i")).alias("chance"))
+    total = flow.agg(F.sum("w").alias("m"), F.sum(F.when(F.col("pa") == F.col("pb"), F.col("w")).otherwise(0.0)).alias("inside"))
+    return total.crossJoin(by_part).select((F.col("inside") / F.col("m") - F.col("chance") / (F.col("m") * F.col("m"))).alias("modularity"))  # one row each
+
+
+def adjusted_rand(labels: DataFrame, a: str, b: str) -> DataFrame:
+    """One row (ari): agreement of two labellings beyond chance, from the counts of pairs of labels; 1 if both are constant."""
+    pairs = lambda c: F.sum(F.col(c) * (F.col(c) - 1) / 2)
+    table = labels.groupBy(a, b).agg(F.count("*").cast("double").alias("n"))
+    both = table.agg(pairs("n").alias("both"), F.sum("n").alias("total"))
+    one = [table.groupBy(c).agg(F.sum("n").alias("n")).agg(pairs("n").alias(x)) for c, x in ((a, "in_a"), (b, "in_b"))]
+    chance = F.col("in_a") * F.col("in_b") / (F.col("total") * (F.col("total") - 1) / 2)
+    best = (F.col("in_a") + F.col("in_b")) / 2
+    return both.crossJoin(one[0]).crossJoin(one[1]).select(F.when(best == chance, 1.0).otherwise((F.col("both") - chance) / (best - chance)).alias("ari"))  # one row each
+
+
 def lines_of_code(path: str) -> int:
     return sum(1 for x in Path(path).read_text().splitlines() if x.strip() and not x.strip().startswith("#"))

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from . import baselines, collectives, derive, frame, generate, io, linalg, matrix, measures, stream
+from . import baselines, collectives, derive, frame, generate, io, linalg, matrix, measures, programs, sources, stream
 from .kernels import degree, pagerank, partition, paths, reach, spectral, traverse
 from .model import Graph
 from .placement import Placement, local_id, owner
@@ -75,6 +75,18 @@ def gen_rmat(spark, sf_dir):
     return generate.rmat_edges(spark, _LEVELS)
 
 
+@query("gen_rmat_source", SQL["gen_rmat"])
+def gen_rmat_source(spark, sf_dir):
+    sources.register(spark)
+    return spark.read.format("graph_rmat").option("scale", _LEVELS).load()
+
+
+@query("gen_rmat_function", SQL["gen_rmat"])
+def gen_rmat_function(spark, sf_dir):
+    sources.register(spark)
+    return spark.sql(f"SELECT * FROM rmat_edges({_LEVELS}, 42)")
+
+
 @query("gen_uniform", f"SELECT {_hex(chr(39) + '7:s:' + chr(39) + ' || e')} % 1024 AS src, {_hex(chr(39) + '7:d:' + chr(39) + ' || e')} % 1024 AS dst FROM range(0, 16384) t(e)")
 def gen_uniform(spark, sf_dir):
     return generate.uniform_edges(spark, 10)
@@ -194,7 +206,7 @@ def _rank(delivery: str):
         return _rounded(pagerank.pagerank(derive.hop(spark, sf_dir), max_iter=10, delivery=delivery)[0])
 
 
-for _d in ("plain", "combine", "sendall", "grid", "auto"):
+for _d in ("plain", "combine", "sendall", "grid", "split", "auto"):
     _rank(_d)
 
 
@@ -234,6 +246,55 @@ def pagerank_deltas(spark, sf_dir):
     return _rounded(spark.createDataFrame([(k + 1, d) for k, d in enumerate(report.deltas)], "k int, delta double"), "delta")
 
 
+# ---- small programs ----
+@query("program_largest", _with("hop", ", r AS (SELECT vid AS a, vid AS b FROM v UNION SELECT r.a, e.dst FROM r JOIN e ON r.b = e.src) SELECT b AS vid, max(a) AS largest FROM r GROUP BY b", True))
+def program_largest(spark, sf_dir):
+    return programs.largest_value(derive.hop(spark, sf_dir), "split")
+
+
+@query("program_walks", _with("hop", ", w1 AS (SELECT dst AS vid, count(*) AS w FROM e GROUP BY dst), w2 AS (SELECT e.dst AS vid, sum(w) AS w FROM e JOIN w1 ON e.src = w1.vid GROUP BY e.dst) SELECT v.vid, coalesce(w2.w, 0)::BIGINT AS walks FROM v LEFT JOIN w2 USING (vid)"))
+def program_walks(spark, sf_dir):
+    return programs.walks(derive.hop(spark, sf_dir), 2, "sendall")
+
+
+@query("program_named_targets", _with("hop", ", m AS (SELECT dst AS vid FROM e UNION ALL SELECT vid >> 1 FROM v) SELECT v.vid, count(m.vid) AS heard FROM v LEFT JOIN m USING (vid) GROUP BY v.vid"))
+def program_named_targets(spark, sf_dir):
+    return programs.halved(derive.hop(spark, sf_dir))
+
+
+@query("program_changing_edges", _with("hop", ", w1 AS (SELECT v.vid, count(e.dst) AS w FROM v LEFT JOIN e ON e.dst = v.vid GROUP BY v.vid), f AS (SELECT src, dst FROM e WHERE dst > src UNION ALL SELECT vid, vid FROM v) SELECT f.dst AS vid, sum(w)::BIGINT AS walks FROM f JOIN w1 ON f.src = w1.vid GROUP BY f.dst"))
+def program_changing_edges(spark, sf_dir):
+    return programs.ascending_walks(derive.hop(spark, sf_dir), 2, "sendall")
+
+
+def _votes(before: str) -> str:
+    return f"SELECT v.vid, coalesce(b.label, {before}.label) AS label FROM v JOIN {before} USING (vid) LEFT JOIN (SELECT vid, label FROM (SELECT dst AS vid, label, row_number() OVER (PARTITION BY dst ORDER BY count(*) DESC, label) AS k FROM e JOIN {before} ON src = {before}.vid GROUP BY dst, label) WHERE k = 1) b ON b.vid = v.vid"
+
+
+@query("program_label_votes", _with("hop", f", l0 AS (SELECT vid, vid AS label FROM v), l1 AS ({_votes('l0')}), l2 AS ({_votes('l1')}) SELECT * FROM l2"))
+def program_label_votes(spark, sf_dir):
+    return programs.label_votes(derive.hop(spark, sf_dir), 3)  # step 1 only sends
+
+
+# ---- accuracy of labellings ----
+@query("measure_modularity", _with("trade", ", t AS (SELECT sum(weight) AS m FROM e), o AS (SELECT src & 3 AS p, sum(weight) AS w FROM e GROUP BY 1), i AS (SELECT dst & 3 AS p, sum(weight) AS w FROM e GROUP BY 1) SELECT round((SELECT sum(weight) FROM e WHERE src & 3 = dst & 3) / m - (SELECT sum(o.w * i.w) FROM o JOIN i USING (p)) / (m * m), 9) AS modularity FROM t"))
+def measure_modularity(spark, sf_dir):
+    g = derive.trade(spark, sf_dir)
+    return _rounded(measures.modularity(g.edges, g.vertices.select("vid", owner("vid", 4).alias("part"))), "modularity")
+
+
+@query("measure_adjusted_rand", """WITH c AS (SELECT c_nationkey AS a, c_mktsegment AS b, count(*)::DOUBLE AS n FROM customer GROUP BY 1, 2), s AS (SELECT sum(n * (n - 1) / 2) AS both_, sum(n) AS t FROM c),
+    x AS (SELECT sum(n * (n - 1) / 2) AS w FROM (SELECT sum(n) AS n FROM c GROUP BY a)), y AS (SELECT sum(n * (n - 1) / 2) AS w FROM (SELECT sum(n) AS n FROM c GROUP BY b))
+    SELECT round((both_ - x.w * y.w / (t * (t - 1) / 2)) / ((x.w + y.w) / 2 - x.w * y.w / (t * (t - 1) / 2)), 9) AS ari FROM s, x, y""")
+def measure_adjusted_rand(spark, sf_dir):
+    return _rounded(measures.adjusted_rand(derive.table(spark, sf_dir, "customer"), "c_nationkey", "c_mktsegment"), "ari")
+
+
+@query("power_iteration_clusters")
+def power_iteration_clusters(spark, sf_dir):
+    return baselines.power_iteration_clusters(generate.planted_blocks(spark, 7)[0])
+
+
 # ---- searches and components ----
 _BASKET_BOTH = ", s AS (SELECT src AS a, dst AS b FROM e UNION SELECT dst, src FROM e)"
 

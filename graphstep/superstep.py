@@ -11,6 +11,9 @@ for each place, so a step shuffles messages and nothing else:
 ``grid``     edges in blocks of rows x columns: a source's record goes to at
              most one place in each column, is fanned out there, merged for each
              destination, and sent on; fan-out stays bounded as places grow.
+``split``    as grid, but only hubs are spread: an edge with a hub at either end
+             lies where a hash of its ends says, any other at its destination.
+             No place then holds all edges of one vertex.
 """
 
 from __future__ import annotations
@@ -18,6 +21,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 from dataclasses import dataclass, field
+from functools import reduce
 from typing import Any
 
 from pyspark.sql import Column, DataFrame
@@ -27,6 +31,7 @@ from .measures import count_messages
 from .model import Graph
 from .placement import Placement, owner
 from .session import cut, default_places, pinned
+from .store import drop, stage
 
 MERGES: dict[str, tuple[Callable[[Column], Column], Callable[[Column], Column]]] = {
     "sum": (F.sum, F.sum),
@@ -37,6 +42,16 @@ MERGES: dict[str, tuple[Callable[[Column], Column], Callable[[Column], Column]]]
     "any": (F.bool_or, F.bool_or),
 }
 
+#: Two merged messages made one; either may be null.
+JOINS: dict[str, Callable[[Column, Column], Column]] = {
+    "sum": lambda a, b: F.coalesce(a + b, a, b),
+    "min": F.least,
+    "max": F.greatest,
+    "count": lambda a, b: F.coalesce(a + b, a, b),
+    "bit_or": lambda a, b: F.coalesce(a.bitwiseOR(b), a, b),
+    "any": lambda a, b: F.coalesce(a | b, a, b),
+}
+
 
 @dataclass(frozen=True)
 class VertexProgram:
@@ -52,10 +67,17 @@ class VertexProgram:
     ``contribute``: name -> (expression over new and old state, "sum" ...); the
     totals go to ``stop`` in the same step and to ``apply`` in the next, there
     as ``agg_<name>``.
+    ``send_to``: an array of structs (dst, msg) from the sender's state, for
+    vertices it knows without an edge; ids that are no vertex get nothing.
+    ``message`` may be None if that is all that is sent.
+    ``keep_edge`` and ``add_edges`` change a vertex's own out-edges after it has
+    run, for the steps that follow: a condition over its new state and the edge's
+    columns as ``edge_<name>``, and an array of structs of the edges' columns but
+    ``src``.  A step in which they are set places the edges anew.
     """
 
     init: dict[str, Column]
-    message: Column
+    message: Column | None
     apply: dict[str, Column]
     merge: str = "sum"
     on_arrival: Column | None = None
@@ -65,6 +87,9 @@ class VertexProgram:
     stop: Callable[[int, dict[str, Any]], bool] | None = None
     starts: Column | None = None  # vertices awake at first; all by default
     uses_aggregates: bool = False
+    send_to: Column | None = None
+    keep_edge: Column | None = None
+    add_edges: Column | None = None
 
     @property
     def uniform_message(self) -> bool:
@@ -94,6 +119,27 @@ def _directed(g: Graph, direction: str) -> DataFrame:
     return {"out": lambda: e, "in": lambda: back, "both": lambda: e.unionByName(back)}[direction]()
 
 
+def hubs(edges: DataFrame, places: int, share: int = 4, ends: tuple[str, ...] = ("src", "dst")) -> DataFrame:
+    """(vid): vertices with more than 1 / (share * places) of the edges at an end.
+
+    No more than 2 * share * places can have so many, whatever the graph.
+    """
+    most = edges.count() / (share * places)
+    found = [edges.groupBy(F.col(c).alias("vid")).agg(F.count("*").alias("d")).where(F.col("d") > most).select("vid") for c in ends]
+    return reduce(DataFrame.union, found).distinct()
+
+
+def _spread(edges: DataFrame, places: int) -> DataFrame:
+    """Edges with the place ``spread``; needs ``dst_owner``.  Equal edges stay together: simplify() merges them."""
+    found = hubs(edges, places)
+    for end in ("src", "dst"):
+        mark = found.select(F.col("vid").alias(end), F.lit(True).alias(f"{end}_hub"))
+        edges = edges.join(F.broadcast(mark), end, "left")  # bounded, see hubs()
+    hashed = F.pmod(F.xxhash64("src", "dst"), F.lit(places)).cast("int")
+    at = F.when(F.coalesce("src_hub", "dst_hub"), hashed).otherwise(F.col("dst_owner"))
+    return edges.withColumn("spread", at).drop("src_hub", "dst_hub")
+
+
 class Deliverer:
     """Static frames for one way of delivery, and the plan of one step."""
 
@@ -104,8 +150,10 @@ class Deliverer:
         e = edges.withColumn("src_owner", owner("src", places)).withColumn("dst_owner", owner("dst", places))
         if delivery in ("plain", "combine"):
             self.edges = e.repartitionById(places, F.col("src_owner")).sortWithinPartitions("src_owner", "src").persist()
-        elif delivery in ("sendall", "grid"):
+        elif delivery in ("sendall", "grid", "split"):
             at = "dst_owner"
+            if delivery == "split":
+                e, at = _spread(e, places), "spread"
             if delivery == "grid":
                 grid = grid or Placement.blocks(1 << ((places.bit_length() - 1) // 2), places >> ((places.bit_length() - 1) // 2))
                 if grid.places != places:
@@ -121,6 +169,13 @@ class Deliverer:
     def _arrived(self) -> Column:
         return self.program.on_arrival if self.program.on_arrival is not None else F.col("msg")
 
+    def direct(self, senders: DataFrame) -> DataFrame:
+        """As deliver(), of messages to named vertices: merged at the sender's place and again at the owner's."""
+        named = senders.select(F.col("owner").alias("s_owner"), F.inline(self.program.send_to).alias("to_vid", "msg"))
+        here = named.groupBy("s_owner", "to_vid").agg(self.first("msg").alias("msg"))
+        sent = here.select(owner("to_vid", self.places).alias("part"), "to_vid", "msg").repartitionById(self.places, F.col("part"))
+        return sent.groupBy("part", "to_vid").agg(self.again("msg").alias("msg"))
+
     def deliver(self, senders: DataFrame) -> DataFrame:
         """(part, to_vid, msg): merged messages at the owners of their destinations."""
         P = self.places
@@ -147,12 +202,28 @@ class Deliverer:
 
 
 def choose_delivery(g: Graph, places: int, payload: int = 8, direction: str = "out") -> str:
-    """The delivery with the least estimated bytes."""
-    counts = count_messages(Graph(g.vertices, _directed(g, direction)), places).first()
+    """The delivery with the least estimated bytes, or ``split`` where a vertex would put more than a place's share of the edges in one place."""
+    edges = _directed(g, direction)
+    counts = count_messages(Graph(g.vertices, edges), places).first()
     if counts.plain < 1.2 * counts.combine and counts.plain < 1.2 * counts.sendall:
-        return "plain"  # merging would cost time and save little
-    by = {"combine": (8 + payload) * counts.combine, "sendall": payload * counts.sendall + counts.bitmap_bytes}
-    return min(by, key=by.get)
+        chosen = "plain"  # merging would cost time and save little
+    else:
+        by = {"combine": (8 + payload) * counts.combine, "sendall": payload * counts.sendall + counts.bitmap_bytes}
+        chosen = min(by, key=by.get)
+    stored_by = "dst" if chosen == "sendall" else "src"
+    return chosen if hubs(edges, places, 1, (stored_by,)).isEmpty() else "split"
+
+
+def _changed(edges: DataFrame, state: DataFrame, program: VertexProgram) -> DataFrame:
+    """The edges after the vertices that ran in this step have changed their own."""
+    names = edges.columns
+    ran = state.where("__run").withColumn("__ran", F.lit(True)).drop("__run")
+    marked = edges.select(*(F.col(c).alias(f"edge_{c}") for c in names)).join(ran, F.col("edge_src") == F.col("vid"), "left")
+    keep = F.lit(True) if program.keep_edge is None else F.col("__ran").isNull() | F.coalesce(program.keep_edge, F.lit(False))
+    out = marked.where(keep).select(*(F.col(f"edge_{c}").alias(c) for c in names))
+    if program.add_edges is not None:
+        out = out.unionByName(ran.select(F.col("vid").alias("src"), F.inline(program.add_edges)).select(*names))
+    return stage(out, "edges")
 
 
 def iterate(g: Graph, program: VertexProgram, delivery: str = "combine", max_supersteps: int = 100, places: int | None = None, grid: Placement | None = None) -> tuple[DataFrame, RunReport]:
@@ -174,15 +245,28 @@ def iterate(g: Graph, program: VertexProgram, delivery: str = "combine", max_sup
         degrees = edges.groupBy(F.col("src").alias("vid")).agg(F.count("*").alias("out_deg"))
         base = g.vertices.join(degrees, "vid", "left").withColumn("out_deg", F.coalesce("out_deg", F.lit(0)).cast("long")).withColumn("owner", owner("vid", P))
         names = list(program.init)
+        if program.message is None and program.send_to is None:
+            raise ValueError("a program sends along its edges, to named vertices, or both")
         awake = program.starts if program.starts is not None else F.lit(True)
         state = base.select("owner", "vid", "out_deg", *(c.alias(n) for n, c in program.init.items())).withColumn("active", awake)
         state = cut(state.repartitionById(P, F.col("owner")).sortWithinPartitions("owner", "vid"))
         totals: dict[str, Any] = {}
+
+        def received(state: DataFrame, via: Deliverer) -> DataFrame:
+            """The state with ``msg``, and ``__run`` for those that are awake or have one."""
+            senders = state.where("active")
+            ways = ([via.deliver(senders)] if program.message is not None else []) + ([via.direct(senders)] if program.send_to is not None else [])
+            msg, woken, out = None, F.lit(False), state
+            for i, way in enumerate(ways):
+                way = way.select(F.col("part").alias(f"__part{i}"), F.col("to_vid").alias(f"__to{i}"), F.col("msg").alias(f"__msg{i}"))
+                out = out.join(way, (F.col("owner") == F.col(f"__part{i}")) & (F.col("vid") == F.col(f"__to{i}")), "left")
+                msg = F.col("__msg0") if msg is None else JOINS[program.merge](msg, F.col(f"__msg{i}"))
+                woken = woken | F.col(f"__to{i}").isNotNull()
+            return out.withColumn("msg", msg).withColumn("__run", F.col("active") | woken)
+
         for k in range(1, max_supersteps + 1):
             began = time.perf_counter()
-            merged = via.deliver(state.where("active"))
-            on = (F.col("owner") == F.col("part")) & (F.col("vid") == F.col("to_vid"))
-            joined = state.join(merged, on, "left").withColumn("__run", F.col("active") | F.col("to_vid").isNotNull())
+            joined = received(state, via)
             for name, value in totals.items() if program.uses_aggregates else ():
                 joined = joined.withColumn(f"agg_{name}", F.lit(value))
             fresh = {n: F.when(F.col("__run"), program.apply[n]).otherwise(F.col(n)) for n in names if n in program.apply}
@@ -195,6 +279,14 @@ def iterate(g: Graph, program: VertexProgram, delivery: str = "combine", max_sup
             n_active = row.pop("__active")
             totals = row
             state = kept.select("owner", "vid", "out_deg", *names, "active")
+            if program.keep_edge is not None or program.add_edges is not None:
+                via.close()
+                before, edges = edges, _changed(edges, kept.select("vid", "__run", *names), program)
+                drop(before)
+                via = Deliverer(edges, program, delivery, P, grid)
+                degrees = edges.groupBy(F.col("src").alias("__v")).agg(F.count("*").alias("__d"))
+                state = state.join(degrees, F.col("vid") == F.col("__v"), "left").select("owner", "vid", F.coalesce("__d", F.lit(0)).cast("long").alias("out_deg"), *names, "active")
+                state = cut(state.repartitionById(P, F.col("owner")).sortWithinPartitions("owner", "vid"))
             report.steps = k
             report.seconds.append(time.perf_counter() - began)
             report.active.append(n_active)

@@ -56,9 +56,9 @@ def deliveries(spark: SparkSession, graphs: dict[str, Graph], steps: int = 10, p
     for name, g in graphs.items():
         g = ready(g)
         counts, sizes = measures.count_messages(g, places).first(), measures.message_bytes(g, places).first()
-        for d in ("plain", "combine", "sendall"):
+        for d in ("plain", "combine", "sendall", "grid", "split"):
             s, status = seconds(lambda: pagerank.pagerank(g, max_iter=steps, delivery=d)[0])
-            rows.append((name, d, s, status, counts[d], sizes[f"{d}_bytes"]))
+            rows.append((name, d, s, status, counts.asDict().get(d), sizes.asDict().get(f"{d}_bytes")))
     return spark.createDataFrame(rows, "graph string, delivery string, seconds double, status string, messages long, bytes long")
 
 
@@ -81,6 +81,13 @@ def collective_speedups(df: DataFrame, key: str, value: str, places: int = 4) ->
         "alltoall": (lambda: collectives.alltoall(df, key, places).count(), lambda: collectives.emulated_alltoall(df, key, places).count()),
         "allreduce": (lambda: collectives.allreduce(df, F.sum(value).alias("t")).count(), lambda: collectives.emulated_allreduce(df, value, key, places)),
     }
+    few = df.select(key).distinct()
+    pairs |= {
+        "gather": (lambda: collectives.gather(df), lambda: collectives.emulated_gather(df, key, places)),
+        "broadcast": (lambda: collectives.broadcast_rows(few, df, key).count(), lambda: collectives.emulated_broadcast(few, df, key, key, places).count()),
+        "reduce_scatter": (lambda: collectives.reduce_scatter(df, key, F.sum(value).alias("t")).collect(), lambda: collectives.emulated_reduce_scatter(df, key, value, places)),
+        "scan": (lambda: collectives.scan(df, value, value).agg(F.max("scan")).first(), lambda: collectives.emulated_scan(df, value, value).agg(F.max("scan")).first()),
+    }
     rows = [(name, *(t := (timed(a), timed(b))), measures.speedup(t[1], t[0])) for name, (a, b) in pairs.items()]
     return df.sparkSession.createDataFrame(rows, "routine string, native double, emulated double, speedup double")
 

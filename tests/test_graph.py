@@ -9,14 +9,15 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from graphstep import baselines, collectives, derive, frame, generate, io, linalg, matrix, measures, stream
+from graphstep import baselines, collectives, derive, frame, generate, io, linalg, matrix, measures, programs, sources, stream
+from graphstep.closures import ClosureProgram, Outcome, iterate_closure
 from graphstep.kernels import degree, pagerank, partition, paths, reach, spectral, traverse
 from graphstep.memory import StepStore, profile, stored_bytes
 from graphstep.model import Graph
 from graphstep.placement import Placement, global_id, local_id, owner
 from graphstep.session import pinned
 from graphstep.store import fresh_path, stage
-from graphstep.superstep import Deliverer, VertexProgram, choose_delivery, iterate
+from graphstep.superstep import Deliverer, VertexProgram, choose_delivery, hubs, iterate
 
 HANDS = {
     "loop": [(0, 0)],
@@ -64,7 +65,7 @@ def hop(spark, sf):
     return Graph(stage(g.vertices), stage(g.edges))
 
 
-@pytest.mark.parametrize("delivery", ["plain", "combine", "sendall", "grid", "auto"])
+@pytest.mark.parametrize("delivery", ["plain", "combine", "sendall", "grid", "split", "auto"])
 def test_pagerank_deliveries(many, delivery):
     g, edges = many
     vs = {v for e in edges for v in e} | {5000}
@@ -387,6 +388,67 @@ def test_message_counts_choose_delivery(spark, many):
     assert c.plain == len(edges) and c.combine == len({(a & 3, b) for a, b in edges}) and c.sendall == len({(a, b & 3) for a, b in edges})
     star = graph(spark, [(0, 4 * k) for k in range(1, 40)])
     assert choose_delivery(star, 4) == "sendall"
+    into = graph(spark, [(k, k % 9 if k % 2 else 0) for k in range(10, 90)])
+    assert choose_delivery(into, 4) != "sendall"
+
+
+def test_hubs_are_spread(spark):
+    """A vertex with most of the edges, in and out: no place holds more than a fair share and some."""
+    star = [(0, k) for k in range(1, 2000)] + [(k, 0) for k in range(1, 2000)] + [(k, k + 1) for k in range(1, 200)]
+    g = graph(spark, star)
+    assert [r.vid for r in hubs(g.edges, 8).collect()] == [0]
+    program = VertexProgram(init={"x": F.lit(1).cast("long")}, message=F.col("x"), apply={"x": F.coalesce("msg", F.lit(0)).cast("long")})
+    with pinned(spark, 8):
+        via = {d: Deliverer(g.edges, program, d, 8, None) for d in ("sendall", "split")}
+        most = {d: max(r["count"] for r in v.edges.groupBy(F.spark_partition_id()).count().collect()) for d, v in via.items()}
+        for v in via.values():
+            v.close()
+    assert most["split"] < 1.5 * len(star) / 8 < most["sendall"]
+    got = {r.vid: r.x for r in iterate(g, program, "split", 1, 8)[0].collect()}
+    assert got == {v: sum(b == v for _, b in star) for v in range(2000)}
+
+
+def test_messages_to_named_vertices_and_changed_edges(spark):
+    g = graph(spark, [(0, 1), (1, 2), (2, 0)], [7])
+    assert {r.vid: r.heard for r in programs.halved(g).collect()} == {0: 3, 1: 2, 2: 1, 7: 0}  # 7 names 3, which is no vertex
+    for delivery in ("plain", "combine", "sendall", "grid", "split"):
+        got = {r.vid: r.walks for r in programs.ascending_walks(g, 2, delivery).collect()}
+        assert got == {0: 1, 1: 2, 2: 2, 7: 0}, delivery
+    with pytest.raises(ValueError):
+        iterate(g, VertexProgram(init={"x": F.lit(0)}, message=None, apply={}))
+
+
+def test_closure_programs(spark):
+    g = graph(spark, [(0, 1), (1, 2), (2, 3), (0, 3)], [9])
+
+    def longest(step, vid, state, messages):
+        far = max(messages, default=state["far"])
+        grew = step == 1 or far > state["far"]
+        to = ((9, far + 1), (404, far)) if grew and vid == 3 else ()
+        return Outcome({"far": max(far, state["far"])}, message=far + 1 if grew else None, to=to)
+
+    out, steps = iterate_closure(g, ClosureProgram(longest, {"far": F.lit(0)}, {"far": "int"}, "int"))
+    assert {r.vid: r.far for r in out.collect()} == {0: 0, 1: 1, 2: 2, 3: 3, 9: 4} and steps <= 6
+    votes = {r.vid: r.label for r in programs.label_votes(graph(spark, [(0, 2), (1, 2), (1, 3), (0, 3)]), 2).collect()}
+    assert votes == {0: 0, 1: 1, 2: 0, 3: 0}
+    empty = Graph(g.vertices.where("false"), g.edges.where("false"))
+    assert programs.label_votes(empty).count() == 0 and programs.largest_value(empty, "split").count() == 0
+
+
+def test_agreement_and_modularity(spark):
+    rows = [(0, 0, "a"), (1, 0, "a"), (2, 1, "b"), (3, 1, "b")]
+    df = spark.createDataFrame(rows, "vid long, part int, other string")
+    assert measures.adjusted_rand(df, "part", "other").first().ari == 1.0
+    assert measures.adjusted_rand(df.withColumn("one", F.lit(1)), "one", "one").first().ari == 1.0
+    g = graph(spark, [(0, 1), (1, 0), (2, 3), (3, 2)])
+    assert measures.modularity(g.edges, df).first().modularity == pytest.approx(0.5)
+
+
+def test_rmat_source_equals_the_generator(spark):
+    sources.register(spark)
+    same = spark.read.format("graph_rmat").option("scale", 5).option("partitions", 3).load()
+    want = generate.rmat_edges(spark, 5)
+    assert same.exceptAll(want).isEmpty() and want.exceptAll(same).isEmpty()
 
 
 def test_edits_and_matrix(spark):

@@ -21,6 +21,6 @@ def test_freed_steps_hold_less(spark, sf):
 
 def test_other_comparisons(spark, sf):
     df = spark.range(1000).select(F.col("id").alias("v"), (F.col("id") % 4).cast("int").alias("p"))
-    assert {r.routine for r in workloads.collective_speedups(df, "p", "v").collect()} == {"alltoall", "allreduce"}
+    assert {r.routine for r in workloads.collective_speedups(df, "p", "v").collect()} == {"alltoall", "allreduce", "gather", "broadcast", "reduce_scatter", "scan"}
     assert all(r.status == "ok" for r in workloads.compared(spark, derive.hop(spark, sf), steps=2).collect())
     assert workloads.coverage(spark).where("engine").count() == len(workloads.FEATURES)
