@@ -213,6 +213,33 @@ def test_embedding_recall(spark):
     assert np.mean([got[i].n_links > 0 for i in range(1500)]) >= 0.97
 
 
+def crowd(rng, n, share, mean, dim=64):
+    """Random vectors, of which a share lies around one centre with this mean cosine to one another."""
+    x = rng.normal(size=(n, dim))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    k = int(n * share)
+    centre = np.eye(dim)[0]
+    x[:k, 0] = 0
+    x[:k] /= np.linalg.norm(x[:k], axis=1, keepdims=True)
+    x[:k] = np.sqrt(mean) * centre + np.sqrt(1 - mean) * x[:k]
+    return x
+
+
+@pytest.mark.parametrize("mean, block", [(0.88, 2048), (0.95, 300)])
+def test_embedding_crowd_is_exact(spark, monkeypatch, mean, block):
+    """A third of the rows close to one another, none equal: every link among them is counted."""
+    monkeypatch.setattr(embedding_dedup, "CELL", block)
+    x = crowd(np.random.default_rng(5), 3000, 1 / 3, mean)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = by_id(embedding_dedup.embedding_duplicates(df), "id")
+    link = x @ x.T >= 0.9
+    np.fill_diagonal(link, False)
+    assert link.sum() > 10_000
+    assert [got[i].n_links for i in range(len(x))] == link.sum(axis=1).tolist()
+    comp = brute.components(range(len(x)), zip(*(k.tolist() for k in np.nonzero(np.tril(link)))))
+    assert {i: r.component_id for i, r in got.items()} == comp
+
+
 def test_lm_scores(spark, docs, none):
     got = by_id(lm_score.score(docs), "id")
     assert {d: r.n_words for d, r in got.items()} == {d: len(brute.words(t)) for d, t, *_ in rows()}
