@@ -9,9 +9,10 @@ hidden; the sum of the log-probabilities of a document's words scores it.
    network, times its share of the class, from the counts, so the output layer
    stays narrow at any vocabulary.
 3. *Training*, in numpy: each partition of the documents runs gradient descent
-   from the same weights over its words (each document gives one target in
-   ``stride`` words, another one each round; contexts take in all), and the weights are averaged by
-   words seen, for ``ROUNDS`` rounds.
+   from the same weights over its words (a round takes one target in ``stride``
+   words, the next round the one after it; contexts take in all), and the
+   weights are averaged by words seen.  There are no fewer rounds than the
+   stride, so every word is a target; as registered, each is one once.
 4. *Scoring* of every word of every document.
 
 All tables have fixed sizes (3 MB); what the partitions send grows with them.
@@ -33,7 +34,7 @@ from . import sums
 from . import text as tx
 
 BUCKETS, CLASSES, INPUTS, DIM, HIDDEN, SIDE = 1 << 17, 64, 1 << 13, 16, 32, 2
-STRIDE, ROUNDS, RATE, BATCH = 8, 2, 0.05, 256
+STRIDE, ROUNDS, RATE, BATCH = 2, 2, 0.05, 256
 _BLOCKS = 16
 
 
@@ -139,6 +140,8 @@ def _contexts(p: tx.Piece) -> tuple[np.ndarray, np.ndarray]:
 
 def train(docs: DataFrame, text: str, of: np.ndarray, counts: np.ndarray, rounds: int = ROUNDS, stride: int = STRIDE) -> np.ndarray:
     """Averaged weights after so many rounds over all partitions."""
+    if rounds < stride:
+        raise ValueError(f"{rounds} rounds leave out words with a stride of {stride}")
     sc = docs.sparkSession.sparkContext
     weights = Window.fresh(np.bincount(of, weights=counts + 1.0, minlength=CLASSES) / (counts + 1.0).sum())
     classed = sc.broadcast(of)

@@ -9,6 +9,7 @@ import re
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -258,6 +259,37 @@ def test_lm_prefers_text_like_the_corpus(spark):
     assert np.mean([got[i].mean_log_likelihood for i in range(20)]) > np.mean([got[150 + i].mean_log_likelihood for i in range(20)])
 
 
+def test_lm_registered_settings_train_on_every_position(spark):
+    """Words that stand only at the third place or later are learnt too, by texts of eight words."""
+    rng = np.random.default_rng(4)
+    texts = [" ".join([f"h{a % 4}", f"h{a % 3}"] + [f"c{(a + i) % 12}" for i in range(6)]) for a in rng.integers(0, 1000, 4000).tolist()]
+    df = spark.createDataFrame([(t,) for t in texts], "text string").repartition(2)
+    counts = lm_score.bucket_counts(df, "text")
+    (piece,) = tx.pieces(pa.array(texts[:200]))
+    bucket, beside = lm_score._contexts(piece)
+    of = np.zeros(lm_score.BUCKETS, np.int16)  # a class for each word; by counts this few they would share one
+    of[np.unique(bucket)] = 1 + np.arange(len(np.unique(bucket)))
+
+    def losses(weights):
+        z = lm_score.Window(weights).forward(beside)[2]
+        return -z[np.arange(len(z)), of[bucket]].reshape(-1, 8).mean(axis=0)
+
+    fresh = losses(lm_score.Window.fresh(np.bincount(of, weights=counts + 1.0, minlength=lm_score.CLASSES) / (counts + 1.0).sum()))
+    assert (losses(lm_score.train(df, "text", of, counts)) < fresh).all()
+    with pytest.raises(ValueError):
+        lm_score.train(df, "text", of, counts, rounds=2, stride=8)
+
+
+def test_lm_registered_settings_prefer_text_like_the_corpus(spark):
+    rng = np.random.default_rng(3)
+    heads, tails = [f"h{k}" for k in range(20)], [f"t{k}" for k in range(20)]
+    orderly = [" ".join(w for _ in range(100) for k in [rng.integers(20)] for w in (heads[k], tails[k])) for _ in range(2000)]
+    shuffled = [" ".join(rng.permutation(t.split())) for t in orderly[:20]]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(orderly + shuffled)], "doc_id long, text string").repartition(2)
+    got = by_id(lm_score.score(df), "id")
+    assert np.mean([got[i].mean_log_likelihood for i in range(20)]) > np.mean([got[2000 + i].mean_log_likelihood for i in range(20)])
+
+
 def test_lm_classes_share_out_all_probability():
     counts = np.zeros(lm_score.BUCKETS, np.int64)
     counts[:1000] = np.arange(1000, 0, -1)
