@@ -36,8 +36,8 @@ def basket(spark: SparkSession, sf_dir: str, before: str = "1995-03-01") -> Grap
     return Graph.of(e)
 
 
-def hop(spark: SparkSession, sf_dir: str, least: float = 150.0) -> Graph:
-    """The user of an event to the user of the next one in time.
+def following(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(src, dst, value): the user of each event and of the next one in time; the last has no next.
 
     The next event is found within hour buckets and across the edge of each to
     the next non-empty one, so no window runs over all rows in one task.
@@ -48,7 +48,12 @@ def hop(spark: SparkSession, sf_dir: str, least: float = 150.0) -> Graph:
     heads = ev.groupBy("h").agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("head"))
     # One row for each hour: a small table, in order.
     after = heads.select("h", F.lead("head").over(Window.orderBy("h")).alias("next_head"))
-    e = inner.join(after, "h").select(F.col("user_id").alias("src"), F.coalesce("dst", "next_head").alias("dst"), "value")
+    return inner.join(after, "h").select(F.col("user_id").alias("src"), F.coalesce("dst", "next_head").alias("dst"), "value")
+
+
+def hop(spark: SparkSession, sf_dir: str, least: float = 150.0) -> Graph:
+    """The user of an event to the user of the next one in time."""
+    e = following(spark, sf_dir)
     e = e.where((F.col("value") >= least) & F.col("dst").isNotNull() & (F.col("src") != F.col("dst")))
     return Graph.of(e.groupBy("src", "dst").agg(F.min(F.round(F.col("value") * 100)).alias("weight")))
 

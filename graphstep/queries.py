@@ -612,6 +612,62 @@ def collective_scan_exclusive(spark, sf_dir):
     return collectives.scan(derive.table(spark, sf_dir, "customer").select("c_custkey"), "c_custkey", "c_custkey", exclusive=True)
 
 
+# ---- the filtered queries above, over all events, vertices and lineitem rows ----
+@query("simplify_whole", "SELECT src, dst, count(*)::DOUBLE AS weight FROM (SELECT user_id AS src, lead(user_id) OVER (ORDER BY ts, event_id) AS dst FROM events) WHERE dst IS NOT NULL AND src <> dst GROUP BY 1, 2")
+def simplify_whole(spark, sf_dir):
+    return Graph.of(derive.following(spark, sf_dir).where("dst is not null").select("src", "dst")).simplify("count").edges
+
+
+@query("neighbors_out_whole", f"SELECT src AS vid, dst AS neighbor, weight FROM ({G['hop']})")
+def neighbors_out_whole(spark, sf_dir):
+    g = derive.hop(spark, sf_dir)
+    return matrix.neighbors(matrix.to_matrix(g, Placement.rows(4)), g.vertices)
+
+
+@query("neighbors_in_whole", f"SELECT dst AS vid, src AS neighbor, weight FROM ({G['hop']})")
+def neighbors_in_whole(spark, sf_dir):
+    g = derive.hop(spark, sf_dir)
+    return matrix.neighbors(matrix.to_matrix(g, Placement.blocks(2, 2)), g.vertices, "in")
+
+
+_LI_WHOLE = "SELECT l_orderkey, l_quantity, (l_orderkey % 8)::INTEGER AS place FROM lineitem"
+
+
+def _all_items(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return derive.table(spark, sf_dir, "lineitem").select("l_orderkey", "l_quantity", (F.col("l_orderkey") % 8).cast("int").alias("place"))
+
+
+@query("collective_allreduce_whole", f"WITH x AS ({_LI_WHOLE}) SELECT place, count(*) AS n, max(t) AS total FROM x, (SELECT sum(l_quantity) AS t FROM x) GROUP BY place")
+def collective_allreduce_whole(spark, sf_dir):
+    return collectives.allreduce(_all_items(spark, sf_dir), F.sum("l_quantity").alias("t")).groupBy("place").agg(F.count("*").alias("n"), F.max("t").alias("total"))
+
+
+@query("collective_alltoall_whole", f"WITH x AS ({_LI_WHOLE}) SELECT place, place AS at, count(*) AS n FROM x GROUP BY place")
+def collective_alltoall_whole(spark, sf_dir):
+    d = collectives.alltoall(_all_items(spark, sf_dir), "place", 8)
+    return d.select("place", F.spark_partition_id().alias("at")).groupBy("place", "at").agg(F.count("*").alias("n"))
+
+
+@query("collective_alltoall_emulated_whole", f"WITH x AS ({_LI_WHOLE}) SELECT place, count(*) AS n FROM x GROUP BY place")
+def collective_alltoall_emulated_whole(spark, sf_dir):
+    return collectives.emulated_alltoall(_all_items(spark, sf_dir), "place", 8).groupBy("place").agg(F.count("*").alias("n"))
+
+
+@query("collective_barrier_whole", f"WITH x AS ({_LI_WHOLE}) SELECT count(*) AS n FROM x")
+def collective_barrier_whole(spark, sf_dir):
+    return collectives.barrier(_all_items(spark, sf_dir).repartition(2)).agg(F.count("*").alias("n"))
+
+
+@query("collective_reduce_whole", f"WITH x AS ({_LI_WHOLE}) SELECT sum(l_quantity) AS total FROM x")
+def collective_reduce_whole(spark, sf_dir):
+    return spark.createDataFrame([tuple(collectives.reduce_to_driver(_all_items(spark, sf_dir), F.sum("l_quantity")))], "total double")
+
+
+@query("collective_reduce_scatter_whole", f"WITH x AS ({_LI_WHOLE}) SELECT place, sum(l_quantity) AS total FROM x GROUP BY place")
+def collective_reduce_scatter_whole(spark, sf_dir):
+    return collectives.reduce_scatter(_all_items(spark, sf_dir), "place", F.sum("l_quantity").alias("total"))
+
+
 # ---- streams ----
 def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The events, copied to a folder in three files by time, as a stream."""
