@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .io import assign_ids
 from .model import Graph
 
 
@@ -27,10 +30,11 @@ def catalog(spark: SparkSession, sf_dir: str) -> Graph:
     return Graph.of(e)
 
 
-def basket(spark: SparkSession, sf_dir: str, before: str = "1995-03-01") -> Graph:
-    """Customers to the parts they ordered before a day."""
+def basket(spark: SparkSession, sf_dir: str, before: str | None = None) -> Graph:
+    """Customers to the parts they ordered, before a day if one is given."""
     n = table(spark, sf_dir, "customer").count()
-    o = table(spark, sf_dir, "orders").where(F.col("o_orderdate") < F.lit(before).cast("date")).select("o_orderkey", "o_custkey")
+    o = table(spark, sf_dir, "orders")
+    o = (o if before is None else o.where(F.col("o_orderdate") < F.lit(before).cast("date"))).select("o_orderkey", "o_custkey")
     l = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_quantity")
     e = o.join(l, F.col("o_orderkey") == F.col("l_orderkey")).groupBy(F.col("o_custkey").alias("src"), (F.col("l_partkey") + n).alias("dst")).agg(F.sum("l_quantity").alias("weight"))
     return Graph.of(e)
@@ -51,29 +55,29 @@ def following(spark: SparkSession, sf_dir: str) -> DataFrame:
     return inner.join(after, "h").select(F.col("user_id").alias("src"), F.coalesce("dst", "next_head").alias("dst"), "value")
 
 
-def hop(spark: SparkSession, sf_dir: str, least: float = 150.0) -> Graph:
-    """The user of an event to the user of the next one in time."""
+def hop(spark: SparkSession, sf_dir: str, least: float | None = None) -> Graph:
+    """The user of an event, of so great a value if one is given, to the user of the next one in time."""
     e = following(spark, sf_dir)
-    e = e.where((F.col("value") >= least) & F.col("dst").isNotNull() & (F.col("src") != F.col("dst")))
+    e = (e if least is None else e.where(F.col("value") >= least)).where(F.col("dst").isNotNull() & (F.col("src") != F.col("dst")))
     return Graph.of(e.groupBy("src", "dst").agg(F.min(F.round(F.col("value") * 100)).alias("weight")))
 
 
 def link(spark: SparkSession, sf_dir: str) -> Graph:
-    """Pages to the paths they link to."""
+    """Pages to the paths they link to; paths are numbered after the pages, in their order."""
     p = table(spark, sf_dir, "pages")
     n = p.count()
     pairs = p.select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]+)"'), 1)).alias("path")).distinct()
-    paths = pairs.select("path").distinct()
-    ids = paths.select("path", (F.dense_rank().over(Window.orderBy("path")) - 1 + n).cast("long").alias("dst"))
-    return Graph.of(pairs.join(ids, "path").select(F.col("page_id").alias("src"), "dst", F.lit(1.0).alias("weight")))
+    ids = assign_ids(pairs, "path")
+    return Graph.of(ids.select(F.col("page_id").alias("src"), (F.col("vid") + n).alias("dst"), F.lit(1.0).alias("weight")))
 
 
 def turn(spark: SparkSession, sf_dir: str) -> Graph:
-    """Each turn of a conversation to the next."""
-    c = table(spark, sf_dir, "conversations").select((F.col("conv_id") * 100 + F.col("turn")).alias("vid"))
-    nxt = c.select((F.col("vid") - 1).alias("src"), F.col("vid").alias("dst"))
-    e = nxt.join(c, nxt.src == c.vid, "left_semi").withColumn("weight", F.lit(1.0))
-    return Graph.of(e, c)
+    """Each turn of a conversation to the next; turns are numbered by conversation and place."""
+    c = table(spark, sf_dir, "conversations").select("conv_id", "turn").distinct()
+    ids = assign_ids(c.select("conv_id", "turn", F.struct("conv_id", "turn").alias("k")), "k").select("conv_id", "turn", "vid")
+    before = ids.select("conv_id", (F.col("turn") + 1).alias("turn"), F.col("vid").alias("src"))
+    e = before.join(ids, ["conv_id", "turn"]).select("src", F.col("vid").alias("dst"), F.lit(1.0).alias("weight"))
+    return Graph.of(e, ids.select("vid"))
 
 
 def nation_flow(spark: SparkSession, sf_dir: str) -> Graph:
@@ -85,11 +89,43 @@ def nation_flow(spark: SparkSession, sf_dir: str) -> Graph:
     return Graph.of(e.groupBy(F.col("c_nationkey").alias("src"), F.col("s_nationkey").alias("dst")).agg(F.sum("q").alias("weight")))
 
 
+#: Vectors in one block of the nearest-neighbour search.
+KNN_BLOCK = 4096
+
+
+def _nearest(k: int):
+    """The k nearest of one block to each vector of another, by products of the two blocks."""
+
+    def run(key: tuple, group: pa.Table) -> pa.Table:
+        i, j = (x.as_py() for x in key)
+        ids, own = group.column("id").to_numpy(), group.column("own").to_numpy()
+        flat = group.column("v").combine_chunks()
+        x = np.asarray(flat.flatten(), dtype=float).reshape(len(ids), -1)
+        a, b = (np.flatnonzero(own == at) for at in (i, j))
+        b = b[np.argsort(ids[b], kind="stable")]
+        dots = np.round(x[a] @ x[b].T, 6)
+        dots[ids[a][:, None] == ids[b][None, :]] = -np.inf
+        take = min(k, len(b))
+        near = np.argsort(-dots, axis=1, kind="stable")[:, :take]  # ties to the smaller id
+        weight = np.take_along_axis(dots, near, axis=1).ravel()
+        real = np.isfinite(weight)
+        return pa.table({"src": pa.array(np.repeat(ids[a], take)[real]), "dst": pa.array(ids[b][near].ravel()[real]), "weight": pa.array(weight[real])})
+
+    return run
+
+
 def knn(spark: SparkSession, sf_dir: str, k: int = 10) -> Graph:
-    """Each vector to its k nearest by dot product, ties to the smaller id: a join of blocks, for small tables."""
-    v = table(spark, sf_dir, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
-    a, b = v.select(F.col("vec_id").alias("src"), F.col("e").alias("x")), v.select(F.col("vec_id").alias("dst"), F.col("e").alias("y"))
-    dot = F.aggregate(F.zip_with("x", "y", lambda p, q: p * q), F.lit(0.0), lambda s, t: s + t)
-    d = a.join(b, F.col("src") != F.col("dst")).select("src", "dst", F.round(dot, 6).alias("weight"))
+    """Each vector to its k nearest by dot product, ties to the smaller id.
+
+    Exact, so every pair of blocks is compared; a pair gives k rows for each
+    vector, and a task holds two blocks, however many vectors there are.
+    """
+    v = table(spark, sf_dir, "embeddings").where("embedding is not null").select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("v"))
+    blocks = max(1, -(-v.count() // KNN_BLOCK))
+    own = v.withColumn("own", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int"))
+    every = F.sequence(F.lit(0), F.lit(blocks - 1))
+    as_row = own.select("id", "v", "own", F.explode(every).alias("j")).select("id", "v", "own", F.col("own").alias("i"), "j")
+    as_column = own.select("id", "v", "own", F.explode(every).alias("i")).where(F.col("i") != F.col("own")).select("id", "v", "own", "i", F.col("own").alias("j"))
+    d = as_row.unionByName(as_column).groupBy("i", "j").applyInArrow(_nearest(k), "src long, dst long, weight double")
     w = Window.partitionBy("src").orderBy(F.desc("weight"), "dst")
     return Graph.of(d.withColumn("r", F.row_number().over(w)).where(F.col("r") <= k).drop("r"))

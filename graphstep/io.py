@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .model import Graph
+from .store import stage
 
 
 def read_edges(spark: SparkSession, path: str, fmt: str = "text", sep: str = "\t", comment: str = "#", schema: str = "src long, dst long, weight double") -> Graph:
@@ -44,7 +45,9 @@ def assign_ids(df: DataFrame, key: str, method: str = "offset") -> DataFrame:
     if method == "rank":
         ids = keys.select(key, (F.dense_rank().over(Window.orderBy(key)) - 1).cast("long").alias("vid"))
     else:
-        ranged = keys.repartitionByRange(max(1, df.sparkSession.sparkContext.defaultParallelism), key).sortWithinPartitions(key).withColumn("p", F.spark_partition_id()).withColumn("m", F.monotonically_increasing_id()).persist()
+        ranged = keys.repartitionByRange(max(1, df.sparkSession.sparkContext.defaultParallelism), key).sortWithinPartitions(key)
+        # Written once, so that both reads see the same ranges whatever executors are lost.
+        ranged = stage(ranged.withColumn("p", F.spark_partition_id()).withColumn("m", F.monotonically_increasing_id()), "ids")
         sizes = {r.p: r.n for r in ranged.groupBy("p").agg(F.count("*").alias("n")).collect()}  # one row for each range
         before, at = {}, 0
         for p in sorted(sizes):

@@ -33,10 +33,10 @@ N_C, N_P, N_G = "(SELECT count(*) FROM customer)", "(SELECT count(*) FROM part)"
 G = {
     "trade": f"SELECT o_custkey AS src, l_suppkey + {N_C} AS dst, sum(l_quantity) AS weight FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1, 2",
     "catalog": f"SELECT l_partkey AS src, l_suppkey + {N_P} AS dst, sum(l_quantity) AS weight FROM lineitem GROUP BY 1, 2",
-    "basket": f"SELECT o_custkey AS src, l_partkey + {N_C} AS dst, sum(l_quantity) AS weight FROM orders JOIN lineitem ON o_orderkey = l_orderkey WHERE o_orderdate < DATE '1995-03-01' GROUP BY 1, 2",
-    "hop": "SELECT src, dst, min(round(100 * value)) AS weight FROM (SELECT user_id AS src, lead(user_id) OVER (ORDER BY ts, event_id) AS dst, value FROM events) WHERE value >= 150 AND dst IS NOT NULL AND src <> dst GROUP BY 1, 2",
+    "basket": f"SELECT o_custkey AS src, l_partkey + {N_C} AS dst, sum(l_quantity) AS weight FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1, 2",
+    "hop": "SELECT src, dst, min(round(100 * value)) AS weight FROM (SELECT user_id AS src, lead(user_id) OVER (ORDER BY ts, event_id) AS dst, value FROM events) WHERE dst IS NOT NULL AND src <> dst GROUP BY 1, 2",
     "link": f"SELECT page_id AS src, dense_rank() OVER (ORDER BY path) - 1 + {N_G} AS dst, 1.0::DOUBLE AS weight FROM (SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]+)\"', 1)) AS path FROM pages)",
-    "turn": "SELECT conv_id * 100 + turn - 1 AS src, conv_id * 100 + turn AS dst, 1.0::DOUBLE AS weight FROM conversations WHERE conv_id * 100 + turn - 1 IN (SELECT conv_id * 100 + turn FROM conversations)",
+    "turn": "SELECT a.vid AS src, b.vid AS dst, 1.0::DOUBLE AS weight FROM (SELECT conv_id, turn, dense_rank() OVER (ORDER BY conv_id, turn) - 1 AS vid FROM conversations) a JOIN (SELECT conv_id, turn, dense_rank() OVER (ORDER BY conv_id, turn) - 1 AS vid FROM conversations) b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1",
     "nation_flow": "SELECT c_nationkey::BIGINT AS src, s_nationkey::BIGINT AS dst, sum(l_quantity) AS weight FROM orders JOIN lineitem ON o_orderkey = l_orderkey JOIN customer ON c_custkey = o_custkey JOIN supplier ON s_suppkey = l_suppkey WHERE c_nationkey <> s_nationkey GROUP BY 1, 2",
     "knn": "SELECT src, dst, weight FROM (SELECT a.vec_id AS src, b.vec_id AS dst, round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) AS weight, row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) DESC, b.vec_id) AS r FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id) WHERE r <= 10",
 }
@@ -124,16 +124,16 @@ def matrix_csr(spark, sf_dir):
     return m.packed.select("part", "src", F.array_join(F.col("cols").cast("array<string>"), ",").alias("cols"))
 
 
-@query("neighbors_out", f"SELECT src AS vid, dst AS neighbor, weight FROM ({G['hop']}) WHERE src % 10 = 3")
+@query("neighbors_out", f"SELECT src AS vid, dst AS neighbor, weight FROM ({G['hop']})")
 def neighbors_out(spark, sf_dir):
     g = derive.hop(spark, sf_dir)
-    return matrix.neighbors(matrix.to_matrix(g, Placement.rows(4)), g.vertices.where("vid % 10 = 3"))
+    return matrix.neighbors(matrix.to_matrix(g, Placement.rows(4)), g.vertices)
 
 
-@query("neighbors_in", f"SELECT dst AS vid, src AS neighbor, weight FROM ({G['hop']}) WHERE dst % 10 = 3")
+@query("neighbors_in", f"SELECT dst AS vid, src AS neighbor, weight FROM ({G['hop']})")
 def neighbors_in(spark, sf_dir):
     g = derive.hop(spark, sf_dir)
-    return matrix.neighbors(matrix.to_matrix(g, Placement.blocks(2, 2)), g.vertices.where("vid % 10 = 3"), "in")
+    return matrix.neighbors(matrix.to_matrix(g, Placement.blocks(2, 2)), g.vertices, "in")
 
 
 @query("transpose", f"SELECT dst AS src, src AS dst, weight FROM ({G['hop']})")
@@ -154,11 +154,9 @@ def edit_remove(spark, sf_dir):
     return g.remove_vertices(g.vertices.where("vid = 3")).edges
 
 
-@query("simplify", "SELECT src, dst, count(*)::DOUBLE AS weight FROM (SELECT user_id AS src, lead(user_id) OVER (ORDER BY ts, event_id) AS dst FROM events WHERE user_id < 20) WHERE dst IS NOT NULL AND src <> dst GROUP BY 1, 2")
+@query("simplify", "SELECT src, dst, count(*)::DOUBLE AS weight FROM (SELECT user_id AS src, lead(user_id) OVER (ORDER BY ts, event_id) AS dst FROM events) WHERE dst IS NOT NULL AND src <> dst GROUP BY 1, 2")
 def simplify(spark, sf_dir):
-    e = derive.table(spark, sf_dir, "events").where("user_id < 20").select("ts", "event_id", "user_id")
-    nxt = e.withColumn("dst", F.lead("user_id").over(Window.orderBy("ts", "event_id"))).where("dst is not null")
-    return Graph.of(nxt.select(F.col("user_id").alias("src"), "dst")).simplify("count").edges
+    return Graph.of(derive.following(spark, sf_dir).where("dst is not null").select("src", "dst")).simplify("count").edges
 
 
 @query("undirected", f"SELECT src, dst, sum(weight) AS weight FROM (SELECT src, dst, weight FROM ({G['hop']}) UNION ALL SELECT dst, src, weight FROM ({G['hop']})) GROUP BY 1, 2")
@@ -542,11 +540,11 @@ def message_bytes(spark, sf_dir):
 
 
 # ---- collectives ----
-_LI = "SELECT l_orderkey, l_quantity, (l_orderkey % 8)::INTEGER AS place FROM lineitem WHERE l_linenumber = 1"
+_LI = "SELECT l_orderkey, l_quantity, (l_orderkey % 8)::INTEGER AS place FROM lineitem"
 
 
 def _items(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return derive.table(spark, sf_dir, "lineitem").where("l_linenumber = 1").select("l_orderkey", "l_quantity", (F.col("l_orderkey") % 8).cast("int").alias("place"))
+    return derive.table(spark, sf_dir, "lineitem").select("l_orderkey", "l_quantity", (F.col("l_orderkey") % 8).cast("int").alias("place"))
 
 
 @query("collective_allreduce", f"WITH x AS ({_LI}) SELECT place, count(*) AS n, max(t) AS total FROM x, (SELECT sum(l_quantity) AS t FROM x) GROUP BY place")
@@ -612,62 +610,6 @@ def collective_scan_exclusive(spark, sf_dir):
     return collectives.scan(derive.table(spark, sf_dir, "customer").select("c_custkey"), "c_custkey", "c_custkey", exclusive=True)
 
 
-# ---- the filtered queries above, over all events, vertices and lineitem rows ----
-@query("simplify_whole", "SELECT src, dst, count(*)::DOUBLE AS weight FROM (SELECT user_id AS src, lead(user_id) OVER (ORDER BY ts, event_id) AS dst FROM events) WHERE dst IS NOT NULL AND src <> dst GROUP BY 1, 2")
-def simplify_whole(spark, sf_dir):
-    return Graph.of(derive.following(spark, sf_dir).where("dst is not null").select("src", "dst")).simplify("count").edges
-
-
-@query("neighbors_out_whole", f"SELECT src AS vid, dst AS neighbor, weight FROM ({G['hop']})")
-def neighbors_out_whole(spark, sf_dir):
-    g = derive.hop(spark, sf_dir)
-    return matrix.neighbors(matrix.to_matrix(g, Placement.rows(4)), g.vertices)
-
-
-@query("neighbors_in_whole", f"SELECT dst AS vid, src AS neighbor, weight FROM ({G['hop']})")
-def neighbors_in_whole(spark, sf_dir):
-    g = derive.hop(spark, sf_dir)
-    return matrix.neighbors(matrix.to_matrix(g, Placement.blocks(2, 2)), g.vertices, "in")
-
-
-_LI_WHOLE = "SELECT l_orderkey, l_quantity, (l_orderkey % 8)::INTEGER AS place FROM lineitem"
-
-
-def _all_items(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return derive.table(spark, sf_dir, "lineitem").select("l_orderkey", "l_quantity", (F.col("l_orderkey") % 8).cast("int").alias("place"))
-
-
-@query("collective_allreduce_whole", f"WITH x AS ({_LI_WHOLE}) SELECT place, count(*) AS n, max(t) AS total FROM x, (SELECT sum(l_quantity) AS t FROM x) GROUP BY place")
-def collective_allreduce_whole(spark, sf_dir):
-    return collectives.allreduce(_all_items(spark, sf_dir), F.sum("l_quantity").alias("t")).groupBy("place").agg(F.count("*").alias("n"), F.max("t").alias("total"))
-
-
-@query("collective_alltoall_whole", f"WITH x AS ({_LI_WHOLE}) SELECT place, place AS at, count(*) AS n FROM x GROUP BY place")
-def collective_alltoall_whole(spark, sf_dir):
-    d = collectives.alltoall(_all_items(spark, sf_dir), "place", 8)
-    return d.select("place", F.spark_partition_id().alias("at")).groupBy("place", "at").agg(F.count("*").alias("n"))
-
-
-@query("collective_alltoall_emulated_whole", f"WITH x AS ({_LI_WHOLE}) SELECT place, count(*) AS n FROM x GROUP BY place")
-def collective_alltoall_emulated_whole(spark, sf_dir):
-    return collectives.emulated_alltoall(_all_items(spark, sf_dir), "place", 8).groupBy("place").agg(F.count("*").alias("n"))
-
-
-@query("collective_barrier_whole", f"WITH x AS ({_LI_WHOLE}) SELECT count(*) AS n FROM x")
-def collective_barrier_whole(spark, sf_dir):
-    return collectives.barrier(_all_items(spark, sf_dir).repartition(2)).agg(F.count("*").alias("n"))
-
-
-@query("collective_reduce_whole", f"WITH x AS ({_LI_WHOLE}) SELECT sum(l_quantity) AS total FROM x")
-def collective_reduce_whole(spark, sf_dir):
-    return spark.createDataFrame([tuple(collectives.reduce_to_driver(_all_items(spark, sf_dir), F.sum("l_quantity")))], "total double")
-
-
-@query("collective_reduce_scatter_whole", f"WITH x AS ({_LI_WHOLE}) SELECT place, sum(l_quantity) AS total FROM x GROUP BY place")
-def collective_reduce_scatter_whole(spark, sf_dir):
-    return collectives.reduce_scatter(_all_items(spark, sf_dir), "place", F.sum("l_quantity").alias("total"))
-
-
 # ---- streams ----
 def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The events, copied to a folder in three files by time, as a stream."""
@@ -764,9 +706,9 @@ def _ja(t):
     return frame.join_asof(e.where("event_type = 'purchase'").select("user_id", "ts", "event_id"), views, "user_id", "ts", "last_view").select("event_id", "last_view")
 
 
-@_rel("join_outer", "SELECT c_custkey, o_orderkey FROM customer FULL JOIN (SELECT * FROM orders WHERE o_totalprice > 200000) o ON c_custkey = o_custkey")
+@_rel("join_outer", "SELECT c_custkey, o_orderkey FROM customer FULL JOIN orders ON c_custkey = o_custkey")
 def _jo(t):
-    return t("customer").join(t("orders").where("o_totalprice > 200000"), F.col("c_custkey") == F.col("o_custkey"), "full").select("c_custkey", "o_orderkey")
+    return t("customer").join(t("orders"), F.col("c_custkey") == F.col("o_custkey"), "full").select("c_custkey", "o_orderkey")
 
 
 @_rel("semi", "SELECT doc_id FROM documents WHERE EXISTS (SELECT 1 FROM labels WHERE labels.doc_id = documents.doc_id AND quality = 1)")
