@@ -9,10 +9,12 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; a temporary one only where that is unset."""
+    """The folder named by spark.checkpoint.dir; where that is unset, a temporary one in local mode and an error on a cluster."""
     sc = spark.sparkContext
     folder = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not folder:
+        if not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir names no folder that driver and executors share")
         folder = "file://" + tempfile.mkdtemp(prefix="graphstep-")
         sc.setCheckpointDir(folder)
     return folder.rstrip("/")
@@ -69,6 +71,13 @@ def write_bytes(spark: SparkSession, path: str, body: bytes) -> None:
         raise OSError(f"could not rename to {path}")
 
 
-def delete(spark: SparkSession, path: str) -> None:
+def exists(spark: SparkSession, path: str) -> bool:
     fs, at = _path(spark, path)
-    fs.delete(at, True)
+    return fs.exists(at)
+
+
+def delete(spark: SparkSession, pattern: str) -> None:
+    """Deletes what the pattern names, folders with all that is in them."""
+    fs, at = _path(spark, pattern)
+    for found in fs.globStatus(at) or []:
+        fs.delete(found.getPath(), True)
