@@ -5,17 +5,21 @@ a sequence each; the rest is packed.  Two pieces conflict if they come from the
 same duplicate cluster (which includes the same document) or, unless allowed,
 from the same source; conflicting pieces never share a sequence.
 
-Pieces are dealt by a hash to groups of about ``group_size``, and each group is
-packed by one task, largest piece first.  Open bins are ordered by what is left
+Pieces are dealt by a hash of their row to groups of about ``group_size``, and
+each group is packed by one task, largest piece first.  Open bins are ordered by what is left
 in them and carry bitmaps of their sources and clusters.  For each piece the
 search starts at the tightest bin that holds it and goes on to the next larger
 until one is compatible; if none is, a new bin opens.  Groups are bounded in
-size, so a hot source or cluster is spread over tasks.
+size, so a hot source, cluster or repeated row is spread over tasks.  Rows are
+numbered as the table of token counts is written; the numbers tell repeated rows
+apart, so no two pieces share a sequence by accident, and they say which group a
+piece falls in, so another layout of the input may pack it with other pieces.
 
 Defined cases: a null or empty text has no tokens and gets no piece; a null
 source is a source of its own for each document; a null id is allowed and passes
-through; repeated rows are duplicates of each other; an empty table gives an
-empty result.
+through; repeated rows are duplicates of each other, each with pieces of its
+own; an empty table gives an empty result; columns that are not named are not
+looked at.
 """
 
 from __future__ import annotations
@@ -90,7 +94,7 @@ def best_fit(sizes: list[int], sources: list[int], clusters: list[int], capacity
 def _pack_group(capacity: int, same_source: bool):
     def run(key: tuple, group: pa.Table) -> pa.Table:
         g = key[0].as_py()
-        order = np.lexsort((group.column("piece").to_numpy(), group.column("doc_key").to_numpy(), group.column("doc_id").fill_null(-1).to_numpy()))
+        order = np.lexsort((group.column("piece").to_numpy(), group.column("row").to_numpy()))
         group = group.take(pa.array(order))
         sizes = group.column("n_tokens").to_pylist()
         names = group.column("source").to_pylist()
@@ -135,16 +139,23 @@ def counted(docs: DataFrame, id_col: str = "doc_id", text: str = "text", source:
 
 def pack(docs: DataFrame, id_col: str = "doc_id", text: str = "text", source: str = "source", cluster: str | None = None, capacity: int = CAPACITY, group_size: int = GROUP_SIZE, same_source: bool = False) -> DataFrame:
     """One row per piece: its sequence (``bin_id``), its place there, and which tokens of which document it holds."""
-    sized = stage(counted(docs, id_col, text, source, cluster).where("tokens > 0"), "sized")
+    # Written with the row numbers, so that every read sees the same ones.
+    sized = stage(counted(docs, id_col, text, source, cluster).where("tokens > 0").withColumn("row", F.monotonically_increasing_id()), "sized")
     cap = F.lit(capacity).cast("long")
     last = F.floor((F.col("tokens") - 1) / cap).cast("int")
     pieces = sized.withColumn("cluster", F.coalesce("cluster", "doc_key")).select("*", F.explode(F.sequence(F.lit(0), last)).alias("piece"))
-    pieces = pieces.select("doc_id", "doc_key", "source", "cluster", "piece", (F.col("piece") * cap).alias("first_token"), F.least(cap, F.col("tokens") - F.col("piece") * cap).alias("n_tokens"))
-    n = pieces.where(F.col("n_tokens") < cap).count()
+    pieces = pieces.select("row", "doc_id", "source", "cluster", "piece", (F.col("piece") * cap).alias("first_token"), F.least(cap, F.col("tokens") - F.col("piece") * cap).alias("n_tokens"))
+    n = sized.where(F.col("tokens") % cap != 0).count()  # a document has one piece that is not full, if any
     groups = max(1, -(-n // group_size))
-    group = F.pmod(F.xxhash64("doc_id", "doc_key"), F.lit(groups)).cast("int")
     full = pieces.where(F.col("n_tokens") == cap)
-    # A full piece is a sequence of its own: its number follows from its document.
-    alone = full.select(F.lit(-1).alias("group_id"), F.xxhash64("doc_id", "doc_key", "piece").bitwiseOR(F.lit(-(1 << 63))).alias("bin_id"), F.lit(0).alias("slot"), "doc_id", "piece", "first_token", "n_tokens", "source", "cluster")
+    # A full piece is a sequence of its own, with a number below 0; files are read in the same order each time.
+    alone = full.select(F.lit(-1).alias("group_id"), (-1 - F.monotonically_increasing_id()).alias("bin_id"), F.lit(0).alias("slot"), "doc_id", "piece", "first_token", "n_tokens", "source", "cluster")
+    group = F.pmod(F.xxhash64("row"), F.lit(groups)).cast("int")
     part = pieces.where(F.col("n_tokens") < cap).withColumn("g", group).groupBy("g").applyInArrow(_pack_group(capacity, same_source), SCHEMA)
     return part.unionByName(alone)
+
+
+def fill_rate(packed: DataFrame, capacity: int = CAPACITY) -> DataFrame:
+    """One row: sequences, tokens in them, and the share of their room that is used."""
+    per = packed.groupBy("bin_id").agg(F.sum("n_tokens").alias("used"))
+    return per.agg(F.count("*").alias("sequences"), F.sum("used").alias("tokens"), (F.sum("used") / (F.count("*") * capacity)).alias("fill"))
