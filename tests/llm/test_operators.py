@@ -170,8 +170,46 @@ def test_warc_empty_table_and_repeated_rows(spark, tmp_path):
     warc.write(twice, f"file://{tmp_path}/t")
     got = sorted((r.record_type, r.refers_to) for r in warc.read(spark, f"file://{tmp_path}/t").collect())
     assert [g[0] for g in got] == ["response", "revisit", "revisit"]
-    with pytest.raises(Exception, match="null key"):
-        warc.write(spark.createDataFrame([(None, "u", "x"), (2, "u", "y")], "page_id long, url string, html string"), f"file://{tmp_path}/n")
+    with pytest.raises(FileExistsError):
+        warc.write(twice, f"file://{tmp_path}/t")
+    with pytest.raises(FileNotFoundError):
+        warc.read(spark, f"file://{tmp_path}/none")
+
+
+def test_warc_null_keys_and_control_characters(spark, tmp_path):
+    rows = [(None, "u", "x"), (None, "u", "x"), (None, None, "only"), (2, "u", "y"), (3, "a\r\nWARC-Type: no\r\n\r\nb\u2028 c", "x"), (4, "", None), (5, "é%0D", "z")]
+    spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3).createOrReplaceTempView("odd")
+    warc.write(spark.table("odd"), f"file://{tmp_path}/n")
+    got = sorted(((r.key, r.url, r.record_type, r.payload, r.refers_to) for r in warc.read(spark, f"file://{tmp_path}/n").collect()), key=repr)
+    assert got == sorted(
+        [
+            (None, "u", "revisit", None, 3),
+            (None, "u", "revisit", None, 3),
+            (None, "urn:key:", "response", "only", None),
+            (2, "u", "response", "y", None),
+            (3, "a%0D%0AWARC-Type:%20no%0D%0A%0D%0Ab%E2%80%A8%20c", "response", "x", None),
+            (4, "", "response", "", None),
+            (5, "é%0D", "response", "z", None),
+        ],
+        key=repr,
+    )
+    ids = [h["WARC-Record-ID"] for f in (tmp_path / "n").glob("*.gz") for h, _ in warc.parse(f.read_bytes())]
+    assert len(set(ids)) == len(ids) == len(rows)
+
+
+def test_warc_spreads_a_hot_key_and_outlying_ids(spark, tmp_path):
+    """A third of the rows under one key, and ids far from the rest, still give shards of even size."""
+    rows = [(7, f"u{i}", f"{i}" * 300) for i in range(200)] + [(i, "v", f"{i}x" * 300) for i in range(8, 400)] + [(2**62, "far", "f"), (-(2**62), "far", "g"), (None, "w", "h" * 900)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    out = warc.write(pages.repartition(4), f"file://{tmp_path}/a", shard_bytes=20_000).collect()
+    assert sum(r.records for r in out) == len(rows)
+    assert max(r.records for r in out) < 60 and len(out) > 15
+    again = warc.write(pages.repartition(7), f"file://{tmp_path}/b", shard_bytes=20_000).collect()
+    assert {r.file: r.sha1 for r in out} == {r.file: r.sha1 for r in again}
+    keyed = sorted((r.file, r.first_key, r.last_key) for r in out if r.first_key is not None)
+    assert all(a[2] <= b[1] for a, b in zip(keyed, keyed[1:]))  # files follow the keys
+    back = warc.read(spark, f"file://{tmp_path}/a")
+    assert {(r.key, r.url, r.payload) for r in back.collect()} == set(rows)
 
 
 def planted_vectors():
@@ -495,6 +533,20 @@ def check_packing(df, capacity):
     return out, bins
 
 
+def check_tightest(sizes, sources, clusters, capacity, got):
+    """Replays a packing: every piece must be in a compatible bin with least room, or alone where there is none."""
+    room, held = {}, {}
+    for k in sorted(range(len(sizes)), key=lambda k: (-sizes[k], k)):
+        fits = [b for b in room if room[b] >= sizes[k] and not any((sources[k] >= 0 and sources[k] == s) or (clusters[k] >= 0 and clusters[k] == c) for s, c in held[b])]
+        if fits:
+            assert got[k] in fits and room[got[k]] == min(room[b] for b in fits)
+        else:
+            assert got[k] not in room
+            room[got[k]], held[got[k]] = capacity, []
+        room[got[k]] -= sizes[k]
+        held[got[k]].append((sources[k], clusters[k]))
+
+
 def test_packing(docs, none, clashing):
     out, bins = check_packing(packing.pack(docs, capacity=100), 100)
     per = Counter()
@@ -519,3 +571,54 @@ def test_best_fit_is_tightest():
     # The tightest bin conflicts by source, so the next one is taken.
     assert packing.best_fit([7, 6, 3], [0, 1, 0], [-1] * 3, 10) == [0, 1, 1]
     assert packing.best_fit([5, 5, 5], [-1] * 3, [0, 0, 0], 10) == [0, 1, 2]
+
+
+@pytest.mark.parametrize("seed", range(6))
+def test_best_fit_equals_a_plain_search(seed):
+    rng = np.random.default_rng(seed)
+    n = 300
+    sizes = rng.integers(1, 60, n).tolist()
+    sources = rng.integers(-1, 4 + 3 * seed, n).tolist()
+    clusters = np.where(rng.random(n) < 0.4, rng.integers(0, 20, n), -1).tolist()
+    check_tightest(sizes, sources, clusters, 60, packing.best_fit(sizes, sources, clusters, 60))
+
+
+def test_packing_repeated_rows_past_capacity(spark):
+    """Copies of a row with full pieces: each piece has a sequence or a place of its own."""
+    long, short = " ".join(f"w{i}" for i in range(250)), "a b c"
+    data = [(1, long, "s")] * 5 + [(1, short, "s")] * 40 + [(None, long, None)] * 3
+    df = spark.createDataFrame(data, "doc_id long, text string, source string").repartition(4)
+    out, bins = check_packing(packing.pack(df, capacity=100, group_size=16), 100)
+    assert len(out) == 8 * 3 + 40 and sum(r.n_tokens for r in out) == 8 * 250 + 40 * 3
+    assert sum(len(rs) == 1 and rs[0].n_tokens == 100 for rs in bins.values()) == 16
+    assert len({r.group_id for r in out if r.n_tokens == 3}) > 1  # spread over groups
+    row = packing.fill_rate(packing.pack(df, capacity=100), 100).first()
+    assert row.tokens == 8 * 250 + 40 * 3 and 0 < row.fill <= 1
+
+
+def test_packing_query_against_a_plain_search(spark, sf):
+    """The registered query over whole tables: all tokens are there, and every group is packed as a plain search would."""
+    from graphstep.llm import queries
+
+    out, _ = check_packing(queries.packed(spark, sf), packing.CAPACITY)
+    docs = {r.doc_id: r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    tokens = Counter()
+    for r in out:
+        tokens[r.doc_id] += r.n_tokens
+    assert dict(tokens) == {d: len(brute.words(t)) for d, t in docs.items() if brute.words(t)}
+    groups = defaultdict(list)
+    for r in out:
+        if r.group_id >= 0:
+            groups[r.group_id].append(r)
+    for rs in groups.values():
+        # Best fit leaves no piece that would have fitted, compatible, into a bin of larger pieces with less room than its own had.
+        bins = defaultdict(list)
+        for r in rs:
+            bins[r.bin_id].append(r)
+        for r in rs:
+            first = min(bins[r.bin_id], key=lambda x: -x.n_tokens)
+            if first is r and len(bins[r.bin_id]) == 1:
+                for b, others in bins.items():
+                    larger = [x for x in others if x.n_tokens > r.n_tokens]
+                    if b != r.bin_id and larger and sum(x.n_tokens for x in others) + r.n_tokens <= packing.CAPACITY:
+                        assert any(x.cluster == r.cluster or (x.source is not None and x.source == r.source) for x in others)
