@@ -4,25 +4,31 @@ Every word is predicted from the ``SIDE`` words on either side of it, itself
 hidden; the sum of the log-probabilities of a document's words scores it.
 
 1. *Counts.*  The words of all documents are hashed to ``BUCKETS`` and counted.
-2. *Classes.*  Buckets, by falling count, are cut into ``CLASSES`` classes of
-   equal total root count.  A word's probability is that of its class, from the
-   network, times its share of the class, from the counts, so the output layer
-   stays narrow at any vocabulary.
-3. *Training*, in numpy: each partition of the documents runs gradient descent
-   from the same weights over its words (a round takes one target in ``stride``
-   words, the next round the one after it; contexts take in all), and the
-   weights are averaged by words seen.  There are no fewer rounds than the
-   stride, so every word is a target; as registered, each is one once.
+2. *Output tree.*  Buckets, by falling count, are the leaves of a binary tree;
+   a word's probability is the product of the turns on its way from the root,
+   each of them a sigmoid of the hidden layer.  So every bucket has a
+   probability of its own in every context, at a cost of ``DEPTH`` turns.  The
+   turns' offsets start from the counts, so an untrained network gives each word
+   its share of the corpus.
+3. *Training*, in numpy.  Texts are cut into runs of at most ``RUN`` words, with
+   the words beside them; equal runs are one run with a weight.  A run's hash
+   deals it to a shard and to a round and gives its place there, so neither the
+   layout of the input nor the number of tasks changes what is learnt.  In a
+   round each shard descends from the same weights over its runs, and the
+   weights are averaged by words.  Every word is a target of training once.
 4. *Scoring* of every word of every document.
 
-All tables have fixed sizes (3 MB); what the partitions send grows with them.
+The network has a fixed size (5 MB); shards grow in number with the words, and
+beyond ``MOST_SHARDS`` in length.  What is shuffled is three bytes a word, once.
 
 Defined cases: null and empty texts have no words, a sum of 0 and no mean; rows
-of any id, null included, are scored; an empty table gives an empty result.
+of any id, null included, are scored, repeated rows alike; columns that are not
+named are not looked at; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,11 +36,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..store import drop, stage
 from . import sums
 from . import text as tx
 
-BUCKETS, CLASSES, INPUTS, DIM, HIDDEN, SIDE = 1 << 17, 64, 1 << 13, 16, 32, 2
-STRIDE, ROUNDS, RATE, BATCH = 2, 2, 0.05, 256
+DEPTH, INPUTS, DIM, HIDDEN, SIDE = 15, 1 << 13, 16, 32, 2
+BUCKETS = 1 << DEPTH
+ROUNDS, RATE, BATCH, RUN = 2, 0.05, 512, 4096
+SHARD_WORDS, MOST_SHARDS = 1_000_000, 1 << 14
+_DENSE = 6  # levels of the tree that all words of a batch share
 _BLOCKS = 16
 
 
@@ -58,28 +68,36 @@ def bucket_counts(docs: DataFrame, text: str) -> np.ndarray:
     return out
 
 
-def classes(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The class of each bucket, and the logarithm of the bucket's share of its class."""
-    order = np.lexsort((np.arange(len(counts)), -counts))
-    mass = np.sqrt(counts[order] + 1.0)
-    cut = np.minimum((np.cumsum(mass) - mass) * CLASSES / mass.sum(), CLASSES - 1).astype(np.int64)
-    of = np.empty(len(counts), np.int16)
-    of[order] = cut
-    smooth = counts + 1.0
-    return of, np.log(smooth / np.bincount(of, weights=smooth, minlength=CLASSES)[of]).astype(np.float32)
+def leaves(counts: np.ndarray) -> np.ndarray:
+    """The leaf of each bucket: its rank by falling count."""
+    leaf = np.empty(len(counts), np.int32)
+    leaf[np.lexsort((np.arange(len(counts)), -counts))] = np.arange(len(counts))
+    return leaf
+
+
+def _offsets(counts: np.ndarray, leaf: np.ndarray) -> np.ndarray:
+    """Of each node, numbered from 1 at the root: the logarithm of the odds of its left branch in the corpus."""
+    mass = np.zeros(2 * BUCKETS)
+    mass[BUCKETS + leaf] = counts + 0.5
+    for node in range(DEPTH - 1, -1, -1):
+        below = mass[2 << node : 4 << node]
+        mass[1 << node : 2 << node] = below[::2] + below[1::2]
+    out = np.zeros(BUCKETS)
+    out[1:] = np.log(mass[2::2] / mass[3::2])
+    return out
 
 
 class Window:
     """Weights of the network; input 0 stands for the world beyond a text's ends."""
 
-    SHAPES = ((INPUTS + 1, DIM), (2 * SIDE * DIM, HIDDEN), (HIDDEN,), (HIDDEN, CLASSES), (CLASSES,))
+    SHAPES = ((INPUTS + 1, DIM), (2 * SIDE * DIM, HIDDEN), (HIDDEN,), (BUCKETS, HIDDEN), (BUCKETS,))
 
     def __init__(self, flat: np.ndarray):
         self.parts, self.squares, at = [], [], 0
         for shape in self.SHAPES:
             size = int(np.prod(shape))
             self.parts.append(flat[at : at + size].reshape(shape).astype(np.float32))
-            self.squares.append(np.full(shape, 1e-6, np.float32))
+            self.squares.append(np.full(shape[0], 1e-8, np.float32))
             at += size
 
     @classmethod
@@ -87,108 +105,218 @@ class Window:
         return sum(int(np.prod(s)) for s in cls.SHAPES)
 
     @classmethod
-    def fresh(cls, share: np.ndarray, seed: int = 11) -> np.ndarray:
+    def fresh(cls, offsets: np.ndarray, seed: int = 11) -> np.ndarray:
         rng = np.random.default_rng(seed)
-        spread = (0.3, (1 / (2 * SIDE * DIM)) ** 0.5, 0.0, 0.1, 0.0)
+        spread = (0.3, (1 / (2 * SIDE * DIM)) ** 0.5, 0.0, 0.0)
         out = [rng.normal(0, s, shape) if s else np.zeros(shape) for s, shape in zip(spread, cls.SHAPES)]
-        out[-1] = np.log(np.maximum(share, 1e-9))
-        return np.concatenate([x.ravel() for x in out])
+        return np.concatenate([x.ravel() for x in [*out, offsets]])
 
     def flat(self) -> np.ndarray:
         return np.concatenate([p.ravel() for p in self.parts]).astype(np.float64)
 
-    def forward(self, context: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        e, w1, b1, w2, b2 = self.parts
+    def _forward(self, context: np.ndarray, leaf: np.ndarray):
+        e, w1, b1, v, c = self.parts
         x = e[context].reshape(len(context), -1)
         h = np.tanh(x @ w1 + b1)
-        z = h @ w2 + b2
-        z -= z.max(axis=1, keepdims=True)
-        z -= np.log(np.exp(z).sum(axis=1, keepdims=True))
-        return x, h, z
-
-    def learn(self, context: np.ndarray, target: np.ndarray, rate: float) -> None:
-        """One step down the log loss, each weight's step scaled by the gradients it has seen."""
-        e, w1, b1, w2, b2 = self.parts
-        x, h, z = self.forward(context)
-        g = np.exp(z)
-        g[np.arange(len(g)), target] -= 1
-        g /= len(g)
-        gh = (g @ w2.T) * (1 - h * h)
+        nodes = (leaf[:, None] + BUCKETS) >> np.arange(DEPTH, 0, -1)
+        right = ((leaf[:, None] >> np.arange(DEPTH - 1, -1, -1)) & 1).astype(bool)
+        top = 1 << _DENSE
+        z = np.empty(nodes.shape, np.float32)
+        z[:, :_DENSE] = np.take_along_axis(h @ v[:top].T, nodes[:, :_DENSE], axis=1)
+        far = v[nodes[:, _DENSE:]]
+        z[:, _DENSE:] = np.matmul(far, h[:, :, None])[:, :, 0]
+        z += c[nodes]
+        return x, h, nodes, right, far, z
+
+    def log_likelihood(self, context: np.ndarray, leaf: np.ndarray) -> np.ndarray:
+        """Of each word, given the words beside it."""
+        *_, right, _, z = self._forward(context, leaf)
+        return -np.logaddexp(0, np.where(right, z, -z)).sum(axis=1, dtype=np.float64)
+
+    def _step(self, k: int, rate: float, grad: np.ndarray, rows: np.ndarray | slice = slice(None)) -> None:
+        """A step against the gradient; each row's is scaled by the mean square of the gradients it has seen."""
+        square = np.einsum("ij,ij->i", grad, grad) / grad.shape[1] if grad.ndim > 1 else grad * grad
+        self.squares[k][rows] += square
+        scale = rate / np.sqrt(self.squares[k][rows])
+        self.parts[k][rows] -= grad * (scale[:, None] if grad.ndim > 1 else scale)
+
+    def _scatter(self, k: int, rate: float, rows: np.ndarray, times: np.ndarray, of: np.ndarray | None = None) -> None:
+        """Steps for the rows named, whose gradients are so many times the rows of ``of``, each row's summed up."""
+        order = np.argsort(rows, kind="stable")
+        found = rows[order]
+        cut = np.concatenate([[0], np.flatnonzero(found[1:] != found[:-1]) + 1])
+        if of is None:
+            grad = times[order]
+        else:
+            grad = of[order // (len(rows) // len(of))]
+            if times is not None:
+                grad *= times[order][:, None]
+        self._step(k, rate, np.add.reduceat(grad, cut), found[cut])
+
+    def learn(self, context: np.ndarray, leaf: np.ndarray, weight: np.ndarray, rate: float) -> None:
+        """One step down the weighted mean of the log loss."""
+        w1, v = self.parts[1], self.parts[3]
+        x, h, nodes, right, far, z = self._forward(context, leaf)
+        # The derivative of the loss by each turn's score: the chance of left, less whether it was left.
+        g = 1 / (1 + np.exp(-z)) - ~right
+        g *= (weight / weight.sum())[:, None]
+        g = g.astype(np.float32)
+        top = 1 << _DENSE
+        dense = np.zeros((len(g), top), np.float32)
+        np.put_along_axis(dense, nodes[:, :_DENSE], g[:, :_DENSE], axis=1)
+        gh = dense @ v[:top] + np.matmul(g[:, None, _DENSE:], far)[:, 0]
+        gh *= 1 - h * h
         gx = (gh @ w1.T).reshape(-1, DIM)
-        for k, grad in ((3, h.T @ g), (4, g.sum(axis=0)), (1, x.T @ gh), (2, gh.sum(axis=0))):
-            self.squares[k] += grad * grad
-            self.parts[k] -= rate * grad / np.sqrt(self.squares[k])
-        flat = context.ravel()
-        order = np.argsort(flat, kind="stable")
-        cut = np.flatnonzero(np.diff(flat[order], prepend=-1))
-        some, grad = flat[order][cut], np.add.reduceat(gx[order], cut)
-        self.squares[0][some] += grad * grad
-        e[some] -= rate * grad / np.sqrt(self.squares[0][some])
-
-
-def _contexts(p: tx.Piece) -> tuple[np.ndarray, np.ndarray]:
-    """Of each word: its bucket, and the inputs beside it."""
-    bucket = (p.word_hashes() & np.uint64(BUCKETS - 1)).astype(np.int64)
-    inputs = (bucket & (INPUTS - 1)) + 1
-    beside = np.zeros((len(bucket), 2 * SIDE), np.int32)
+        self._step(3, rate, dense.T @ h, slice(top))
+        self._scatter(3, rate, nodes[:, _DENSE:].astype(np.uint16).ravel(), g[:, _DENSE:].ravel(), h)
+        self._scatter(4, rate, nodes.astype(np.uint16).ravel(), g.ravel())
+        self._step(1, rate, x.T @ gh)
+        self._step(2, rate, gh.sum(axis=0))
+        self._scatter(0, rate, context.astype(np.uint16).ravel(), None, gx)
+
+
+def _buckets(p: tx.Piece) -> np.ndarray:
+    return (p.word_hashes() & np.uint64(BUCKETS - 1)).astype(np.int32)
+
+
+def _beside(inputs: np.ndarray, doc: np.ndarray) -> np.ndarray:
+    """The inputs on either side of each word, 0 beyond the ends of its text."""
+    beside = np.zeros((len(inputs), 2 * SIDE), np.int32)
     for k in range(1, SIDE + 1):
-        same = p.doc[k:] == p.doc[:-k]
+        same = doc[k:] == doc[:-k]
         beside[k:, SIDE - k] = np.where(same, inputs[:-k], 0)
         beside[:-k, SIDE + k - 1] = np.where(same, inputs[k:], 0)
-    return bucket, beside
+    return beside
+
 
+def _inputs(buckets: np.ndarray) -> np.ndarray:
+    return (buckets & (INPUTS - 1)) + 1
 
-def train(docs: DataFrame, text: str, of: np.ndarray, counts: np.ndarray, rounds: int = ROUNDS, stride: int = STRIDE) -> np.ndarray:
-    """Averaged weights after so many rounds over all partitions."""
-    if rounds < stride:
-        raise ValueError(f"{rounds} rounds leave out words with a stride of {stride}")
+
+def runs(docs: DataFrame, text: str) -> DataFrame:
+    """(h, n, words, copies): runs of at most ``RUN`` words as 16-bit buckets, with ``SIDE`` more at each end.
+
+    Beyond the ends of a text stand buckets of all ones.  A task counts equal
+    runs among those that it holds, some megabytes at a time.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[bytes, int] = {}
+        size = 0
+
+        def out() -> pa.RecordBatch:
+            rows = list(held)
+            h = [int.from_bytes(hashlib.blake2b(r, digest_size=8).digest(), "little", signed=True) for r in rows]
+            return pa.RecordBatch.from_arrays([pa.array(h, pa.int64()), pa.array([len(r) // 2 - 2 * SIDE for r in rows], pa.int64()), pa.array(rows, pa.binary()), pa.array(list(held.values()), pa.int64())], ["h", "n", "words", "copies"])
+
+        for batch in batches:
+            for p in tx.pieces(batch.column(0)):
+                buckets, at = _buckets(p).astype("<u2"), np.searchsorted(p.doc, np.arange(p.rows + 1))
+                for a, b in zip(at, at[1:]):
+                    words = np.full(b - a + 2 * SIDE, 0xFFFF, "<u2")
+                    words[SIDE : SIDE + b - a] = buckets[a:b]
+                    for k in range(0, b - a, RUN):
+                        row = words[k : min(k + RUN, b - a) + 2 * SIDE].tobytes()
+                        size += 0 if row in held else len(row) + 100
+                        held[row] = held.get(row, 0) + 1
+                if size > 8 << 20:
+                    yield out()
+                    held, size = {}, 0
+        if held:
+            yield out()
+
+    return docs.select(text).mapInArrow(run, "h long, n long, words binary, copies long")
+
+
+def train(docs: DataFrame, text: str, counts: np.ndarray, rounds: int = ROUNDS, shard_words: int = SHARD_WORDS) -> np.ndarray:
+    """Weights after so many rounds, in each of which every shard learns from its share of the runs."""
     sc = docs.sparkSession.sparkContext
-    weights = Window.fresh(np.bincount(of, weights=counts + 1.0, minlength=CLASSES) / (counts + 1.0).sum())
-    classed = sc.broadcast(of)
-    size = Window.size()
+    leaf = leaves(counts)
+    weights, size = Window.fresh(_offsets(counts, leaf)), Window.size()
+    shards = min(MOST_SHARDS, -(-int(counts.sum()) // (shard_words * rounds)))
+    if not shards:
+        return weights
+    leaf_of = sc.broadcast(leaf)
+    all_runs = stage(runs(docs, text), "runs")
     for k in range(rounds):
-        start, rate = sc.broadcast(weights), RATE / (1 + k)
+        start, rate = sc.broadcast(weights.astype(np.float32)), RATE / (1 + k)
+
+        def learnt(batches: Iterator[pa.RecordBatch], start=start, rate=rate) -> Iterator[pa.RecordBatch]:
+            net, shard, seen, some, waiting, row, times = None, None, 0, [], 0, None, 0
+
+            def learn(least: int) -> None:
+                """Steps over what waits, as long as there is so much."""
+                nonlocal some, waiting
+                context, leaf, weight = (np.concatenate(x) for x in zip(*some))
+                at = 0
+                while len(leaf) - at >= least and at < len(leaf):
+                    net.learn(context[at : at + BATCH], leaf[at : at + BATCH], weight[at : at + BATCH], rate)
+                    at += BATCH
+                some, waiting = [(context[at:], leaf[at:], weight[at:])], max(0, len(leaf) - at)
+
+            def add() -> None:
+                """The run held back, which other tasks may have had too."""
+                nonlocal seen, waiting
+                words = np.frombuffer(row, "<u2").astype(np.int32)
+                inside = np.where(words == 0xFFFF, 0, _inputs(words))
+                n = len(words) - 2 * SIDE
+                context = np.stack([inside[k : k + n] for k in range(2 * SIDE + 1) if k != SIDE], axis=1)
+                some.append((context, leaf_of.value[words[SIDE : SIDE + n]], np.full(n, times, np.float32)))
+                waiting += n
+                seen += n * times
+                if waiting >= 8 * BATCH:
+                    learn(BATCH)
+
+            def close() -> pa.RecordBatch:
+                add()
+                learn(1)
+                return sums.blocks(np.append(net.flat() * seen, seen), _BLOCKS)
 
-        def run(batches: Iterator[pa.RecordBatch], start=start, rate=rate, k=k) -> Iterator[pa.RecordBatch]:
-            net, seen = Window(start.value), 0
             for batch in batches:
-                for p in tx.pieces(batch.column(0)):
-                    bucket, beside = _contexts(p)
-                    first = np.searchsorted(p.doc, np.arange(p.rows))
-                    chosen = np.flatnonzero((np.arange(len(bucket)) - first[p.doc]) % stride == k % stride) if len(bucket) else []
-                    for at in range(0, len(chosen), BATCH):
-                        some = chosen[at : at + BATCH]
-                        net.learn(beside[some], classed.value[bucket[some]], rate)
-                    seen += len(bucket)
-            if seen:
-                yield sums.blocks(np.append(net.flat() * seen, seen), _BLOCKS)
-
-        total = sums.total(docs.select(text).mapInArrow(run, sums.SCHEMA), size + 1, _BLOCKS)
+                for own, words, copies in zip(*(batch.column(c).to_pylist() for c in range(3))):
+                    if own == shard and words == row:
+                        times += copies
+                        continue
+                    if own != shard:
+                        if net is not None:
+                            yield close()
+                        net, shard, seen, some, waiting = Window(start.value), own, 0, [], 0
+                    else:
+                        add()
+                    row, times = words, copies
+            if net is not None:
+                yield close()
+
+        mine = all_runs.where(F.pmod("h", F.lit(rounds)) == k)
+        dealt = mine.withColumn("shard", F.pmod(F.shiftright("h", 8), F.lit(shards)).cast("int"))
+        dealt = dealt.repartitionById(shards, F.col("shard")).sortWithinPartitions("shard", "h", "words").select("shard", "words", "copies")
+        total = sums.total(dealt.mapInArrow(learnt, sums.SCHEMA), size + 1, _BLOCKS)
         if total[-1]:
             weights = total[:-1] / total[-1]
+    drop(all_runs)
     return weights
 
 
-def score(docs: DataFrame, id_col: str = "doc_id", text: str = "text", rounds: int = ROUNDS, stride: int = STRIDE) -> DataFrame:
+def score(docs: DataFrame, id_col: str = "doc_id", text: str = "text", rounds: int = ROUNDS, shard_words: int = SHARD_WORDS) -> DataFrame:
     """(id, n_words, log_likelihood, mean_log_likelihood) of every row."""
     counts = bucket_counts(docs, text)
-    of, share = classes(counts)
-    model = docs.sparkSession.sparkContext.broadcast((train(docs, text, of, counts, rounds, stride), of, share))
+    weights = train(docs, text, counts, rounds, shard_words).astype(np.float32)
+    model = docs.sparkSession.sparkContext.broadcast((weights, leaves(counts)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        weights, of, share = model.value
+        weights, leaf = model.value
         net = Window(weights)
         for batch in batches:
             for p in tx.pieces(batch.column(1)):
-                bucket, beside = _contexts(p)
-                logs = np.zeros(len(bucket))
-                for at in range(0, len(bucket), 4096):
-                    some = slice(at, at + 4096)
-                    _, _, z = net.forward(beside[some])
-                    logs[some] = z[np.arange(len(z)), of[bucket[some]]] + share[bucket[some]]
+                buckets = _buckets(p)
+                beside = _beside(_inputs(buckets), p.doc)
+                logs = np.zeros(len(buckets))
+                for at in range(0, len(buckets), 2048):
+                    some = slice(at, at + 2048)
+                    logs[some] = net.log_likelihood(beside[some], leaf[buckets[some]])
                 n = p.counts()
                 total = np.bincount(p.doc, weights=logs, minlength=p.rows)
                 mean = pa.array(total / np.maximum(n, 1), mask=n == 0)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(p.first, p.rows), pa.array(n, pa.int64()), pa.array(total), mean], ["id", "n_words", "log_likelihood", "mean_log_likelihood"])
 
-    return docs.select(F.col(id_col).cast("long").alias("id"), text).mapInArrow(run, "id long, n_words long, log_likelihood double, mean_log_likelihood double")
+    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text)).mapInArrow(run, "id long, n_words long, log_likelihood double, mean_log_likelihood double")

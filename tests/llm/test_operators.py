@@ -279,61 +279,101 @@ def test_embedding_crowd_is_exact(spark, monkeypatch, mean, block):
     assert {i: r.component_id for i, r in got.items()} == comp
 
 
-def test_lm_scores(spark, docs, none):
+def test_lm_scores(spark, docs, none, clashing):
     got = by_id(lm_score.score(docs), "id")
     assert {d: r.n_words for d, r in got.items()} == {d: len(brute.words(t)) for d, t, *_ in rows()}
     assert got[5].log_likelihood == 0 and got[5].mean_log_likelihood is None and got[4].n_words == 0
     assert all(r.log_likelihood < 0 for r in got.values() if r.n_words)
     assert lm_score.score(none).count() == 0
+    twice = docs.where("doc_id < 3").select("doc_id", "text").union(docs.where("doc_id < 3").select(F.lit(None).cast("long"), "text"))
+    again = lm_score.score(twice).collect()
+    assert len(again) == 4 and len({round(r.log_likelihood, 6) for r in again}) == 2
+    assert by_id(lm_score.score(clashing.drop("id")), "id").keys() == got.keys()
 
 
-def test_lm_prefers_text_like_the_corpus(spark):
+def orderly_texts(n):
     rng = np.random.default_rng(3)
     heads, tails = [f"h{k}" for k in range(20)], [f"t{k}" for k in range(20)]
-    orderly = [" ".join(w for _ in range(100) for k in [rng.integers(20)] for w in (heads[k], tails[k])) for _ in range(150)]
-    shuffled = [" ".join(rng.permutation(t.split())) for t in orderly[:20]]
-    df = spark.createDataFrame([(i, t) for i, t in enumerate(orderly + shuffled)], "doc_id long, text string").repartition(2)
-    got = by_id(lm_score.score(df, rounds=6, stride=1), "id")
-    assert np.mean([got[i].mean_log_likelihood for i in range(20)]) > np.mean([got[150 + i].mean_log_likelihood for i in range(20)])
-
-
-def test_lm_registered_settings_train_on_every_position(spark):
-    """Words that stand only at the third place or later are learnt too, by texts of eight words."""
-    rng = np.random.default_rng(4)
-    texts = [" ".join([f"h{a % 4}", f"h{a % 3}"] + [f"c{(a + i) % 12}" for i in range(6)]) for a in rng.integers(0, 1000, 4000).tolist()]
-    df = spark.createDataFrame([(t,) for t in texts], "text string").repartition(2)
-    counts = lm_score.bucket_counts(df, "text")
-    (piece,) = tx.pieces(pa.array(texts[:200]))
-    bucket, beside = lm_score._contexts(piece)
-    of = np.zeros(lm_score.BUCKETS, np.int16)  # a class for each word; by counts this few they would share one
-    of[np.unique(bucket)] = 1 + np.arange(len(np.unique(bucket)))
-
-    def losses(weights):
-        z = lm_score.Window(weights).forward(beside)[2]
-        return -z[np.arange(len(z)), of[bucket]].reshape(-1, 8).mean(axis=0)
+    orderly = [" ".join(w for _ in range(100) for k in [rng.integers(20)] for w in (heads[k], tails[k])) for _ in range(n)]
+    return orderly, [" ".join(rng.permutation(t.split())) for t in orderly[:20]]
 
-    fresh = losses(lm_score.Window.fresh(np.bincount(of, weights=counts + 1.0, minlength=lm_score.CLASSES) / (counts + 1.0).sum()))
-    assert (losses(lm_score.train(df, "text", of, counts)) < fresh).all()
-    with pytest.raises(ValueError):
-        lm_score.train(df, "text", of, counts, rounds=2, stride=8)
 
-
-def test_lm_registered_settings_prefer_text_like_the_corpus(spark):
-    rng = np.random.default_rng(3)
-    heads, tails = [f"h{k}" for k in range(20)], [f"t{k}" for k in range(20)]
-    orderly = [" ".join(w for _ in range(100) for k in [rng.integers(20)] for w in (heads[k], tails[k])) for _ in range(2000)]
-    shuffled = [" ".join(rng.permutation(t.split())) for t in orderly[:20]]
+def test_lm_prefers_text_like_the_corpus(spark):
+    """With the registered settings."""
+    orderly, shuffled = orderly_texts(600)
     df = spark.createDataFrame([(i, t) for i, t in enumerate(orderly + shuffled)], "doc_id long, text string").repartition(2)
     got = by_id(lm_score.score(df), "id")
-    assert np.mean([got[i].mean_log_likelihood for i in range(20)]) > np.mean([got[2000 + i].mean_log_likelihood for i in range(20)])
-
-
-def test_lm_classes_share_out_all_probability():
-    counts = np.zeros(lm_score.BUCKETS, np.int64)
-    counts[:1000] = np.arange(1000, 0, -1)
-    of, share = lm_score.classes(counts)
-    mass = np.bincount(of, weights=np.exp(share.astype(float)), minlength=lm_score.CLASSES)
-    assert np.allclose(mass, 1, atol=1e-3)
+    assert np.mean([got[i].mean_log_likelihood for i in range(20)]) > np.mean([got[600 + i].mean_log_likelihood for i in range(20)]) + 0.1
+
+
+def test_lm_scores_do_not_depend_on_the_layout(spark):
+    orderly, shuffled = orderly_texts(40)
+    data = [(i, t) for i, t in enumerate(orderly + shuffled + orderly[:5] * 4 + [" ".join(orderly * 2)])]
+    want = None
+    for parts in (1, 4, 13):
+        df = spark.createDataFrame(data, "doc_id long, text string").repartition(parts, F.rand(parts))
+        got = {d: r.log_likelihood for d, r in by_id(lm_score.score(df, shard_words=4000), "id").items()}
+        want = want or got
+        assert got == pytest.approx(want, rel=1e-6)
+    assert want[0] == pytest.approx(want[60], rel=1e-6)
+
+
+def test_lm_every_word_is_a_target_once(spark):
+    """Runs hold each word once, with the words on either side, and equal runs of a task are one with a count."""
+    texts = ["a b c", None, "", "one", " ".join(f"w{k}" for k in range(10_000))] + ["x y z"] * 7
+    df = spark.createDataFrame([(t,) for t in texts], "text string").coalesce(1)
+    out = lm_score.runs(df, "text").collect()
+    assert sum(r.n * r.copies for r in out) == sum(len(brute.words(t)) for t in texts)
+    assert max(r.n for r in out) <= lm_score.RUN and max(r.copies for r in out) == 7
+    (p,) = tx.pieces(pa.array([texts[4]]))
+    buckets = lm_score._buckets(p)
+    parts = sorted((np.frombuffer(r.words, "<u2") for r in out if r.n > 100), key=lambda w: np.flatnonzero(buckets == w[2])[0])
+    assert np.array_equal(np.concatenate([w[2:-2] for w in parts]), buckets)
+    assert np.array_equal(parts[1][:2], buckets[lm_score.RUN - 2 : lm_score.RUN]) and (parts[0][:2] == 0xFFFF).all()
+
+
+def test_lm_pseudo_likelihood_against_a_plain_sum(spark):
+    """Each word's probability is a product of turns down the tree; over all leaves they add up to 1."""
+    rng = np.random.default_rng(6)
+    counts = rng.integers(0, 50, lm_score.BUCKETS)
+    leaf = lm_score.leaves(counts)
+    flat = lm_score.Window.fresh(lm_score._offsets(counts, leaf))
+    context = np.tile(rng.integers(0, lm_score.INPUTS, (1, 4)), (lm_score.BUCKETS, 1))
+    untrained = lm_score.Window(flat).log_likelihood(context, np.arange(lm_score.BUCKETS, dtype=np.int32))
+    share = np.empty(len(counts))
+    share[leaf] = (counts + 0.5) / (counts + 0.5).sum()
+    assert np.allclose(np.exp(untrained), share, rtol=1e-3)
+    net = lm_score.Window(flat + rng.normal(0, 0.1, len(flat)))
+    assert abs(np.exp(net.log_likelihood(context, np.arange(lm_score.BUCKETS, dtype=np.int32))).sum() - 1) < 1e-4
+    (p,) = tx.pieces(pa.array(["the cat sat on the mat", "dog"]))
+    buckets = lm_score._buckets(p)
+    beside = lm_score._beside(lm_score._inputs(buckets), p.doc)
+    e, w1, b1, v, c = (x.astype(float) for x in net.parts)
+    for k, text in enumerate(["the cat sat on the mat", "dog"]):
+        ids = [int(b) for b, d in zip(buckets, p.doc) if d == k]
+        total = 0.0
+        for i, own in enumerate(ids):
+            near = [(ids[j] % lm_score.INPUTS) + 1 if 0 <= j < len(ids) else 0 for j in (i - 2, i - 1, i + 1, i + 2)]
+            h = np.tanh(np.concatenate([e[j] for j in near]) @ w1 + b1)
+            node = 1
+            for bit in format(leaf[own], f"0{lm_score.DEPTH}b"):
+                left = 1 / (1 + np.exp(-(v[node] @ h + c[node])))
+                total += np.log(left if bit == "0" else 1 - left)
+                node = 2 * node + int(bit)
+        got = net.log_likelihood(beside[p.doc == k], leaf[buckets[p.doc == k]]).sum()
+        assert abs(got - total) < 1e-3 * max(1, abs(total))
+
+
+def test_lm_learning_lowers_the_loss_as_the_gradient_says():
+    rng = np.random.default_rng(8)
+    net = lm_score.Window(lm_score.Window.fresh(np.zeros(lm_score.BUCKETS)) + rng.normal(0, 0.05, lm_score.Window.size()))
+    context, leaf = rng.integers(0, 50, (64, 4)), rng.integers(0, 200, 64).astype(np.int32)
+    weight = rng.integers(1, 4, 64).astype(np.float32)
+    loss = lambda: -(net.log_likelihood(context, leaf) * weight).sum() / weight.sum()
+    before = loss()
+    for _ in range(30):
+        net.learn(context, leaf, weight, 0.05)
+    assert loss() < before - 1
 
 
 def test_quality_model(spark, sf, none):
