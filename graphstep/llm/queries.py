@@ -57,6 +57,21 @@ def leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.find_secrets(_table(spark, sf_dir, "documents").select("doc_id", "text")).drop("text")
 
 
+def field_recall(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row: credentials of no base kind planted in every document (a line more at the end), those that the field finds whole, and its spans elsewhere."""
+    docs = _table(spark, sf_dir, "documents").select("doc_id", F.col("text").alias("own")).where("own is not null")
+    # 43 characters of a digest, with letters of both cases and digits; a cut is no base kind's.
+    value = F.rtrim(F.base64(F.unhex(F.sha2(F.concat(F.lit("planted "), F.col("doc_id").cast("string")), 256))), F.lit("="))
+    value = F.translate(value, "+/", "Qz")
+    lead = F.element_at(F.array(*(F.lit(x) for x in ("Authorization: Bearer ", "pwd: ", "credential ", "bearer "))), (F.pmod(F.xxhash64("doc_id"), F.lit(4)) + 1).cast("int"))
+    text = F.concat("own", F.lit("\n"), lead, value)
+    end = F.char_length("text")
+    made = docs.select("doc_id", text.alias("text")).withColumn("at", F.concat_ws(":", end - 43, end))
+    found = secrets.find_secrets(made).select("at", F.filter(F.split("spans", ","), lambda x: F.startswith(x, F.lit("crf:"))).alias("crf"))
+    hit = F.array_contains("crf", F.concat(F.lit("crf:"), F.col("at")))
+    return found.agg(F.count("*").alias("planted"), F.count_if(hit).alias("found"), F.sum(F.size("crf") - hit.cast("int")).alias("other"))
+
+
 def packed(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"))
 
@@ -85,6 +100,7 @@ def queries() -> dict:
         "op9_secret_scan": leaks,
         "op10_packing": packed,
         "quality_ablation": ablation,
+        "secret_field_recall": field_recall,
         "pipeline": pipeline,
     }
 

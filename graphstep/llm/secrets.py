@@ -3,13 +3,18 @@
 The field tags every token of a text as the beginning of a secret, inside one,
 or outside.  A token is a maximal run of letters, digits and ``_ . / + = -``
 in ASCII.  Its features are its shape (length, classes of characters, changes
-between them, hexadecimal or not), the words and marks beside it, and features
-of the whole text.  Tags are decoded by Viterbi.
+between them, hexadecimal or not), the two words before it and the one after, as
+hashes and by a list of cues, the marks beside it, and features of the whole
+text.  Tags are decoded by Viterbi; both ends of a text count as outside.  A span
+leaves out a name that an equality sign joins to its first token.
 
 The weights are trained here, by gradient ascent on the log-likelihood, on
-lines made from a fixed seed: assignments of credentials, bare keys, and
+texts made from a fixed seed: assignments of credentials, headers, bare keys, and
 ordinary prose, numbers, paths and identifiers.
 
+Spans of the patterns stay as they are; one of the field is added unless they
+cover it whole.
+
 Viterbi skips nothing that could matter.  Where the score of *outside* leads by
 more than twice the range of the transitions, no path that tags otherwise can
 win, so texts are decoded in the stretches between such tokens.
@@ -51,7 +56,8 @@ _CLASS[48:58], _CLASS[97:123], _CLASS[65:91] = 1, 2, 3
 _CLASS[list(b"_./+=-")] = 4
 
 B, I, O = 0, 1, 2
-_SIZES = (8, 5, 5, 5, 8, 3, 4, 5, 4, 3, 3)  # values of each feature
+_WORDS = 1024  # values of a hashed neighbour; one more stands for none
+_SIZES = (8, 5, 5, 5, 8, 3, 4, 5, 4, 3, 3, _WORDS + 1, _WORDS + 1, _WORDS + 1)  # values of each feature
 _N_FEATURES = sum(_SIZES)
 
 
@@ -91,7 +97,9 @@ def features(p: tx.Piece) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarra
     change[1:] = (kind[1:] != kind[:-1]) & solid[1:] & solid[:-1]
     changes = within(change)
     is_hex = within(_HEX[data]) == size
-    cues = np.isin(tx.span_hashes(tx.LOWER[data], start, end), _cue_hashes())
+    hashes = tx.span_hashes(tx.LOWER[data], start, end)
+    cues = np.isin(hashes, _cue_hashes())
+    words = (hashes & np.uint64(_WORDS - 1)).astype(np.int32)
 
     def before(x: np.ndarray, k: int, fill) -> np.ndarray:
         out = np.full(len(x), fill, x.dtype)
@@ -99,6 +107,12 @@ def features(p: tx.Piece) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarra
         out[k:][row[k:] != row[:-k]] = fill
         return out
 
+    def after(x: np.ndarray, fill) -> np.ndarray:
+        out = np.full(len(x), fill, x.dtype)
+        out[:-1] = x[1:]
+        out[:-1][row[:-1] != row[1:]] = fill
+        return out
+
     cue1, cue2 = before(cues, 1, False), before(cues, 2, False)
     alone = before((size == 1) & (data[start] == 61), 1, False)  # a mark of equality on its own
     left = np.where(start > p.offsets[row], data[np.maximum(start - 1, 0)], 32)
@@ -120,6 +134,9 @@ def features(p: tx.Piece) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarra
         np.where(quote(right), 1, np.where(right == 32, 0, np.where((right == 44) | (right == 59), 2, 3))),
         np.searchsorted([0.0005, 0.05], (noted / np.maximum(per_row, 1))[row], side="right"),
         np.searchsorted([0.002, 0.02], (signs / np.maximum(np.diff(p.offsets), 1))[row], side="right"),
+        before(words, 1, _WORDS),
+        before(words, 2, _WORDS),
+        after(words, _WORDS),
     ]
     base = np.cumsum([0, *_SIZES[:-1]])
     return start, end, row, np.stack([np.asarray(c, np.int32) + b for c, b in zip(columns, base)], axis=1)
@@ -128,20 +145,35 @@ def features(p: tx.Piece) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarra
 # ---- training -------------------------------------------------------------
 
 
+# Words of the made texts.
+_PROSE = """the of and to in is was for that with on as by at from this are be it an or have not they you we his her which one all
+were their there been has when who more no if out so what up said its about than into them can only other new some could time these two may then do
+first any my now such like our over man me even most made after also did many before must through back years where much your way well down should
+because each just those people how too little state good very make world still own see men work long get here between both life being under never day
+same another know while last might us great old year off come since against go came right used take three""".split()
+_TECHNICAL = """server client config file deploy build release version service cluster node docker image registry branch commit merge request response
+header cookie session user login admin database host port endpoint region bucket webhook channel pipeline runner job test stage production local debug
+export import return value name id type path url size count index table column row update delete insert select hash digest checksum sha md5 uuid""".split()
+_HEADS = """Authorization: Bearer|Authorization: Basic|Authorization: token|X-Api-Key:|X-Auth-Token:|Bearer|Private-Token:|credentials:|signing key|access key|secret key
+api key|api key is|key is|token is|the token|password is|the password|my password|login with|passphrase""".replace("\n", "|").split("|")
+_PREFIXES = "ghp_ gho_ sk- sk_live_ rk_live_ pk_test_ xoxb- xoxp- glpat- npm_ hf_ SG. AIza ya29. eyJ dop_v1_ shpat_ key- whsec_".split()
+
+
 def _made_lines(seed: int, n: int) -> list[tuple[str, list[tuple[int, int]]]]:
-    """Lines with the spans of their secrets."""
+    """Texts with the spans of their secrets."""
     rng = np.random.default_rng(seed)
     pick = lambda chars, lo, hi: "".join(rng.choice(list(chars), int(rng.integers(lo, hi))))
+    one = lambda options: options[int(rng.integers(len(options)))]
     digits, small = "0123456789", "abcdefghijklmnopqrstuvwxyz"
     mixed = digits + small + small.upper()
 
     def word() -> str:
-        w = pick(small, 1, 13)
+        w = one(_PROSE) if rng.random() < 0.6 else one(_TECHNICAL) if rng.random() < 0.6 else pick(small, 2, 14)
         kind = rng.random()
-        return w.capitalize() if kind < 0.12 else w.upper() if kind < 0.2 else w + "." if kind < 0.28 else w
+        return w.capitalize() if kind < 0.1 else w.upper() if kind < 0.15 else w + "." if kind < 0.25 else w + "," if kind < 0.3 else w
 
     def plain() -> str:
-        kind = rng.integers(0, 12)
+        kind = int(rng.integers(0, 16))
         if kind == 0:
             return pick(digits, 1, 17)
         if kind == 1:
@@ -149,50 +181,64 @@ def _made_lines(seed: int, n: int) -> list[tuple[str, list[tuple[int, int]]]]:
         if kind == 2:
             return ".".join(pick(digits, 1, 4) for _ in range(4))
         if kind == 3:
-            return "_".join(pick(small, 2, 9) for _ in range(int(rng.integers(2, 5))))
+            return "_".join(one(_TECHNICAL) for _ in range(int(rng.integers(2, 5))))
         if kind == 4:
-            return f"{pick(small, 2, 7)} = {pick(small, 1, 9)}"
+            return f"{one(_TECHNICAL)} = {word()}"
         if kind == 5:
             return f"{pick(small, 2, 9)}.{pick(digits, 1, 3)}@{pick(small, 3, 8)}.example.com"
         if kind == 6:
-            return f"https://www.{pick(small, 4, 12)}.com/{pick(small, 3, 9)}?page={pick(digits, 1, 3)}"
+            return f"https://www.{pick(small, 4, 12)}.com/{pick(small, 3, 9)}/{one(_TECHNICAL)}-{word()}?page={pick(digits, 1, 3)}"
         if kind == 7:
-            return f"{rng.choice(['token', 'key', 'password', 'secret'])} {word()}"
+            return f"{one(CUES)} {word()}"
         if kind == 8:
-            return f"{pick(digits, 4, 5)}-{pick(digits, 2, 3)}-{pick(digits, 2, 3)}"
-        return word() + "-" + word() if kind == 9 else word() + "=" if kind == 10 else pick(small, 14, 30)
+            return f"{pick(digits, 4, 5)}-{pick(digits, 2, 3)}-{pick(digits, 2, 3)}T{pick(digits, 2, 3)}"
+        if kind == 9:
+            return word() + "-" + word() + "-" + word()
+        if kind == 10:
+            return f"{one(_HEADS)} {word()}"
+        if kind == 11:
+            return one(_TECHNICAL) + "".join(w.capitalize() for w in (one(_TECHNICAL), one(_PROSE), one(_TECHNICAL)))
+        if kind == 12:
+            return f"{one(_TECHNICAL)}-{pick(digits, 1, 4)}.{pick(digits, 1, 3)}.{pick(digits, 1, 3)}-{one(_TECHNICAL)}"
+        if kind == 13:
+            return f"v{pick(digits, 1, 3)}.{pick(digits, 1, 3)}" + word()
+        return pick(small, 14, 30) if kind == 14 else word() + "="
 
     def secret() -> str:
-        kind = rng.integers(0, 5)
+        kind = int(rng.integers(0, 6))
         if kind == 0:
             return pick("0123456789abcdef", 20, 65)
         if kind == 1:
-            return "AKIA" + pick(digits + small.upper(), 14, 18)
+            return pick(digits + small.upper(), 16, 40)
         if kind == 2:
-            return rng.choice(["ghp_", "sk-", "xoxb-", "glpat-"]) + pick(mixed, 18, 40)
-        return pick(mixed, 16, 44) if kind == 3 else pick(mixed + "+/", 24, 60) + "=" * int(rng.integers(0, 3))
+            return one(_PREFIXES) + pick(mixed, 16, 44)
+        if kind == 3:
+            return "eyJ" + pick(mixed, 14, 30) + "." + pick(mixed + "_-", 24, 60) + "." + pick(mixed + "_-", 20, 44)
+        return pick(mixed, 16, 44) if kind == 4 else pick(mixed + "+/", 24, 60) + "=" * int(rng.integers(0, 3))
 
     out = []
     for _ in range(n):
         parts, spans, at = [], [], 0
-        for _ in range(int(rng.integers(4, 18))):
+        for _ in range(int(rng.integers(6, 26))):
             mark = rng.random()
-            if mark < 0.06:
-                quote = rng.choice(['"', "'", ""])
-                lead = f"{rng.choice(CUES)}{rng.choice([' = ', '=', ': ', ':'])}{quote}"
-                s = secret() if rng.random() < 0.85 else pick(mixed, 12, 20)
+            if mark < 0.05:
+                quote = one(['"', "'", "", ""])
+                lead = f"{one(CUES)}{one([' = ', '=', ': ', ':', '='])}{quote}"
+                s = secret() if rng.random() < 0.85 else pick(mixed, 12, 20) + one(digits)
                 piece = lead + s + quote
-                # The token takes in a leading mark of equality that nothing parts from it.
                 spans.append((at + len(lead), at + len(lead) + len(s)))
             elif mark < 0.08:
-                s = secret()
-                piece = s
-                spans.append((at, at + len(s)))
+                lead, s = one(_HEADS) + " ", secret()
+                piece = lead + s
+                spans.append((at + len(lead), at + len(piece)))
+            elif mark < 0.10:
+                piece = secret()
+                spans.append((at, at + len(piece)))
             else:
-                piece = word() if mark < 0.75 else plain()
-            parts.append(piece)
+                piece = word() if mark < 0.8 else plain()
+            parts += [piece, one([" ", " ", " ", " ", "\n"])]
             at += len(piece) + 1
-        out.append((" ".join(parts), spans))
+        out.append(("".join(parts), spans))
     return out
 
 
@@ -219,7 +265,7 @@ def _viterbi(scores: np.ndarray, moves: np.ndarray, leave: np.ndarray) -> np.nda
 
 
 @functools.lru_cache(maxsize=4)
-def trained(seed: int = 17, lines: int = 1500, rounds: int = 120, rate: float = 0.5) -> tuple[np.ndarray, np.ndarray]:
+def trained(seed: int = 17, lines: int = 1200, rounds: int = 80, rate: float = 0.5) -> tuple[np.ndarray, np.ndarray]:
     """Weights (feature, tag) and transitions, by full-batch ascent on the log-likelihood."""
     made = _made_lines(seed, lines)
     raw = [t.encode() for t, _ in made]
@@ -245,12 +291,17 @@ def trained(seed: int = 17, lines: int = 1500, rounds: int = 120, rate: float =
     gold_m = np.zeros((3, 3))
     pairs = live[:, 1:]
     np.add.at(gold_m, (y[:, :-1][pairs], y[:, 1:][pairs]), 1)
+    some = size > 0  # both ends of a text count as outside
+    ends = y[np.arange(len(made)), np.maximum(size - 1, 0)]
+    np.add.at(gold_m, (np.full(some.sum(), O), y[some, 0]), 1)
+    np.add.at(gold_m, (ends[some], np.full(some.sum(), O)), 1)
     step_w, step_m = np.zeros_like(weights), np.zeros_like(moves)
     for _ in range(rounds):
         emit = np.zeros((len(made), longest, 3))
         emit[row, place] = _scores(weights, feats)
         alpha, beta = np.zeros_like(emit), np.zeros_like(emit)
-        alpha[:, 0] = emit[:, 0]
+        alpha[:, 0] = emit[:, 0] + moves[O]
+        beta[:, longest - 1] = moves[:, O]
         for t in range(1, longest):
             x = alpha[:, t - 1, :, None] + moves
             top = x.max(axis=1)
@@ -260,15 +311,15 @@ def trained(seed: int = 17, lines: int = 1500, rounds: int = 120, rate: float =
             x = moves + (emit[:, t + 1] + beta[:, t + 1])[:, None, :]
             top = x.max(axis=2)
             new = top + np.log(np.exp(x - top[:, :, None]).sum(axis=2))
-            beta[:, t] = np.where(live[:, t + 1, None], new, 0)
-        z = alpha[:, -1]
+            beta[:, t] = np.where(live[:, t + 1, None], new, moves[:, O])
+        z = alpha[:, -1] + moves[:, O]
         total = z.max(axis=1) + np.log(np.exp(z - z.max(axis=1, keepdims=True)).sum(axis=1))
         prob = np.exp(alpha + beta - total[:, None, None])[row, place]
-        hope_w = np.zeros_like(weights)
-        for k in range(feats.shape[1]):
-            np.add.at(hope_w, feats[:, k], prob)
+        hope_w = np.stack([np.bincount(feats.ravel(), weights=np.repeat(prob[:, y_], feats.shape[1]), minlength=_N_FEATURES) for y_ in range(3)], axis=1)
         joint = alpha[:, :-1, :, None] + moves + (emit + beta)[:, 1:, None, :] - total[:, None, None, None]
         hope_m = np.exp(joint[pairs]).sum(axis=0)
+        hope_m[O] += np.exp(alpha[some, 0] + beta[some, 0] - total[some, None]).sum(axis=0)
+        hope_m[:, O] += np.exp(z[some] - total[some, None]).sum(axis=0)
         grad_w, grad_m = (gold_w - hope_w) - 0.5 * weights, (gold_m - hope_m) - 0.5 * moves
         step_w += grad_w**2
         step_m += grad_m**2
@@ -304,7 +355,12 @@ def tag(p: tx.Piece, model: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray,
     ends = inside.copy()
     ends[:-1] &= ~inside[1:] | begins[1:]
     b, e = np.flatnonzero(begins), np.flatnonzero(ends)
-    return row[b], start[b], end[e]
+    first = start[b].copy()
+    for k, (x, y) in enumerate(zip(start[b], end[b])):
+        _, sign, value = p.data[x:y].tobytes().rstrip(b"=").rpartition(b"=")
+        if sign and value:
+            first[k] = x + len(p.data[x:y].tobytes().rstrip(b"=")) - len(value)
+    return row[b], first, end[e]
 
 
 # ---- scanning -------------------------------------------------------------
@@ -327,6 +383,17 @@ def _hex_runs(p: tx.Piece) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return row[long], start[long], end[long]
 
 
+def _covered(a: int, b: int, spans: list[tuple[int, int]]) -> bool:
+    """Whether the spans together take in all from a to b."""
+    for x, y in sorted(spans):
+        if x > a:
+            return False
+        a = max(a, y)
+        if a >= b:
+            return True
+    return False
+
+
 def scan(p: tx.Piece, model: tuple[np.ndarray, np.ndarray]) -> list[list[tuple[int, str, int]]]:
     """Of each text, its spans as (start, kind, end) in code points, by start and then kind."""
     found: list[list[tuple[int, int, int]]] = [[] for _ in range(p.rows)]  # bytes within the text
@@ -339,7 +406,7 @@ def scan(p: tx.Piece, model: tuple[np.ndarray, np.ndarray]) -> list[list[tuple[i
             found[r] += [(m.start(), 1, m.end()) for m in ACCESS.finditer(raw) if m.end() - m.start() >= LEAST["access"]]
     for r, a, b in zip(*tag(p, model)):
         a, b = a - p.offsets[r], b - p.offsets[r]
-        if all(b <= x or a >= y for x, k, y in found[r] if k < 3):
+        if not _covered(a, b, [(x, y) for x, k, y in found[r] if k < 3]):
             found[r].append((a, 3, b))
     out = []
     for r, spans in enumerate(found):

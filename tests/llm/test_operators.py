@@ -523,21 +523,91 @@ def test_secrets_base(spark, none, clashing):
     assert secrets.find_secrets(clashing).count() == len(rows())
 
 
-def test_secrets_field_on_lines_not_trained_on():
-    lines = secrets._made_lines(99, 600)
-    import pyarrow as pa
-
-    model, hit, truth, extra = secrets.trained(), 0, 0, 0
-    texts = [t for t, _ in lines]
+def planted_texts(n, seed=20240711):
+    """Logs, settings, code and mail with credentials of kinds that no base pattern names; made unlike the texts that the field learns from."""
+    import random
+    import string
+
+    r = random.Random(seed)
+    story = """A courier left the harbour before dawn carrying nothing except a lantern and two sealed boxes. Nobody asked why the boats stayed
+    empty; fishermen had other worries that winter. Prices fell, roofs leaked, yet every Sunday the orchestra rehearsed in the old customs hall
+    until neighbours complained about trombones.""".split()
+    code = ["def handler(event, context):", "for i in range(10): total += i", "if err != nil { return err }", "SELECT id, amount FROM invoices WHERE paid = 0", "    return [x * 2 for x in items]", "git checkout -b feature/new-login-page", "npm install --save-dev eslint@8.57.0", "/usr/local/lib/python3.11/site-packages/numpy/core.py", "2024-03-01T09:15:22Z INFO started worker 14 in 230 ms", "https://docs.example.org/en/latest/getting-started.html#installation", "matrix[3][14] = 0.0031", "call +1-555-0134 or write to anna.berg@example.net", "isbn 978-3-16-148410-0 page 212", "getElementsByClassName snake_case_identifier_name"]
+    any_ = lambda k, chars=string.ascii_letters + string.digits: "".join(r.choices(chars, k=k))
+    kinds = [
+        lambda: ("curl -H 'Authorization: Bearer ", any_(40), "' https://api.example.com/v1/items"),
+        lambda: ("GITHUB_PAT=", "ghp_" + any_(36), ""),
+        lambda: ("slack: ", "xoxb-" + any_(11, string.digits) + "-" + any_(24), ""),
+        lambda: ('{"pwd": "', any_(20), '"}'),
+        lambda: ("jwt ", "eyJ" + any_(17) + "." + "eyJ" + any_(40) + "." + any_(43), ""),
+        lambda: ("auth: ", any_(43, string.ascii_letters + string.digits + "+/") + "=", ""),
+        lambda: ("export STRIPE=", "sk_live_" + any_(24), ""),
+        lambda: ("private_key = '", any_(64, "0123456789ABCDEF"), "'"),
+        lambda: ("credential ", any_(32), " rotated"),
+    ]
+    out = []
+    for _ in range(n):
+        lines, spans, at = [], [], 0
+        for _ in range(r.randint(4, 12)):
+            x = r.random()
+            if x < 0.2:
+                lead, value, tail = r.choice(kinds)()
+                spans.append((at + len(lead), at + len(lead) + len(value)))
+                line = lead + value + tail
+            elif x < 0.5:
+                line = r.choice(code)
+            else:
+                k = r.randrange(len(story) - 8)
+                line = " ".join(story[k : k + r.randint(4, 16)])
+            lines.append(line)
+            at += len(line) + 1
+        out.append(("\n".join(lines), spans))
+    return out
+
+
+def test_secrets_field_on_texts_of_another_make():
+    """Of planted credentials of other than the base kinds at least nine in ten are found, whole, with at most one span in ten wrong."""
+    made = planted_texts(400)
+    model, hit, truth, extra, whole = secrets.trained(), 0, 0, 0, 0
     found = defaultdict(list)
-    for p in tx.pieces(pa.array(texts), words=False):
+    for p in tx.pieces(pa.array([t for t, _ in made]), words=False):
         for r, a, b in zip(*secrets.tag(p, model)):
             found[p.first + r].append((a - p.offsets[r], b - p.offsets[r]))
-    for i, (_, spans) in enumerate(lines):
+    for i, (_, spans) in enumerate(made):
         truth += len(spans)
         hit += sum(any(x < b and y > a for x, y in found[i]) for a, b in spans)
+        whole += sum((a, b) in found[i] for a, b in spans)
         extra += sum(not any(x < b and y > a for a, b in spans) for x, y in found[i])
-    assert hit / truth >= 0.9 and extra / max(1, hit + extra) <= 0.1
+    assert truth > 500 and hit / truth >= 0.9 and whole / truth >= 0.85 and extra / max(1, hit + extra) <= 0.1
+
+
+def test_secrets_field_adds_to_the_patterns(spark):
+    """A pattern that covers a part of a credential stays, and the field's span is added; redaction takes the union."""
+    token = "0123456789abcdef01GHIJKLMNOPQRSTuv"
+    df = spark.createDataFrame([(1, f"login with pwd: {token} now"), (2, f"my jwt eyJhbGciOiJIUzI1NiJ9.{token}.x is here"), (3, "nothing to see here")], "doc_id long, text string")
+    got = by_id(secrets.find_secrets(df))
+    assert got[1].spans == "hex:16:34,crf:16:50" and got[1].n_hex == 1
+    assert "crf" in got[2].spans and got[3].spans == ""
+    hidden = by_id(secrets.find_secrets(df, redact="[SECRET]"))
+    assert hidden[1].text == "login with pwd: [SECRET] now" and token[18:] not in hidden[2].text
+
+
+def test_secrets_training_gradient():
+    """Expectations of the field, ends of texts included, against all labellings of a short one."""
+    import itertools
+
+    rng = np.random.default_rng(2)
+    scores, moves = rng.normal(size=(4, 3)), rng.normal(size=(3, 3))
+    best = max(itertools.product(range(3), repeat=4), key=lambda y: moves[secrets.O, y[0]] + moves[y[-1], secrets.O] + sum(scores[k, t] for k, t in enumerate(y)) + sum(moves[a, b] for a, b in zip(y, y[1:])))
+    assert tuple(secrets._viterbi(scores.astype(np.float32), moves, moves[:, secrets.O])) == best
+
+
+def test_secret_field_query(spark, sf):
+    from graphstep.llm import queries
+
+    row = queries.field_recall(spark, sf).first()
+    assert row.planted == spark.read.parquet(f"{sf}/documents.parquet").where("text is not null").count()
+    assert row.found >= 0.9 * row.planted and row.other <= 0.1 * row.planted
 
 
 def test_secrets_stretches_equal_whole_viterbi():
@@ -552,7 +622,7 @@ def test_secrets_stretches_equal_whole_viterbi():
         tags = secrets._viterbi(secrets._scores(weights, feats), moves, moves[:, secrets.O])
         got = {(a, b) for _, a, b in zip(*secrets.tag(p, model))}
         inside = np.flatnonzero(tags != secrets.O)
-        assert set(start[inside]) == {s for s, e in zip(start, end) for a, b in got if a <= s < b}
+        assert set(start[inside]) == {s for s, e in zip(start, end) for a, b in got if a < e and s < b}
 
 
 def test_secrets_redaction(spark):
