@@ -18,7 +18,7 @@ hidden; the sum of the log-probabilities of a document's words scores it.
    weights are averaged by words.  Every word is a target of training once.
 4. *Scoring* of every word of every document.
 
-The network has a fixed size (5 MB); shards grow in number with the words, and
+The network has a fixed size (3 MB); shards grow in number with the words, and
 beyond ``MOST_SHARDS`` in length.  What is shuffled is three bytes a word, once.
 
 Defined cases: null and empty texts have no words, a sum of 0 and no mean; rows
@@ -40,12 +40,12 @@ from ..store import drop, stage
 from . import sums
 from . import text as tx
 
-DEPTH, INPUTS, DIM, HIDDEN, SIDE = 15, 1 << 13, 16, 32, 2
+DEPTH, INPUTS, DIM, HIDDEN, SIDE = 15, 1 << 13, 16, 16, 2
 BUCKETS = 1 << DEPTH
 ROUNDS, RATE, BATCH, RUN = 2, 0.05, 512, 4096
 SHARD_WORDS, MOST_SHARDS = 1_000_000, 1 << 14
 _DENSE = 6  # levels of the tree that all words of a batch share
-_BLOCKS = 16
+_BLOCKS = 64
 
 
 def bucket_counts(docs: DataFrame, text: str) -> np.ndarray:
@@ -87,6 +87,27 @@ def _offsets(counts: np.ndarray, leaf: np.ndarray) -> np.ndarray:
     return out
 
 
+_ROWS = 128  # of a product, so few that the linear algebra library keeps to the task's own thread
+
+
+def _times(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """a @ b, some rows of a at a time."""
+    n = len(a) - len(a) % _ROWS
+    if not n:
+        return a @ b
+    many = np.matmul(a[:n].reshape(-1, _ROWS, a.shape[1]), b).reshape(n, -1)
+    return many if n == len(a) else np.concatenate([many, a[n:] @ b])
+
+
+def _summed(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """a.T @ b, some rows of both at a time."""
+    n = len(a) - len(a) % _ROWS
+    if not n:
+        return a.T @ b
+    many = np.matmul(a[:n].reshape(-1, _ROWS, a.shape[1]).transpose(0, 2, 1), b[:n].reshape(-1, _ROWS, b.shape[1])).sum(axis=0)
+    return many if n == len(a) else many + a[n:].T @ b[n:]
+
+
 class Window:
     """Weights of the network; input 0 stands for the world beyond a text's ends."""
 
@@ -117,12 +138,12 @@ class Window:
     def _forward(self, context: np.ndarray, leaf: np.ndarray):
         e, w1, b1, v, c = self.parts
         x = e[context].reshape(len(context), -1)
-        h = np.tanh(x @ w1 + b1)
+        h = np.tanh(_times(x, w1) + b1)
         nodes = (leaf[:, None] + BUCKETS) >> np.arange(DEPTH, 0, -1)
         right = ((leaf[:, None] >> np.arange(DEPTH - 1, -1, -1)) & 1).astype(bool)
         top = 1 << _DENSE
         z = np.empty(nodes.shape, np.float32)
-        z[:, :_DENSE] = np.take_along_axis(h @ v[:top].T, nodes[:, :_DENSE], axis=1)
+        z[:, :_DENSE] = np.take_along_axis(_times(h, v[:top].T), nodes[:, :_DENSE], axis=1)
         far = v[nodes[:, _DENSE:]]
         z[:, _DENSE:] = np.matmul(far, h[:, :, None])[:, :, 0]
         z += c[nodes]
@@ -164,13 +185,13 @@ class Window:
         top = 1 << _DENSE
         dense = np.zeros((len(g), top), np.float32)
         np.put_along_axis(dense, nodes[:, :_DENSE], g[:, :_DENSE], axis=1)
-        gh = dense @ v[:top] + np.matmul(g[:, None, _DENSE:], far)[:, 0]
+        gh = _times(dense, v[:top]) + np.matmul(g[:, None, _DENSE:], far)[:, 0]
         gh *= 1 - h * h
-        gx = (gh @ w1.T).reshape(-1, DIM)
-        self._step(3, rate, dense.T @ h, slice(top))
+        gx = _times(gh, w1.T).reshape(-1, DIM)
+        self._step(3, rate, _summed(dense, h), slice(top))
         self._scatter(3, rate, nodes[:, _DENSE:].astype(np.uint16).ravel(), g[:, _DENSE:].ravel(), h)
         self._scatter(4, rate, nodes.astype(np.uint16).ravel(), g.ravel())
-        self._step(1, rate, x.T @ gh)
+        self._step(1, rate, _summed(x, gh))
         self._step(2, rate, gh.sum(axis=0))
         self._scatter(0, rate, context.astype(np.uint16).ravel(), None, gx)
 
@@ -311,8 +332,8 @@ def score(docs: DataFrame, id_col: str = "doc_id", text: str = "text", rounds: i
                 buckets = _buckets(p)
                 beside = _beside(_inputs(buckets), p.doc)
                 logs = np.zeros(len(buckets))
-                for at in range(0, len(buckets), 2048):
-                    some = slice(at, at + 2048)
+                for at in range(0, len(buckets), BATCH):
+                    some = slice(at, at + BATCH)
                     logs[some] = net.log_likelihood(beside[some], leaf[buckets[some]])
                 n = p.counts()
                 total = np.bincount(p.doc, weights=logs, minlength=p.rows)
