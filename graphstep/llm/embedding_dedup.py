@@ -2,8 +2,9 @@
 
 1. Equal vectors form one class with a count, so copies never meet each other.
 2. Reference points (pivots) are a bounded sample of the classes, the ones with
-   the least hash: ``4 * sqrt(classes)``, at most ``max_pivots``.  Each class is
-   described by its ``prefix`` nearest pivots, nearest first.
+   the least hash: ``4 * sqrt(classes)``, at most ``max_pivots`` and
+   ``PIVOT_BYTES`` in all.  Each class is described by its ``prefix`` nearest
+   pivots, nearest first.
 3. Crowded classes have a whole prefix of pivots within twice the threshold
    angle; the order of pivots so close says little.  They are compared exactly.
    Centres are pivots more than twice that angle apart; a crowded class is at
@@ -14,17 +15,19 @@
    ``CELL`` classes.  Where a crowd was a quarter of the classes or more, the
    rest is described anew by pivots of its own.
 4. Of the rest, inverted lists hold, for each pivot, the classes that have it in
-   their prefix.  A list is cut into blocks of at most ``BLOCK`` classes, and
-   each pair of blocks is one group, so a long list spreads over tasks.
-5. Within such a group, pairs that share ``min_shared`` pivots are candidates,
-   and their cosine is checked in double precision.  A pair counts only in the
-   list of the first pivot that it shares.  A group gives link counts and a
-   spanning set of links, never all pairs.
+   their prefix.  Candidates share two pivots, so a list of more than ``BLOCK``
+   classes is dealt again by each further pivot that its classes have, which
+   loses none and keeps lists short as classes outgrow pivots.  What is still
+   longer is cut into blocks, and each pair of blocks is one group.
+5. Within a group, pairs that share ``min_shared`` pivots are candidates, and
+   their cosine is checked in double precision.  A pair counts only in the list
+   of the first pivot, or first two, that it shares.  A group gives link counts
+   and a spanning set of links, never all pairs.
 
 Every vector is indexed; only the pivots are a sample.
 
 Defined cases: vectors that are null, empty, zero, or hold a null or non-finite
-component link with nothing; vectors of different lengths never link; rows with
+component link with nothing, whatever their magnitude else; vectors of different lengths never link; rows with
 a null id take no part and are kept; repeated rows count as vectors of their
 own for ``n_links``; an empty table gives an empty result.
 """
@@ -42,7 +45,7 @@ from pyspark.sql import functions as F
 from ..kernels.star import star_components
 from ..store import stage
 
-MAX_PIVOTS, PREFIX, MIN_SHARED, BLOCK, CELL = 1024, 12, 2, 1024, 2048
+MAX_PIVOTS, PIVOT_BYTES, PREFIX, MIN_SHARED, BLOCK, CELL = 1 << 14, 64 << 20, 12, 2, 1024, 2048
 _AWAY = 1 << 30  # the home of classes that have none
 
 
@@ -59,11 +62,7 @@ def packed(vectors: DataFrame, id_col: str, vec: str) -> DataFrame:
             for k in range(len(column)):
                 x = values[at[k] : at[k + 1]]
                 bad = not known[k] or not len(x) or (holes is not None and holes[at[k] : at[k + 1]].any())
-                if not bad:
-                    with np.errstate(over="ignore", invalid="ignore"):
-                        norm = float(np.dot(x, x))
-                    bad = not np.isfinite(x).all() or not np.isfinite(norm) or norm == 0
-                out.append(None if bad else x.tobytes())
+                out.append(None if bad or not np.isfinite(x).all() or not x.any() else x.tobytes())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.binary())], ["id", "raw"])
 
     return vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vec).cast("array<double>").alias("v")).mapInArrow(run, "id long, raw binary")
@@ -71,6 +70,8 @@ def packed(vectors: DataFrame, id_col: str, vec: str) -> DataFrame:
 
 def _unit(raws: list[bytes], dim: int) -> np.ndarray:
     x = np.frombuffer(b"".join(raws), "<f8").reshape(-1, dim)
+    # By a power of two, which changes no digit and keeps squares within range.
+    x = np.ldexp(x, -np.frexp(np.abs(x).max(axis=1, keepdims=True))[1]) if len(x) else x
     return x / np.sqrt((x * x).sum(axis=1, keepdims=True))
 
 
@@ -101,7 +102,8 @@ def _described(classes: DataFrame, pivots: np.ndarray, centres: np.ndarray, pref
             unit = _unit(batch.column(2).to_pylist(), dim)
             close = unit @ pivots.T
             take = min(prefix, close.shape[1])
-            near = np.argsort(-close, axis=1, kind="stable")[:, :take].astype(np.int32)
+            near = np.argpartition(-close, take - 1, axis=1)[:, :take] if take < close.shape[1] else np.tile(np.arange(take), (len(unit), 1))
+            near = np.take_along_axis(near, np.argsort(-np.take_along_axis(close, near, axis=1), axis=1, kind="stable"), axis=1).astype(np.int32)
             crowded = np.take_along_axis(close, near[:, -1:], axis=1)[:, 0] >= crowd
             home, angle = np.full(len(unit), _AWAY, np.int32), np.zeros(len(unit))
             if crowded.any():
@@ -154,14 +156,15 @@ def _table(ids: np.ndarray, n: np.ndarray, link: np.ndarray, a: np.ndarray, b: n
 
 def _linked(threshold: float, min_shared: int, dim: int):
     def compare(key: tuple, group: pa.Table) -> pa.Table:
-        pivot, i, j = (k.as_py() for k in key)
+        pivot, second, i, j = (k.as_py() for k in key)
         ids, n, own = (group.column(c).to_numpy() for c in ("id", "n", "own"))
         unit = _unit(group.column("raw").to_pylist(), dim)
         near = np.array(group.column("near").to_pylist(), np.int32)
         pivots, local = np.unique(near, return_inverse=True)
         has = np.zeros((len(ids), len(pivots)), np.float32)
         np.put_along_axis(has, local.reshape(near.shape), 1, axis=1)
-        before = has[:, pivots < pivot]
+        # A pair counts where the key is its first shared pivot, or its first two.
+        before = has[:, (pivots < second) & (pivots != pivot)] if second >= 0 else has[:, pivots < pivot]
         a = np.flatnonzero(own == i)
         b = np.flatnonzero(own == j)
         link = (has[a] @ has[b].T >= min(min_shared, near.shape[1])) & (before[a] @ before[b].T == 0) & (unit[a] @ unit[b].T >= threshold)
@@ -205,7 +208,7 @@ def _links(own: DataFrame, dim: int, threshold: float, max_pivots: int, prefix:
     """Tables (id, n_links, to) that hold the links among classes of one length."""
     parts, crowd = [], cos(min(2 * acos(threshold), pi / 2))
     while size := own.count():
-        n_pivots = min(max_pivots, max(2 * prefix, 4 * isqrt(size)))
+        n_pivots = min(max_pivots, max(2 * prefix, PIVOT_BYTES // (8 * dim)), max(2 * prefix, 4 * isqrt(size)))
         pivots = _unit([bytes(r.raw) for r in own.select("raw").orderBy(F.xxhash64("raw"), "raw").limit(n_pivots).collect()], dim)
         centres = _centres(pivots, crowd)
         described = stage(_described(own, pivots, centres, prefix, crowd), "described")
@@ -217,11 +220,17 @@ def _links(own: DataFrame, dim: int, threshold: float, max_pivots: int, prefix:
             own = rest.select("id", "n", "raw")
             continue
         entries = rest.select("id", "n", "raw", F.array_sort("near").alias("near"), F.explode("near").alias("pivot"))
-        lengths = rest.select(F.explode("near").alias("pivot")).groupBy("pivot").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
-        cut = entries.join(F.broadcast(lengths), "pivot").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))  # at most max_pivots rows
-        dealt = cut.select("id", "n", "raw", "near", "pivot", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
-        dealt = dealt.select("id", "n", "raw", "near", "pivot", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
-        parts.append(dealt.groupBy("pivot", "i", "j").applyInArrow(_linked(threshold, min_shared, dim), "id long, n_links long, to long"))
+        lengths = rest.select(F.explode("near").alias("pivot")).groupBy("pivot").agg(F.count("*").alias("size"))
+        sized = entries.join(F.broadcast(lengths), "pivot")  # at most max_pivots rows
+        long = (F.col("size") > BLOCK) & (F.lit(min_shared) >= 2)
+        further = F.when(long, F.filter("near", lambda p: p > F.col("pivot"))).otherwise(F.array(F.lit(-1)))
+        keyed = sized.select("id", "n", "raw", "near", "pivot", F.explode(further).alias("second"))
+        per = keyed.groupBy("pivot", "second").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks")).where("blocks > 1")
+        # Only lists longer than a block have a row here.
+        cut = keyed.join(per, ["pivot", "second"], "left").withColumn("blocks", F.coalesce("blocks", F.lit(1))).withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+        dealt = cut.select("id", "n", "raw", "near", "pivot", "second", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+        dealt = dealt.select("id", "n", "raw", "near", "pivot", "second", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+        parts.append(dealt.groupBy("pivot", "second", "i", "j").applyInArrow(_linked(threshold, min_shared, dim), "id long, n_links long, to long"))
         break
     return parts
 

@@ -18,7 +18,7 @@ hidden; the sum of the log-probabilities of a document's words scores it.
    weights are averaged by words.  Every word is a target of training once.
 4. *Scoring* of every word of every document.
 
-The network has a fixed size (3 MB); shards grow in number with the words, and
+The network has a fixed size (1 MB); shards grow in number with the words, and
 beyond ``MOST_SHARDS`` in length.  What is shuffled is three bytes a word, once.
 
 Defined cases: null and empty texts have no words, a sum of 0 and no mean; rows
@@ -40,11 +40,11 @@ from ..store import drop, stage
 from . import sums
 from . import text as tx
 
-DEPTH, INPUTS, DIM, HIDDEN, SIDE = 15, 1 << 13, 16, 16, 2
+DEPTH, INPUTS, DIM, HIDDEN, SIDE = 14, 1 << 13, 12, 16, 2
 BUCKETS = 1 << DEPTH
-ROUNDS, RATE, BATCH, RUN = 2, 0.05, 512, 4096
+ROUNDS, RATE, BATCH, RUN = 2, 0.1, 512, 4096
 SHARD_WORDS, MOST_SHARDS = 1_000_000, 1 << 14
-_DENSE = 6  # levels of the tree that all words of a batch share
+_DENSE, _FAR = 6, 7  # levels of the tree near its root, and hidden units that the levels below look at
 _BLOCKS = 64
 
 
@@ -111,7 +111,7 @@ def _summed(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 class Window:
     """Weights of the network; input 0 stands for the world beyond a text's ends."""
 
-    SHAPES = ((INPUTS + 1, DIM), (2 * SIDE * DIM, HIDDEN), (HIDDEN,), (BUCKETS, HIDDEN), (BUCKETS,))
+    SHAPES = ((INPUTS + 1, DIM), (2 * SIDE * DIM, HIDDEN), (HIDDEN,), (1 << _DENSE, HIDDEN + 1), (BUCKETS, _FAR + 1))
 
     def __init__(self, flat: np.ndarray):
         self.parts, self.squares, at = [], [], 0
@@ -127,32 +127,35 @@ class Window:
 
     @classmethod
     def fresh(cls, offsets: np.ndarray, seed: int = 11) -> np.ndarray:
+        """Small weights, but for the turns: those have none besides their offset, the last column."""
         rng = np.random.default_rng(seed)
-        spread = (0.3, (1 / (2 * SIDE * DIM)) ** 0.5, 0.0, 0.0)
-        out = [rng.normal(0, s, shape) if s else np.zeros(shape) for s, shape in zip(spread, cls.SHAPES)]
-        return np.concatenate([x.ravel() for x in [*out, offsets]])
+        out = [rng.normal(0, s, shape) for s, shape in zip((0.3, (1 / (2 * SIDE * DIM)) ** 0.5), cls.SHAPES)]
+        near, far = np.zeros(cls.SHAPES[3]), np.zeros(cls.SHAPES[4])
+        near[:, -1], far[:, -1] = offsets[: len(near)], offsets
+        return np.concatenate([x.ravel() for x in (*out, np.zeros(HIDDEN), near, far)])
 
     def flat(self) -> np.ndarray:
         return np.concatenate([p.ravel() for p in self.parts]).astype(np.float64)
 
     def _forward(self, context: np.ndarray, leaf: np.ndarray):
-        e, w1, b1, v, c = self.parts
+        """Inputs, hidden layer with a one, nodes on the way to each leaf and whether it turns right there, rows of the far nodes, scores; by level."""
+        e, w1, b1, near, far = self.parts
         x = e[context].reshape(len(context), -1)
-        h = np.tanh(_times(x, w1) + b1)
-        nodes = (leaf[:, None] + BUCKETS) >> np.arange(DEPTH, 0, -1)
-        right = ((leaf[:, None] >> np.arange(DEPTH - 1, -1, -1)) & 1).astype(bool)
-        top = 1 << _DENSE
+        h = np.ones((len(x), HIDDEN + 1), np.float32)
+        np.tanh(_times(x, w1) + b1, out=h[:, :HIDDEN])
+        nodes = (leaf + BUCKETS) >> np.arange(DEPTH, 0, -1)[:, None]
+        right = ((leaf >> np.arange(DEPTH - 1, -1, -1)[:, None]) & 1).astype(bool)
         z = np.empty(nodes.shape, np.float32)
-        z[:, :_DENSE] = np.take_along_axis(_times(h, v[:top].T), nodes[:, :_DENSE], axis=1)
-        far = v[nodes[:, _DENSE:]]
-        z[:, _DENSE:] = np.matmul(far, h[:, :, None])[:, :, 0]
-        z += c[nodes]
-        return x, h, nodes, right, far, z
+        z[:_DENSE] = np.take_along_axis(_times(h, near.T).T, nodes[:_DENSE], axis=0)
+        rows = far[nodes[_DENSE:]]
+        z[_DENSE:] = np.einsum("lbk,bk->lb", rows, h[:, -_FAR - 1 :])
+        return x, h, nodes, right, rows, z
 
     def log_likelihood(self, context: np.ndarray, leaf: np.ndarray) -> np.ndarray:
         """Of each word, given the words beside it."""
         *_, right, _, z = self._forward(context, leaf)
-        return -np.logaddexp(0, np.where(right, z, -z)).sum(axis=1, dtype=np.float64)
+        z[right] *= -1
+        return -(np.log1p(np.exp(-np.abs(z))) + np.maximum(-z, 0)).sum(axis=0, dtype=np.float64)
 
     def _step(self, k: int, rate: float, grad: np.ndarray, rows: np.ndarray | slice = slice(None)) -> None:
         """A step against the gradient; each row's is scaled by the mean square of the gradients it has seen."""
@@ -161,39 +164,35 @@ class Window:
         scale = rate / np.sqrt(self.squares[k][rows])
         self.parts[k][rows] -= grad * (scale[:, None] if grad.ndim > 1 else scale)
 
-    def _scatter(self, k: int, rate: float, rows: np.ndarray, times: np.ndarray, of: np.ndarray | None = None) -> None:
-        """Steps for the rows named, whose gradients are so many times the rows of ``of``, each row's summed up."""
-        order = np.argsort(rows, kind="stable")
-        found = rows[order]
-        cut = np.concatenate([[0], np.flatnonzero(found[1:] != found[:-1]) + 1])
-        if of is None:
-            grad = times[order]
-        else:
-            grad = of[order // (len(rows) // len(of))]
-            if times is not None:
-                grad *= times[order][:, None]
-        self._step(k, rate, np.add.reduceat(grad, cut), found[cut])
+    def _gather(self, k: int, rate: float, rows: np.ndarray, grad: np.ndarray) -> None:
+        """Steps for rows named in ascending order, the gradients of each summed up."""
+        cut = np.concatenate([[0], np.flatnonzero(rows[1:] != rows[:-1]) + 1])
+        self._step(k, rate, np.add.reduceat(grad, cut), rows[cut])
 
     def learn(self, context: np.ndarray, leaf: np.ndarray, weight: np.ndarray, rate: float) -> None:
         """One step down the weighted mean of the log loss."""
-        w1, v = self.parts[1], self.parts[3]
-        x, h, nodes, right, far, z = self._forward(context, leaf)
+        order = np.argsort(leaf, kind="stable")  # so that the nodes of every level, and of all, ascend
+        context, leaf, weight = context[order], leaf[order], weight[order]
+        w1, near = self.parts[1], self.parts[3]
+        x, h, nodes, right, rows, z = self._forward(context, leaf)
         # The derivative of the loss by each turn's score: the chance of left, less whether it was left.
-        g = 1 / (1 + np.exp(-z)) - ~right
-        g *= (weight / weight.sum())[:, None]
-        g = g.astype(np.float32)
-        top = 1 << _DENSE
-        dense = np.zeros((len(g), top), np.float32)
-        np.put_along_axis(dense, nodes[:, :_DENSE], g[:, :_DENSE], axis=1)
-        gh = _times(dense, v[:top]) + np.matmul(g[:, None, _DENSE:], far)[:, 0]
-        gh *= 1 - h * h
+        g = 1 / (1 + np.exp(-z))
+        g -= ~right
+        g *= weight / weight.sum()
+        dense = np.zeros((len(near), len(h)), np.float32)
+        np.put_along_axis(dense, nodes[:_DENSE], g[:_DENSE], axis=0)
+        dense = np.ascontiguousarray(dense.T)
+        gh = _times(dense, near)[:, :HIDDEN]
+        gh[:, -_FAR:] += np.einsum("lb,lbk->bk", g[_DENSE:], rows)[:, :_FAR]
+        gh *= 1 - h[:, :HIDDEN] ** 2
         gx = _times(gh, w1.T).reshape(-1, DIM)
-        self._step(3, rate, _summed(dense, h), slice(top))
-        self._scatter(3, rate, nodes[:, _DENSE:].astype(np.uint16).ravel(), g[:, _DENSE:].ravel(), h)
-        self._scatter(4, rate, nodes.astype(np.uint16).ravel(), g.ravel())
+        self._step(3, rate, _summed(dense, h))
+        self._gather(4, rate, nodes[_DENSE:].ravel(), (g[_DENSE:, :, None] * h[:, -_FAR - 1 :]).reshape(-1, _FAR + 1))
         self._step(1, rate, _summed(x, gh))
         self._step(2, rate, gh.sum(axis=0))
-        self._scatter(0, rate, context.astype(np.uint16).ravel(), None, gx)
+        inputs = context.astype(np.uint16).ravel()
+        order = np.argsort(inputs, kind="stable")
+        self._gather(0, rate, inputs[order], gx[order])
 
 
 def _buckets(p: tx.Piece) -> np.ndarray:

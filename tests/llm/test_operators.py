@@ -252,6 +252,30 @@ def test_embedding_recall(spark):
     assert np.mean([got[i].n_links > 0 for i in range(1500)]) >= 0.97
 
 
+def test_embedding_long_lists_and_odd_magnitudes(spark, monkeypatch):
+    """With few pivots all lists are long, and splitting them by a second pivot and into blocks loses no link; scale does not matter."""
+    rng = np.random.default_rng(12)
+    base = rng.normal(size=(400, 24))
+    x = np.concatenate([base, base[:200] + 0.2 * rng.normal(size=(200, 24))])
+    scale = 10.0 ** rng.choice([-300, -160, 0, 160, 300], size=(len(x), 1))
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x * scale)] + [(9000, [5e-324] + [0.0] * 23), (9001, [1.0] + [0.0] * 23)], "vec_id long, embedding array<double>")
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    want = ((u @ u.T >= 0.9).sum(axis=1) - 1).tolist()
+    plain = by_id(embedding_dedup.embedding_duplicates(df, max_pivots=40), "id")
+    monkeypatch.setattr(embedding_dedup, "BLOCK", 20)
+    split = by_id(embedding_dedup.embedding_duplicates(df, max_pivots=40), "id")
+    assert {i: tuple(r) for i, r in plain.items()} == {i: tuple(r) for i, r in split.items()}
+    assert sum(plain[i].n_links for i in range(len(x))) >= 0.97 * sum(want) and all(plain[i].n_links <= want[i] for i in range(len(x)))
+    assert plain[9000].n_links == plain[9001].n_links == 1 and plain[9001].component_id == 9000
+
+
+def test_embedding_null_and_repeated_ids_and_clashing_columns(spark):
+    v, w = [1.0, 2.0, 3.0], [1.0, -2.0, 0.5]
+    df = spark.createDataFrame([(None, v), (1, v), (1, v), (2, w), (None, None)], "vec_id long, embedding array<double>").select("*", *(F.lit(7).alias(c) for c in ("id", "raw", "n", "near", "n_links", "pivot")))
+    got = sorted(((r.id, r.n_links, r.component_id, r.kept) for r in embedding_dedup.embedding_duplicates(df).collect()), key=repr)
+    assert got == sorted([(1, 1, 1, True), (1, 1, 1, True), (2, 0, 2, True), (None, 0, None, True), (None, 0, None, True)], key=repr)
+
+
 def crowd(rng, n, share, mean, dim=64):
     """Random vectors, of which a share lies around one centre with this mean cosine to one another."""
     x = rng.normal(size=(n, dim))
@@ -348,7 +372,7 @@ def test_lm_pseudo_likelihood_against_a_plain_sum(spark):
     (p,) = tx.pieces(pa.array(["the cat sat on the mat", "dog"]))
     buckets = lm_score._buckets(p)
     beside = lm_score._beside(lm_score._inputs(buckets), p.doc)
-    e, w1, b1, v, c = (x.astype(float) for x in net.parts)
+    e, w1, b1, near_rows, far_rows = (x.astype(float) for x in net.parts)
     for k, text in enumerate(["the cat sat on the mat", "dog"]):
         ids = [int(b) for b, d in zip(buckets, p.doc) if d == k]
         total = 0.0
@@ -357,7 +381,9 @@ def test_lm_pseudo_likelihood_against_a_plain_sum(spark):
             h = np.tanh(np.concatenate([e[j] for j in near]) @ w1 + b1)
             node = 1
             for bit in format(leaf[own], f"0{lm_score.DEPTH}b"):
-                left = 1 / (1 + np.exp(-(v[node] @ h + c[node])))
+                top = node < len(near_rows)
+                turn = near_rows[node] if top else far_rows[node]
+                left = 1 / (1 + np.exp(-(turn[:-1] @ (h if top else h[-len(turn) + 1 :]) + turn[-1])))
                 total += np.log(left if bit == "0" else 1 - left)
                 node = 2 * node + int(bit)
         got = net.log_likelihood(beside[p.doc == k], leaf[buckets[p.doc == k]]).sum()
