@@ -37,7 +37,7 @@ def _series(seed: int, n: int) -> np.ndarray:
         return mix(np.arange(1, n + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(seed))
 
 
-_BYTE_VALUE = _series(11, 256)
+_BYTE_VALUE, _BYTE_VALUE_2 = _series(11, 256), _series(5003, 256)
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 _SEQ = np.uint64(0xD6E8FEB86659FD93)
 
@@ -62,7 +62,7 @@ class _Powers:
         return self.known[:n]
 
 
-_byte_powers = _Powers(_BASE)
+_byte_powers, _byte_powers_2 = _Powers(_BASE), _Powers(np.uint64(0xC2B2AE3D27D4EB4F))
 _seq_powers = _Powers(_SEQ)
 _seq_inverse = _Powers(np.uint64(pow(int(_SEQ), -1, 1 << 64)))
 
@@ -128,15 +128,16 @@ def pieces(column: pa.Array, target: int = PIECE_BYTES, words: bool = True) -> I
         row = upto
 
 
-def span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """64-bit hashes of the non-empty byte spans, which may not overlap."""
+def span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray, second: bool = False) -> np.ndarray:
+    """64-bit hashes of the non-empty byte spans, which may not overlap; the second kind does not follow from the first."""
+    value, powers = (_BYTE_VALUE_2, _byte_powers_2) if second else (_BYTE_VALUE, _byte_powers)
     if not len(start):
         return np.zeros(0, np.uint64)
     size = end - start
     at = np.cumsum(size) - size
     inside = np.arange(int(at[-1] + size[-1])) - np.repeat(at, size)
     taken = data[inside + np.repeat(start, size)]
-    values = _BYTE_VALUE[taken] * _byte_powers.upto(int(size.max()))[inside]
+    values = value[taken] * powers.upto(int(size.max()))[inside]
     return mix(np.add.reduceat(values, at) + size.astype(np.uint64))
 
 

@@ -107,6 +107,31 @@ def test_substring_dedup_repeated_rows_and_null_ids(spark):
     assert got == [(False, 5, 0), (False, 5, 0), (False, 9, 60), (True, 0, 0)]
 
 
+def test_substring_dedup_hot_passages(spark, monkeypatch):
+    """A passage in most documents is dealt by document, and the least of the parts decides; equal to the plain form."""
+    monkeypatch.setattr(substring_dedup, "HOT", 4)
+    rng = np.random.default_rng(9)
+    data = [(int(d), " ".join(f"x{rng.integers(10_000)}" for _ in range(60)) + (f" {PASSAGE} tail{d}" if d % 3 else "") + (f" {PASSAGE[:-9]}" if d % 5 == 0 else "")) for d in rng.permutation(300)]
+    df = spark.createDataFrame(data, "doc_id long, text string").repartition(5)
+    got = {d: (r.n_words, r.n_removed, r.kept_sha256) for d, r in by_id(substring_dedup.remove_repeated_windows(df)).items()}
+    assert got == brute.substring_dedup(data)
+    seen = substring_dedup.occurrences(df, "doc_id", "text", 50, 26, 18)
+    assert seen.where("salt > 0").select("salt").distinct().count() > 50
+
+
+def test_count_min_never_underestimates(spark):
+    """Each window that occurs twice has two or more in both rows, however small the sketch."""
+    texts = [f"{PASSAGE} {k}" for k in range(3)] + [" ".join(f"v{k}" for k in range(500))]
+    df = spark.createDataFrame([(t,) for t in texts], "text string").repartition(4)
+    for bits in (15, 22):
+        twice, hot = substring_dedup.sketch(df, "text", 50, 26, bits)
+        for p in tx.pieces(pa.array([PASSAGE])):
+            _, cells, _ = substring_dedup._cells(p, 50, 26, bits)
+            assert all((np.unpackbits(row)[c] == 1).all() for row, c in zip(twice, cells))
+        assert all(len(h) == 0 for h in hot)
+    assert np.unpackbits(twice[0]).sum() < 40  # at 22 bits hardly any other
+
+
 def test_quality_rules(docs, none, clashing):
     got = by_id(quality_rules.ledger(docs))
     for d, t, *_ in rows():
