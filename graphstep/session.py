@@ -5,9 +5,9 @@ from __future__ import annotations
 import contextlib
 from collections.abc import Iterator
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Row, SparkSession
 
-from .store import shared_dir
+from .store import delete, shared_dir
 
 #: Co-located joins need these before frames are made: adaptive execution makes
 #: cut frames forget their placement, and joins on (place, id) must accept a
@@ -38,16 +38,53 @@ def default_places(spark: SparkSession) -> int:
     return max(4, 1 << max(0, min(n, spark.sparkContext.defaultParallelism) - 1).bit_length())
 
 
+def _folder(spark: SparkSession) -> None:
+    sc = spark.sparkContext
+    if not sc.getCheckpointDir():
+        sc.setCheckpointDir(shared_dir(spark))
+
+
 def cut(df: DataFrame) -> DataFrame:
     """A reliable checkpoint in the shared folder; keeps the placement of the rows.
 
     The rows are held while the files are written, so they are computed once.
     """
     shared_dir(df.sparkSession)
-    sc = df.sparkSession.sparkContext
-    if not sc.getCheckpointDir():
-        sc.setCheckpointDir(shared_dir(df.sparkSession))
+    _folder(df.sparkSession)
     held = df.persist()
     out = held.checkpoint(eager=True)
     held.unpersist()
     return out
+
+
+def cut_files(df: DataFrame) -> str | None:
+    """Where the files of a frame made by cut() are."""
+    plan = df._jdf.queryExecution().analyzed()
+    if plan.getClass().getSimpleName() != "LogicalRDD":
+        return None
+    at = plan.rdd().getCheckpointFile()
+    return at.get() if at.isDefined() else None
+
+
+class Steps:
+    """The states of a loop, of which only the last is needed.
+
+    Each is computed once, with the totals asked of it, and cut, as plans that
+    name the state before twice would double from step to step; the files of the
+    state before are deleted then.
+    """
+
+    def __init__(self):
+        self.files: str | None = None
+
+    def put(self, df: DataFrame, *totals: Column) -> tuple[DataFrame, Row | None]:
+        spark = df.sparkSession
+        _folder(spark)
+        held = df.persist()
+        row = held.agg(*totals).first() if totals else None
+        out = held.checkpoint(eager=True)
+        held.unpersist()
+        before, self.files = self.files, cut_files(out)
+        if before:
+            delete(spark, before)
+        return out, row

@@ -1,7 +1,8 @@
 """Vertex programs run in supersteps, with four ways to deliver messages.
 
 State, edges and routes are placed once by the bits of the ids, one partition
-for each place, so a step shuffles messages and nothing else:
+for each place, so a step shuffles messages and nothing else.  The
+state of a step is cut by a checkpoint, and that of the step before deleted:
 
 ``plain``    one record for each edge.
 ``combine``  records are merged for each destination before they leave a place.
@@ -30,7 +31,7 @@ from pyspark.sql import functions as F
 from .measures import count_messages
 from .model import Graph
 from .placement import Placement, owner
-from .session import cut, default_places, pinned
+from .session import Steps, default_places, pinned
 from .store import drop, stage
 
 MERGES: dict[str, tuple[Callable[[Column], Column], Callable[[Column], Column]]] = {
@@ -58,7 +59,8 @@ class VertexProgram:
     """Hooks as column expressions.
 
     ``init``: state columns from ``vid``, ``out_deg`` and vertex attributes.
-    ``message``: sent along an edge, from the sender's state and ``out_deg``.
+    ``message``: sent along an edge, from the sender's state and ``out_deg``; it
+    sees no column of the edge, so every delivery applies to every program.
     ``on_arrival``: the message at the edge, from ``msg`` and the edge's columns.
     ``apply``: new state from the old and ``msg``, null if there is none.
     ``halt``: true where the vertex votes to halt, from the new state and the
@@ -91,10 +93,6 @@ class VertexProgram:
     keep_edge: Column | None = None
     add_edges: Column | None = None
 
-    @property
-    def uniform_message(self) -> bool:
-        return True  # the message hook sees no edge column; what does is in on_arrival
-
 
 @dataclass
 class RunReport:
@@ -106,7 +104,6 @@ class RunReport:
     seconds: list[float] = field(default_factory=list)
     active: list[int] = field(default_factory=list)
     totals: list[dict[str, Any]] = field(default_factory=list)
-    messages: int | None = None
 
     @property
     def deltas(self) -> list[Any]:
@@ -249,7 +246,8 @@ def iterate(g: Graph, program: VertexProgram, delivery: str = "combine", max_sup
             raise ValueError("a program sends along its edges, to named vertices, or both")
         awake = program.starts if program.starts is not None else F.lit(True)
         state = base.select("owner", "vid", "out_deg", *(c.alias(n) for n, c in program.init.items())).withColumn("active", awake)
-        state = cut(state.repartitionById(P, F.col("owner")).sortWithinPartitions("owner", "vid"))
+        steps = Steps()
+        state, _ = steps.put(state.repartitionById(P, F.col("owner")).sortWithinPartitions("owner", "vid"))
         totals: dict[str, Any] = {}
 
         def received(state: DataFrame, via: Deliverer) -> DataFrame:
@@ -273,9 +271,9 @@ def iterate(g: Graph, program: VertexProgram, delivery: str = "combine", max_sup
             both = joined.select("owner", "vid", "out_deg", "__run", *(F.col(n).alias(f"old_{n}") for n in names), *(fresh.get(n, F.col(n)).alias(n) for n in names))
             stays = F.lit(True) if program.halt is None else ~program.halt
             both = both.withColumn("active", F.col("__run") & stays)
-            kept = cut(both)
             exprs = [MERGES[how][0](expr).alias(name) for name, (expr, how) in program.contribute.items()]
-            row = kept.agg(F.count_if("active").alias("__active"), *exprs).first().asDict()
+            kept, row = steps.put(both, F.count_if("active").alias("__active"), *exprs)
+            row = row.asDict()
             n_active = row.pop("__active")
             totals = row
             state = kept.select("owner", "vid", "out_deg", *names, "active")
@@ -286,7 +284,7 @@ def iterate(g: Graph, program: VertexProgram, delivery: str = "combine", max_sup
                 via = Deliverer(edges, program, delivery, P, grid)
                 degrees = edges.groupBy(F.col("src").alias("__v")).agg(F.count("*").alias("__d"))
                 state = state.join(degrees, F.col("vid") == F.col("__v"), "left").select("owner", "vid", F.coalesce("__d", F.lit(0)).cast("long").alias("out_deg"), *names, "active")
-                state = cut(state.repartitionById(P, F.col("owner")).sortWithinPartitions("owner", "vid"))
+                state, _ = steps.put(state.repartitionById(P, F.col("owner")).sortWithinPartitions("owner", "vid"))
             report.steps = k
             report.seconds.append(time.perf_counter() - began)
             report.active.append(n_active)
