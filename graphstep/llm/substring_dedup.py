@@ -14,8 +14,8 @@ judged on the input, never on what is left.
    fixed bounds (128 MB in all).  A full sketch lets more windows through and
    loses none.
 2. *Exact pass.*  One more pass over the texts gives the windows estimated
-   repeated, which are shuffled once, by two independent 64-bit hashes of all
-   their words, and compared with the smallest document of their group.  Windows
+   repeated, which are shuffled once, by two independent hashes of all their
+   words, 96 bits together, and compared with the smallest document of their group.  Windows
    estimated hot are dealt by document too, and their least document is the least
    of the parts.
 3. Windows whose document is not the smallest mark their words.
@@ -177,9 +177,9 @@ def occurrences(docs: DataFrame, id_col: str, text: str, window: int, anchor: in
                 own = ids[p.first + doc]
                 heated = _among(cells[0][chosen], hot[0]) & _among(cells[1][chosen], hot[1])
                 salt = np.where(heated, 1 + (tx.mix(own.view(np.uint64)) % np.uint64(SALTS)).astype(np.int32), 0).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([pa.array(tx.mix(w).view(np.int64)), pa.array(tx.mix(v).view(np.int64)), pa.array(salt), pa.array(own), pa.array(spot)], ["w", "v", "salt", "doc", "spot"])
+                yield pa.RecordBatch.from_arrays([pa.array(tx.mix(w).view(np.int64)), pa.array((tx.mix(v) >> np.uint64(32)).astype(np.uint32).view(np.int32)), pa.array(salt), pa.array(own), pa.array(spot)], ["w", "v", "salt", "doc", "spot"])
 
-    return docs.select(F.col(id_col).cast("long"), F.col(text)).mapInArrow(run, "w long, v long, salt int, doc long, spot long")
+    return docs.select(F.col(id_col).cast("long"), F.col(text)).mapInArrow(run, "w long, v int, salt int, doc long, spot long")
 
 
 def repeats(seen: DataFrame) -> DataFrame:
@@ -193,8 +193,9 @@ def repeats(seen: DataFrame) -> DataFrame:
     hot = F.col("salt") > 0
     marked = stage(local.select(F.when(hot, F.col("w")).alias("w"), F.when(hot, F.col("v")).alias("v"), "salt", "doc", "spot", "lo"), "marked")
     heated = marked.where(hot)
-    least = heated.groupBy("w", "v").agg(F.min("lo").alias("least")).withColumn("salt", F.explode(F.sequence(F.lit(1), F.lit(SALTS))))
-    late = heated.join(least, ["w", "v", "salt"]).where("doc > least")
+    least = heated.groupBy("w", "v").agg(F.min("lo").alias("lo")).withColumn("salt", F.explode(F.sequence(F.lit(1), F.lit(SALTS))))
+    least = least.select("w", "v", "salt", F.lit(None).cast("long").alias("doc"), F.lit(None).cast("long").alias("spot"), "lo")
+    late = heated.select(least.columns).unionByName(least).withColumn("least", F.min("lo").over(group)).where("doc > least")
     return marked.where(~hot).select("doc", "spot").unionByName(late.select("doc", "spot"))
 
 
