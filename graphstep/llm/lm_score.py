@@ -40,9 +40,9 @@ from ..store import drop, stage
 from . import sums
 from . import text as tx
 
-DEPTH, INPUTS, DIM, HIDDEN, SIDE = 14, 1 << 13, 12, 16, 2
+DEPTH, INPUTS, DIM, HIDDEN, SIDE = 13, 1 << 13, 12, 16, 2
 BUCKETS = 1 << DEPTH
-ROUNDS, RATE, BATCH, RUN = 2, 0.1, 512, 4096
+ROUNDS, RATE, BATCH, RUN = 2, 0.1, 1024, 4096
 SHARD_WORDS, MOST_SHARDS = 1_000_000, 1 << 14
 _DENSE, _FAR = 6, 7  # levels of the tree near its root, and hidden units that the levels below look at
 _BLOCKS = 64
