@@ -4,8 +4,9 @@ from __future__ import annotations
 
 import contextlib
 from collections.abc import Iterator
+from typing import Any
 
-from pyspark.sql import Column, DataFrame, Row, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
 from .store import delete, shared_dir
 
@@ -46,15 +47,10 @@ def _folder(spark: SparkSession) -> None:
 
 def cut(df: DataFrame) -> DataFrame:
     """A reliable checkpoint in the shared folder; keeps the placement of the rows.
-
-    The rows are held while the files are written, so they are computed once.
     """
     shared_dir(df.sparkSession)
     _folder(df.sparkSession)
-    held = df.persist()
-    out = held.checkpoint(eager=True)
-    held.unpersist()
-    return out
+    return df.checkpoint(eager=True)
 
 
 def cut_files(df: DataFrame) -> str | None:
@@ -69,21 +65,20 @@ def cut_files(df: DataFrame) -> str | None:
 class Steps:
     """The states of a loop, of which only the last is needed.
 
-    Each is computed once, with the totals asked of it, and cut, as plans that
-    name the state before twice would double from step to step; the files of the
-    state before are deleted then.
+    Each is computed and cut in one job, which also yields the totals asked of
+    it; plans that name the state before twice would double from step to step
+    without the cut.  The files of the state before are deleted then.
     """
 
     def __init__(self):
         self.files: str | None = None
 
-    def put(self, df: DataFrame, *totals: Column) -> tuple[DataFrame, Row | None]:
+    def put(self, df: DataFrame, *totals: Column) -> tuple[DataFrame, dict[str, Any]]:
         spark = df.sparkSession
         _folder(spark)
-        held = df.persist()
-        row = held.agg(*totals).first() if totals else None
-        out = held.checkpoint(eager=True)
-        held.unpersist()
+        seen = Observation()
+        out = (df.observe(seen, *totals) if totals else df).checkpoint(eager=True)
+        row = seen.get if totals else {}
         before, self.files = self.files, cut_files(out)
         if before:
             delete(spark, before)

@@ -273,7 +273,6 @@ def iterate(g: Graph, program: VertexProgram, delivery: str = "combine", max_sup
             both = both.withColumn("active", F.col("__run") & stays)
             exprs = [MERGES[how][0](expr).alias(name) for name, (expr, how) in program.contribute.items()]
             kept, row = steps.put(both, F.count_if("active").alias("__active"), *exprs)
-            row = row.asDict()
             n_active = row.pop("__active")
             totals = row
             state = kept.select("owner", "vid", "out_deg", *names, "active")
