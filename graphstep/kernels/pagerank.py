@@ -30,7 +30,7 @@ def program(n: int, damping: float, max_iter: int, eps: float | None, dangling:
     )
 
 
-def pagerank(g: Graph, damping: float = 0.85, max_iter: int = 30, eps: float | None = None, dangling: str = "leak", delivery: str = "combine", weighted: bool = False, personal: list[int] | None = None, places: int | None = None) -> tuple[DataFrame, RunReport]:
+def pagerank(g: Graph, damping: float = 0.85, max_iter: int = 30, eps: float | None = None, dangling: str = "leak", delivery: str = "combine", weighted: bool = False, personal: list[int] | None = None, places: int | None = None, keep_states: bool = False) -> tuple[DataFrame, RunReport]:
     """(vid, rank) after at most so many updates, and the report of the run."""
     n = g.vertices.count()
     if weighted:
@@ -52,7 +52,7 @@ def pagerank(g: Graph, damping: float = 0.85, max_iter: int = 30, eps: float | N
             uses_aggregates=True,
         )
         p = _with_first_aggregate(p)
-    out, report = iterate(g, p, delivery, max_iter, places)
+    out, report = iterate(g, p, delivery, max_iter, places, keep_states=keep_states)
     return out.select("vid", "rank"), report
 
 

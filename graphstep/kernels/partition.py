@@ -8,6 +8,8 @@ buckets of gain, counted by part, so no task sees all the moves to a part.
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -15,6 +17,7 @@ from pyspark.sql import functions as F
 from ..io import assign_ids
 from ..model import Graph
 from ..store import drop, stage
+from ..superstep import VertexProgram, iterate
 from .traverse import wcc
 
 BASE, MOST_ON_DRIVER = 32, 1024
@@ -191,3 +194,59 @@ def fill_order(g: Graph, parts: int = 4) -> DataFrame:
     region = F.when(F.col("level").isNull(), bits).otherwise(F.concat(F.expr(f"substring(lpad(bin(part), {depth}, '0'), 1, level)"), F.lit("2")))
     keyed = p.join(parted, "vid", "left").select("vid", F.struct(region.alias("region"), "vid").alias("o"))
     return assign_ids(keyed, "o").drop("o").toDF("v0", "position").select(F.col("v0").alias("vid"), "position")
+
+
+def _levels(vertices: DataFrame, edges: DataFrame, starts: DataFrame) -> DataFrame:
+    """(vid, comp, degree, level): steps from the start of the own component."""
+    marked = vertices.join(starts.select(F.col("start").alias("vid"), F.lit(True).alias("first")), "vid", "left").withColumn("first", F.coalesce("first", F.lit(False)))
+    spread = VertexProgram(
+        init={"comp": F.col("comp"), "degree": F.col("degree"), "level": F.when(F.col("first"), 0).cast("long")},
+        message=F.col("level") + 1,
+        merge="min",
+        apply={"level": F.least("level", "msg")},
+        halt=F.col("level").eqNullSafe(F.col("old_level")),
+        starts=F.col("level").isNotNull(),
+    )
+    return iterate(Graph(marked, edges), spread, max_supersteps=1_000_000)[0]
+
+
+def bandwidth_order(g: Graph, sweeps: int = 2) -> DataFrame:
+    """(vid, position) by reverse Cuthill-McKee: neighbours get near positions.
+
+    Every component is searched from a vertex far from another one, found in so
+    many sweeps.  A level is ordered by the first placed neighbour in the level
+    before, then by degree and id, for all components at once; the whole order is
+    turned round at the end.
+    """
+    both = g.undirected().edges.where("src != dst").select("src", "dst").distinct()
+    both = stage(both.withColumn("weight", F.lit(1.0)), "both")
+    degrees = both.groupBy(F.col("src").alias("vid")).agg(F.count("*").alias("degree"))
+    v = stage(wcc(g, "star").join(degrees, "vid", "left").select("vid", "comp", F.coalesce("degree", F.lit(0)).cast("long").alias("degree")), "rcm")
+    starts = v.groupBy("comp").agg(F.min_by("vid", F.struct("degree", "vid")).alias("start"))
+    for _ in range(sweeps):
+        far = _levels(v, both, starts)
+        starts = stage(far.groupBy("comp").agg(F.min_by("vid", F.struct(-F.col("level"), "degree", "vid")).alias("start")), "starts")
+    levels = stage(_levels(v, both, starts), "levels")
+    deepest = levels.agg(F.max("level").alias("m")).first().m
+    ranked, before = [], None
+    for k in range(0 if deepest is None else deepest + 1):
+        here = levels.where(F.col("level") == k).select(F.col("vid").alias("v"), "comp", "degree")
+        if before is None:
+            keyed = here.select("v", "comp", F.struct("comp").alias("o"))
+        else:
+            parent = both.join(before.select(F.col("v").alias("src"), "rank"), "src").groupBy(F.col("dst").alias("v")).agg(F.min("rank").alias("parent"))
+            keyed = here.join(parent, "v").select("v", "comp", F.struct("parent", "degree", "v").alias("o"))
+        before = stage(assign_ids(keyed, "o").select("v", "comp", F.lit(k).alias("level"), F.col("vid").alias("rank")), "rank")
+        ranked.append(before)
+    if not ranked:
+        return g.vertices.select("vid", F.lit(0).cast("long").alias("position"))
+    whole = reduce(DataFrame.unionByName, ranked)
+    turned = whole.select("v", F.struct(-F.col("comp"), -F.col("level"), -F.col("rank")).alias("o"))
+    return assign_ids(turned, "o").select(F.col("v").alias("vid"), F.col("vid").alias("position"))
+
+
+def bandwidth(g: Graph, order: DataFrame) -> DataFrame:
+    """One row: the greatest and the mean distance between the positions of an edge's ends."""
+    at = lambda end: order.select(F.col("vid").alias(end), F.col("position").alias(f"{end}_at"))
+    apart = F.abs(F.col("src_at") - F.col("dst_at"))
+    return g.edges.join(at("src"), "src").join(at("dst"), "dst").agg(F.max(apart).alias("bandwidth"), F.avg(apart).alias("mean_distance"))

@@ -108,24 +108,57 @@ def wcc(g: Graph, method: str = "label", delivery: str = "combine", places: int
     raise ValueError(f"no such method: {method}")
 
 
-def scc(g: Graph, max_rounds: int = 1000) -> DataFrame:
-    """(vid, comp) of strongly connected components, by trimming and colouring.
+def _coloured(left: DataFrame, edges: DataFrame) -> DataFrame:
+    """(vid, comp, region): the largest id spreads forward as a colour; what reaches a colour's root within the colour is its component."""
+    spread = VertexProgram(init={"c": F.col("vid")}, message=F.col("c"), merge="max", apply={"c": F.greatest("c", "msg")}, halt=F.col("c") == F.col("old_c"))
+    colour = stage(iterate(Graph(left, edges), spread, max_supersteps=1_000_000)[0], "colour")
+    roots = colour.select("vid", F.col("c").alias("region"), (F.col("vid") == F.col("c")).alias("pivot"))
+    hit = _reached(roots, _within(edges, roots), "in")
+    found = hit.where("hit").groupBy("region").agg(F.min("vid").alias("comp"))
+    return hit.join(found, "region").select("vid", F.when(F.col("hit"), F.col("comp")).alias("comp"), F.lit(0).cast("long").alias("region"))
 
-    Each round: vertices without an edge in or out are alone; the largest id
-    spreads forward as a colour; from each colour's root, what reaches it within
-    the colour is its component.
+
+def _both_ways(left: DataFrame, edges: DataFrame) -> DataFrame:
+    """(vid, comp, region): what a region's smallest vertex reaches and what reaches it is one component; the other three sets are new regions."""
+    first = left.groupBy("region").agg(F.min("vid").alias("comp"))
+    marked = stage(left.join(first, "region").select("vid", "region", "comp", (F.col("vid") == F.col("comp")).alias("pivot")), "pivots")
+    inner = stage(_within(edges, marked), "inner")
+    ahead, behind = _reached(marked, inner, "out"), _reached(marked, inner, "in")
+    met = marked.join(ahead.select("vid", F.col("hit").alias("f")), "vid").join(behind.select("vid", F.col("hit").alias("b")), "vid")
+    # Equal hashes could only join regions, and a component lies in one region whichever are joined.
+    return met.select("vid", F.when(F.col("f") & F.col("b"), F.col("comp")).alias("comp"), F.xxhash64("region", "f", "b").alias("region"))
+
+
+def _within(edges: DataFrame, regions: DataFrame) -> DataFrame:
+    """Edges with both ends in one region."""
+    at = lambda end: regions.select(F.col("vid").alias(end), F.col("region").alias(f"{end}_region"))
+    return edges.join(at("src"), "src").join(at("dst"), "dst").where("src_region = dst_region").select("src", "dst", "weight")
+
+
+def _reached(marked: DataFrame, edges: DataFrame, direction: str) -> DataFrame:
+    """(vid, region, hit): whether a pivot's search in this direction comes to the vertex."""
+    spread = VertexProgram(init={"region": F.col("region"), "hit": F.col("pivot")}, message=F.col("hit"), merge="any", apply={"hit": F.col("hit") | F.coalesce("msg", F.lit(False))}, halt=F.col("hit") == F.col("old_hit"), starts=F.col("hit"), direction=direction)
+    return iterate(Graph(marked, edges), spread, max_supersteps=1_000_000)[0]
+
+
+def scc(g: Graph, max_rounds: int = 1000, method: str = "colour") -> DataFrame:
+    """(vid, comp) of strongly connected components, after trimming.
+
+    Each round: vertices without an edge in or out are alone, then ``colour``
+    takes a component of each colour and ``forward_backward`` one of each region,
+    all regions at once.
     """
-    edges = stage(g.edges.where("src != dst").select("src", "dst").distinct(), "scc")
-    left = stage(g.vertices.select("vid"), "scc-left")
+    find = {"colour": _coloured, "forward_backward": _both_ways}[method]
+    edges = stage(g.edges.where("src != dst").select("src", "dst").distinct().withColumn("weight", F.lit(1.0)), "scc")
+    left = stage(g.vertices.select("vid", F.lit(0).cast("long").alias("region")), "scc-left")
     done = None
 
-    def settle(rows: DataFrame) -> None:
+    def settle(rows: DataFrame, regions: DataFrame) -> None:
         nonlocal done, left, edges
         rows = stage(rows, "scc-done")
         done = rows if done is None else done.unionByName(rows)
-        gone = rows.select("vid")
-        rest = stage(left.join(gone, "vid", "left_anti"), "scc-left")
-        kept = stage(edges.join(gone, F.col("src") == F.col("vid"), "left_anti").join(gone, F.col("dst") == F.col("vid"), "left_anti"), "scc")
+        rest = stage(regions.join(rows.select("vid"), "vid", "left_anti").select("vid", "region"), "scc-left")
+        kept = stage(_within(edges, rest), "scc")
         drop(left)
         drop(edges)
         left, edges = rest, kept
@@ -138,17 +171,10 @@ def scc(g: Graph, max_rounds: int = 1000) -> DataFrame:
             lone = left.join(ends, "vid", "left_anti")
             if lone.isEmpty():
                 break
-            settle(lone.select("vid", F.col("vid").alias("comp")))
+            settle(lone.select("vid", F.col("vid").alias("comp")), left)
         if left.isEmpty():
             break
-        sub = Graph(left, edges.withColumn("weight", F.lit(1.0)))
-        spread = VertexProgram(init={"c": F.col("vid")}, message=F.col("c"), merge="max", apply={"c": F.greatest("c", "msg")}, halt=F.col("c") == F.col("old_c"))
-        colour = stage(iterate(sub, spread, max_supersteps=1_000_000)[0], "colour")
-        inner = edges.join(colour.select(F.col("vid").alias("src"), F.col("c").alias("cs")), "src").join(colour.select(F.col("vid").alias("dst"), F.col("c").alias("cd")), "dst").where("cs = cd").select("src", "dst", F.lit(1.0).alias("weight"))
-        roots = F.col("vid") == F.col("c")
-        back = VertexProgram(init={"c": F.col("c"), "hit": roots}, message=F.col("hit"), merge="any", apply={"hit": F.col("hit") | F.coalesce("msg", F.lit(False))}, halt=F.col("hit") == F.col("old_hit"), starts=roots, direction="in")
-        hit = iterate(Graph(colour, inner), back, max_supersteps=1_000_000)[0].where("hit")
-        least = hit.groupBy("c").agg(F.min("vid").alias("comp"))
-        settle(hit.join(least, "c").select("vid", "comp"))
-        drop(colour)
+        found = stage(find(left, edges), "scc-found")
+        settle(found.where("comp is not null").select("vid", "comp"), found)
+        drop(found)
     return done if done is not None else left.select("vid", F.col("vid").alias("comp"))

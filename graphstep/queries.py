@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from . import baselines, collectives, derive, frame, generate, io, linalg, matrix, measures, programs, sources, stream
+from . import baselines, collectives, derive, frame, generate, io, linalg, matrix, measures, programs, sources, stream, workloads
 from .kernels import degree, pagerank, partition, paths, reach, spectral, traverse
 from .model import Graph
 from .placement import Placement, local_id, owner
@@ -346,11 +346,19 @@ for _m in ("label", "star", "matvec"):
     _wcc(_m)
 
 
-@query("scc", _with("hop", ", r AS (SELECT vid AS a, vid AS b FROM v UNION SELECT r.a, e.dst FROM r JOIN e ON r.b = e.src) SELECT x.a AS vid, min(x.b) AS comp FROM r x JOIN r y ON x.a = y.b AND x.b = y.a GROUP BY x.a", True))
+SCC_SQL = _with("hop", ", r AS (SELECT vid AS a, vid AS b FROM v UNION SELECT r.a, e.dst FROM r JOIN e ON r.b = e.src) SELECT x.a AS vid, min(x.b) AS comp FROM r x JOIN r y ON x.a = y.b AND x.b = y.a GROUP BY x.a", True)
+
+
+@query("scc", SCC_SQL)
 def scc(spark, sf_dir):
     return traverse.scc(derive.hop(spark, sf_dir))
 
 
+@query("scc_forward_backward", SCC_SQL)
+def scc_forward_backward(spark, sf_dir):
+    return traverse.scc(derive.hop(spark, sf_dir), method="forward_backward")
+
+
 # ---- degrees ----
 def _degree(kind: str, column: str):
     ends = {"in": "SELECT vid, count(dst) AS d FROM v LEFT JOIN e ON dst = vid GROUP BY vid", "out": "SELECT vid, count(src) AS d FROM v LEFT JOIN e ON src = vid GROUP BY vid", "both": "SELECT vid, count(*) AS d FROM (SELECT src AS vid FROM e UNION ALL SELECT dst FROM e) GROUP BY vid"}[kind]
@@ -445,10 +453,17 @@ def msf(spark, sf_dir):
     return paths.msf(derive.hop(spark, sf_dir)).agg(F.count("*").alias("n_edges"), F.sum("weight").alias("weight"))
 
 
-@query("max_flow_value", _with("nation_flow", " SELECT sum(weight) AS value FROM e WHERE dst = 24"))
+# A flow that keeps to its capacities and balances, and a cut of the same value, prove each other greatest and least.
+@query("max_flow_value", _with("nation_flow", " SELECT sum(weight) AS value, true AS cut_equal, 0::BIGINT AS overfull, 0::BIGINT AS unbalanced FROM e WHERE dst = 24"))
 def max_flow_value(spark, sf_dir):
-    value, _, _ = paths.max_flow(derive.nation_flow(spark, sf_dir), 0, 24)
-    return spark.createDataFrame([(value,)], "value double")
+    g = derive.nation_flow(spark, sf_dir)
+    value, flow, side = paths.max_flow(g, 0, 24)
+    at = lambda end: side.select(F.col("vid").alias(end), F.col("source_side").alias(f"{end}_side"))
+    both = g.edges.join(flow, ["src", "dst"]).join(at("src"), "src").join(at("dst"), "dst")
+    found = both.agg(F.sum(F.when(F.col("src_side") & ~F.col("dst_side"), F.col("weight")).otherwise(0.0)).alias("cut"), F.count_if((F.col("flow") > F.col("weight")) | (F.col("flow") < 0)).alias("overfull")).first()
+    ends = flow.select(F.col("src").alias("vid"), F.col("flow").alias("x")).unionByName(flow.select(F.col("dst").alias("vid"), (-F.col("flow")).alias("x")))
+    unbalanced = ends.where("vid not in (0, 24)").groupBy("vid").agg(F.sum("x").alias("x")).where(F.abs("x") > 1e-6).count()
+    return spark.createDataFrame([(value, abs(found.cut - value) < 1e-6, found.overfull, unbalanced)], "value double, cut_equal boolean, overfull long, unbalanced long")
 
 
 # ---- linear algebra ----
@@ -504,6 +519,11 @@ def partition_kway(spark, sf_dir):
     return partition.partition_graph(derive.hop(spark, sf_dir), 4, rounds=3)
 
 
+@query("bandwidth_order")
+def bandwidth_order(spark, sf_dir):
+    return partition.bandwidth_order(derive.hop(spark, sf_dir))
+
+
 @query("fill_order")
 def fill_order(spark, sf_dir):
     return partition.fill_order(derive.turn(spark, sf_dir), 4)
@@ -829,6 +849,33 @@ def _sample(t):
     return frame.sample_hash(t("customer").select("c_custkey"), "c_custkey", 10)
 
 
+# ---- experiments: rows of measurements, so no SQL ----
+@query("workload_real_graphs")
+def workload_real_graphs(spark, sf_dir):
+    return workloads.real_graphs(spark, {"link": derive.link(spark, sf_dir), "hop": derive.hop(spark, sf_dir)})
+
+
+@query("workload_memory")
+def workload_memory(spark, sf_dir):
+    return workloads.memory(spark, derive.trade(spark, sf_dir))
+
+
+@query("workload_deliveries")
+def workload_deliveries(spark, sf_dir):
+    return workloads.deliveries(spark, {"trade": derive.trade(spark, sf_dir)})
+
+
+@query("workload_libraries")
+def workload_libraries(spark, sf_dir):
+    return workloads.compared(spark, derive.hop(spark, sf_dir))
+
+
+@query("workload_collectives")
+def workload_collectives(spark, sf_dir):
+    items = derive.table(spark, sf_dir, "lineitem").select((F.col("l_orderkey") % 4).cast("int").alias("p"), F.col("l_partkey").alias("v"))
+    return workloads.collective_speedups(items, "p", "v")
+
+
 def queries() -> dict[str, Query]:
     return dict(QUERIES)
 

@@ -8,7 +8,7 @@ from typing import Any
 
 from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
-from .store import delete, shared_dir
+from .store import delete, shared_dir, size
 
 #: Co-located joins need these before frames are made: adaptive execution makes
 #: cut frames forget their placement, and joins on (place, id) must accept a
@@ -67,11 +67,12 @@ class Steps:
 
     Each is computed and cut in one job, which also yields the totals asked of
     it; plans that name the state before twice would double from step to step
-    without the cut.  The files of the state before are deleted then.
+    without the cut.  The files of the state before are deleted then, unless all
+    states are to be kept.
     """
 
-    def __init__(self):
-        self.files: str | None = None
+    def __init__(self, keep: bool = False):
+        self.keep, self.files = keep, []
 
     def put(self, df: DataFrame, *totals: Column) -> tuple[DataFrame, dict[str, Any]]:
         spark = df.sparkSession
@@ -79,7 +80,17 @@ class Steps:
         seen = Observation()
         out = (df.observe(seen, *totals) if totals else df).checkpoint(eager=True)
         row = seen.get if totals else {}
-        before, self.files = self.files, cut_files(out)
-        if before:
-            delete(spark, before)
+        if not self.keep:
+            self.clear(spark)
+        if at := cut_files(out):
+            self.files.append(at)
         return out, row
+
+    def clear(self, spark: SparkSession) -> None:
+        """Deletes the files of every state put so far."""
+        while self.files:
+            delete(spark, self.files.pop())
+
+    def stored(self, spark: SparkSession) -> int:
+        """Bytes of the states whose files are still there."""
+        return sum(size(spark, at) for at in self.files)

@@ -81,3 +81,9 @@ def delete(spark: SparkSession, pattern: str) -> None:
     fs, at = _path(spark, pattern)
     for found in fs.globStatus(at) or []:
         fs.delete(found.getPath(), True)
+
+
+def size(spark: SparkSession, path: str) -> int:
+    """Bytes of all files under the path."""
+    fs, at = _path(spark, path)
+    return int(fs.getContentSummary(at).getLength())

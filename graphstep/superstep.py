@@ -103,6 +103,8 @@ class RunReport:
     delivery: str = ""
     seconds: list[float] = field(default_factory=list)
     active: list[int] = field(default_factory=list)
+    stored: int = 0  # bytes of state left in the shared folder,
+    files: list[str] = field(default_factory=list)  # in these
     totals: list[dict[str, Any]] = field(default_factory=list)
 
     @property
@@ -223,12 +225,13 @@ def _changed(edges: DataFrame, state: DataFrame, program: VertexProgram) -> Data
     return stage(out, "edges")
 
 
-def iterate(g: Graph, program: VertexProgram, delivery: str = "combine", max_supersteps: int = 100, places: int | None = None, grid: Placement | None = None) -> tuple[DataFrame, RunReport]:
+def iterate(g: Graph, program: VertexProgram, delivery: str = "combine", max_supersteps: int = 100, places: int | None = None, grid: Placement | None = None, keep_states: bool = False) -> tuple[DataFrame, RunReport]:
     """Runs the program; gives (vid, state columns) and a report.
 
     Step 0 is ``init`` alone.  In each later step a vertex runs if it is awake
     or has a message.  Ends when ``stop`` says so, when nothing is awake, or
-    after so many steps.
+    after so many steps.  With ``keep_states`` the files of superseded states stay
+    until the caller deletes ``RunReport.files``.
     """
     spark = g.edges.sparkSession
     P = places or default_places(spark)
@@ -246,7 +249,7 @@ def iterate(g: Graph, program: VertexProgram, delivery: str = "combine", max_sup
             raise ValueError("a program sends along its edges, to named vertices, or both")
         awake = program.starts if program.starts is not None else F.lit(True)
         state = base.select("owner", "vid", "out_deg", *(c.alias(n) for n, c in program.init.items())).withColumn("active", awake)
-        steps = Steps()
+        steps = Steps(keep_states)
         state, _ = steps.put(state.repartitionById(P, F.col("owner")).sortWithinPartitions("owner", "vid"))
         totals: dict[str, Any] = {}
 
@@ -295,4 +298,5 @@ def iterate(g: Graph, program: VertexProgram, delivery: str = "combine", max_sup
                 report.status = "converged"
                 break
         via.close()
+        report.stored, report.files = steps.stored(spark), steps.files
         return state.select("vid", *names), report

@@ -1,6 +1,7 @@
 """The published experiments on the given tables, as tables of measurements.
 
     python -m graphstep.workloads scaling /root/testdata/sf0.01
+    python -m graphstep.workloads libraries
     python -m graphstep.workloads deliveries /root/testdata/sf0.01
 """
 
@@ -15,18 +16,17 @@ import time
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import baselines, collectives, derive, generate, linalg, measures
-from .kernels import degree, pagerank, reach, traverse
-from .memory import StepStore, stored_bytes
+from . import baselines, collectives, derive, generate, measures
+from .kernels import degree, pagerank, reach, spectral, traverse
 from .model import Graph
-from .store import stage
+from .store import delete, stage
 
 KERNELS = {
-    "pagerank": lambda g: pagerank.pagerank(g, max_iter=10)[0],
+    "pagerank": lambda g: pagerank.pagerank(g, max_iter=30)[0],
     "bfs": lambda g: traverse.bfs(g, traverse.smallest_vertex(g))[0],
     "sssp": lambda g: traverse.sssp(g, traverse.smallest_vertex(g))[0],
     "wcc": lambda g: traverse.wcc(g, "label"),
-    "spectral": lambda g: linalg.lanczos(linalg.normalised(g.undirected().edges), 2, ncv=8, tol=1e-2, max_restarts=1).vectors,
+    "spectral": lambda g: spectral.spectral_clustering(g, 2),
     "hyperanf": lambda g: reach.hyperanf(g, 5, 2)[0],
     "degree": lambda g: degree.degree_distribution(g),
 }
@@ -62,18 +62,33 @@ def deliveries(spark: SparkSession, graphs: dict[str, Graph], steps: int = 10, p
     return spark.createDataFrame(rows, "graph string, delivery string, seconds double, status string, messages long, bytes long")
 
 
-def memory(spark: SparkSession, g: Graph, steps: int = 6) -> DataFrame:
-    """(profile, seconds, stored): a loop that frees superseded steps against one that keeps all."""
-    rows = []
-    for name, keep in (("freed", 1), ("kept", steps + 1)):
-        store, began = StepStore(keep), time.perf_counter()
-        for k in range(steps):
-            store.put(g.edges.groupBy("dst").agg(F.sum(F.col("weight") * (k + 1)).alias("x")))
-        rows.append((name, time.perf_counter() - began, stored_bytes(spark)))
-        store.clear()
+def memory(spark: SparkSession, g: Graph, steps: int = 30) -> DataFrame:
+    """(profile, seconds, stored): PageRank that deletes the state of each step once the next is there, against one that keeps all."""
+    g, rows = ready(g), []
+    for name in ("freed", "kept"):
+        began = time.perf_counter()
+        _, report = pagerank.pagerank(g, max_iter=steps, keep_states=name == "kept")
+        rows.append((name, time.perf_counter() - began, report.stored))
+        for at in report.files:
+            delete(spark, at)
     return spark.createDataFrame(rows, "profile string, seconds double, stored long")
 
 
+def real_graphs(spark: SparkSession, graphs: dict[str, Graph], steps: int = 30, clusters: int = 2) -> DataFrame:
+    """(graph, kernel, vertices, edges, seconds, status) of the published suite on graphs of real tables."""
+    rows = []
+    for name, g in graphs.items():
+        g = ready(g)
+        n, m = g.vertices.count(), g.edges.count()
+        suite = {
+            "in_out_degree": lambda: degree.degrees(g),
+            "pagerank": lambda: pagerank.pagerank(g, max_iter=steps)[0],
+            "spectral": lambda: spectral.spectral_clustering(g, clusters),
+        }
+        rows += [(name, kernel, n, m, *seconds(run)) for kernel, run in suite.items()]
+    return spark.createDataFrame(rows, "graph string, kernel string, vertices long, edges long, seconds double, status string")
+
+
 def collective_speedups(df: DataFrame, key: str, value: str, places: int = 4) -> DataFrame:
     """(routine, native, emulated, speedup)."""
     timed = lambda f: measures.timed(f)[1]
@@ -99,6 +114,17 @@ def compared(spark: SparkSession, g: Graph, steps: int = 5) -> DataFrame:
     return spark.createDataFrame([(name, *seconds(f)) for name, f in runs.items()], "library string, seconds double, status string")
 
 
+def thread_scaling(scale: int = 10, threads: tuple[int, ...] = (1, 2, 4), steps: int = 5) -> list[dict]:
+    """The libraries under more threads, on one graph (strong) and on graphs in proportion (weak); a process for each."""
+    out = []
+    for kind in ("strong", "weak"):
+        for k, n in enumerate(threads):
+            s = scale if kind == "strong" else scale - len(threads) + 1 + k
+            done = subprocess.run([sys.executable, "-m", "graphstep.workloads", "libraries_one", str(n), str(s), str(steps)], capture_output=True, text=True, check=True, env=os.environ)
+            out += [{"kind": kind} | row for row in json.loads(done.stdout.strip().splitlines()[-1])]
+    return out
+
+
 def coverage(spark: SparkSession) -> DataFrame:
     """(kernel, engine, matvec, objects): which of the libraries here has a kernel."""
     matvec = {"pagerank", "sssp", "wcc", "spectral"}
@@ -120,12 +146,12 @@ def one_scale(threads: int, scale: int, uniform: bool = False) -> dict:
     return {"threads": threads, "scale": scale, "graph": "uniform" if uniform else "rmat"} | {k: v and round(v, 2) for k, v in out.items()}
 
 
-def scaling(kind: str = "strong", scale: int = 12) -> list[dict]:
-    """One process for each number of threads: the same graph (strong), or one of a size in proportion (weak)."""
+def scaling(kind: str = "strong", scale: int = 12, uniform: bool = False) -> list[dict]:
+    """One process for each number of threads: the same graph (strong), or one of a size in proportion (weak); R-MAT or the uniform control."""
     runs = [(1, scale), (2, scale), (4, scale)] if kind == "strong" else [(1, scale - 2), (2, scale - 1), (4, scale)]
     out = []
     for threads, s in runs:
-        done = subprocess.run([sys.executable, "-m", "graphstep.workloads", "one", str(threads), str(s)], capture_output=True, text=True, check=True, env=os.environ)
+        done = subprocess.run([sys.executable, "-m", "graphstep.workloads", "one", str(threads), str(s), *["uniform"] * uniform], capture_output=True, text=True, check=True, env=os.environ)
         out.append(json.loads(done.stdout.strip().splitlines()[-1]))
     return out
 
@@ -133,10 +159,19 @@ def scaling(kind: str = "strong", scale: int = 12) -> list[dict]:
 def main(args: list[str]) -> None:
     if args[0] == "one":
         print(json.dumps(one_scale(int(args[1]), int(args[2]), "uniform" in args)))
+    elif args[0] == "libraries_one":
+        threads, scale, steps = map(int, args[1:4])
+        spark = _session(threads)
+        rows = compared(spark, generate.rmat(spark, scale), steps).collect()
+        print(json.dumps([{"threads": threads, "scale": scale} | r.asDict() for r in rows]))
+    elif args[0] == "libraries":
+        for row in thread_scaling():
+            print(json.dumps(row), flush=True)
     elif args[0] == "scaling":
-        for kind in ("strong", "weak"):
-            for row in scaling(kind):
-                print(kind, json.dumps(row), flush=True)
+        for uniform in (False, True):
+            for kind in ("strong", "weak"):
+                for row in scaling(kind, uniform=uniform):
+                    print(kind, json.dumps(row), flush=True)
     elif args[0] == "deliveries":
         spark = _session(4)
         deliveries(spark, {n: getattr(derive, n)(spark, args[1]) for n in ("trade", "catalog")} | {"rmat12": generate.rmat(spark, 12, keep_dups=False)}).show()

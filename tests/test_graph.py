@@ -197,9 +197,10 @@ def test_star_components_on_a_long_path_and_a_hub(spark):
     assert star_components(path.where("false")).count() == 0
 
 
-def test_scc(many):
+@pytest.mark.parametrize("method", ["colour", "forward_backward"])
+def test_scc(many, method):
     g, edges = many
-    got = {r.vid: r.comp for r in traverse.scc(g).collect()}
+    got = {r.vid: r.comp for r in traverse.scc(g, method=method).collect()}
     ahead = {v: set(plain_bfs(edges, v)) for v in got}
     for v in got:
         assert got[v] == min(w for w in ahead[v] if v in ahead[w])
@@ -342,6 +343,42 @@ def test_bisection_cuts_the_bridge():
     assert len(set(parts[:4])) == len(set(parts[4:])) == 1 and parts[0] != parts[4]
 
 
+def plain_cuthill_mckee(near, start):
+    """Vertices in the order in which a queue visits them, those of one parent by degree."""
+    order, seen = [start], {start}
+    for v in order:
+        new = sorted(near[v] - seen, key=lambda w: (len(near[w]), w))
+        seen.update(new)
+        order += new
+    return order
+
+
+def test_bandwidth_order_is_reverse_cuthill_mckee(spark):
+    rng = np.random.default_rng(3)
+    at = [int(x) for x in rng.permutation(60)]
+    e = [(at[i], at[i + d], 1.0) for i in range(60) for d in (1, 2, 3) if i + d < 60 and not (i < 40 <= i + d)] + [(at[5], at[5], 1.0)]
+    g = Graph.of(spark.createDataFrame(e, "src long, dst long, weight double"))
+    got = partition.bandwidth_order(g)
+    position = {r.vid: r.position for r in got.collect()}
+    assert sorted(position.values()) == list(range(60))
+    near = defaultdict(set)
+    for a, b, _ in e:
+        if a != b:
+            near[a].add(b)
+            near[b].add(a)
+    turned = sorted(position, key=lambda v: -position[v])
+    for part in (at[:40], at[40:]):
+        mine = [v for v in turned if v in set(part)]
+        assert mine == plain_cuthill_mckee(near, mine[0])
+    given = spark.createDataFrame([(v, v) for v in range(60)], "vid long, position long")
+    assert partition.bandwidth(g, got).first().bandwidth <= 6 < partition.bandwidth(g, given).first().bandwidth
+
+
+def test_bandwidth_order_of_an_empty_graph(spark):
+    empty = Graph(spark.createDataFrame([], "vid long"), spark.createDataFrame([], "src long, dst long, weight double"))
+    assert partition.bandwidth_order(empty).collect() == []
+
+
 def test_nested_dissection_fills_less_than_the_given_order(spark):
     side = 8
     e = [(r * side + c, r * side + c + d, 1.0) for r in range(side) for c in range(side) for d in ((1,) if c + 1 < side else ()) + ((side,) if r + 1 < side else ())]

@@ -24,3 +24,8 @@ def test_other_comparisons(spark, sf):
     assert {r.routine for r in workloads.collective_speedups(df, "p", "v").collect()} == {"alltoall", "allreduce", "gather", "broadcast", "reduce_scatter", "scan"}
     assert all(r.status == "ok" for r in workloads.compared(spark, derive.hop(spark, sf), steps=2).collect())
     assert workloads.coverage(spark).where("engine").count() == len(workloads.FEATURES)
+
+
+def test_suite_on_real_graphs(spark, sf):
+    rows = workloads.real_graphs(spark, {"hop": derive.hop(spark, sf)}, steps=2).collect()
+    assert [r.kernel for r in rows] == ["in_out_degree", "pagerank", "spectral"] and all(r.status == "ok" for r in rows)
