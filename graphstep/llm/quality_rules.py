@@ -114,7 +114,7 @@ def _measure(p: tx.Piece) -> dict[str, np.ndarray]:
             repeated[hits + k] = True
     out["n_repeat_words"] = np.bincount(p.doc[repeated], minlength=n)
 
-    # Words in capitals: two or more ASCII capitals and no ASCII small letter.
+    # Words in capitals: an ASCII capital and no ASCII small letter.
     def within(marks: np.ndarray) -> np.ndarray:
         total = np.zeros(len(data) + 1, np.int64)
         np.cumsum(marks, out=total[1:])

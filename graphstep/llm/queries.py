@@ -108,19 +108,7 @@ def queries() -> dict:
 _WORDS = "regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+')"
 
 
-def oracle_sql() -> dict[str, str]:
-    return {
-        "op1_substring_dedup": f"""
-            WITH d AS (SELECT doc_id, {_WORDS} AS w FROM documents),
-            s AS (SELECT doc_id, unnest(range(1, greatest(len(w) - 48, 1))) AS i, w FROM d),
-            h AS (SELECT doc_id, i, md5(array_to_string(w[i : i + 49], ' ')) AS k FROM s),
-            m AS (SELECT k, min(doc_id) AS lo FROM h GROUP BY k HAVING min(doc_id) < max(doc_id)),
-            hit AS (SELECT DISTINCT h.doc_id, h.i + o.o AS p FROM h JOIN m USING (k), (SELECT unnest(range(0, 50)) AS o) o WHERE h.doc_id > m.lo),
-            words AS (SELECT doc_id, unnest(w) AS x, generate_subscripts(w, 1) AS p FROM d),
-            kept AS (SELECT words.doc_id, count(*) AS n, coalesce(string_agg(x, ' ' ORDER BY p), '') AS t FROM words LEFT JOIN hit USING (doc_id, p) WHERE hit.p IS NULL GROUP BY words.doc_id)
-            SELECT d.doc_id, len(w)::BIGINT AS n_words, (len(w) - coalesce(n, 0))::BIGINT AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
-            FROM d LEFT JOIN kept USING (doc_id)""",
-        "op2_quality_rules": f"""
+_LEDGER = f"""
             WITH d AS (SELECT doc_id, coalesce(text, '') AS t, {_WORDS} AS w FROM documents),
             lines AS (SELECT doc_id, unnest(string_split(t, chr(10))) AS x FROM d),
             l AS (SELECT doc_id, count(*) AS n_lines, count(*) - count(DISTINCT x) AS dup FROM lines WHERE regexp_matches(x, '[^\\x20\\x09-\\x0D]') GROUP BY doc_id),
@@ -134,8 +122,27 @@ def oracle_sql() -> dict[str, str]:
             b AS (SELECT *, (CASE WHEN n_words < 50 THEN 1 ELSE 0 END + CASE WHEN 100 * n_repeat_words > 50 * n_words THEN 2 ELSE 0 END
                 + CASE WHEN 100 * n_symbols > 40 * n_words THEN 4 ELSE 0 END + CASE WHEN 100 * n_upper > 60 * n_words THEN 8 ELSE 0 END
                 + CASE WHEN n_dup_lines >= 3 AND 100 * n_dup_lines > 40 * n_lines THEN 16 ELSE 0 END
-                + CASE WHEN word_chars < 2 * n_words OR word_chars > 20 * n_words THEN 32 ELSE 0 END)::BIGINT AS failed_bits FROM m)
+                + CASE WHEN word_chars < 2 * n_words OR word_chars > 20 * n_words THEN 32 ELSE 0 END)::BIGINT AS failed_bits FROM m)"""
+
+
+def oracle_sql() -> dict[str, str]:
+    return {
+        "op1_substring_dedup": f"""
+            WITH d AS (SELECT doc_id, {_WORDS} AS w FROM documents),
+            s AS (SELECT doc_id, unnest(range(1, greatest(len(w) - 48, 1))) AS i, w FROM d),
+            h AS (SELECT doc_id, i, md5(array_to_string(w[i : i + 49], ' ')) AS k FROM s),
+            m AS (SELECT k, min(doc_id) AS lo FROM h GROUP BY k HAVING min(doc_id) < max(doc_id)),
+            hit AS (SELECT DISTINCT h.doc_id, h.i + o.o AS p FROM h JOIN m USING (k), (SELECT unnest(range(0, 50)) AS o) o WHERE h.doc_id > m.lo),
+            words AS (SELECT doc_id, unnest(w) AS x, generate_subscripts(w, 1) AS p FROM d),
+            kept AS (SELECT words.doc_id, count(*) AS n, coalesce(string_agg(x, ' ' ORDER BY p), '') AS t FROM words LEFT JOIN hit USING (doc_id, p) WHERE hit.p IS NULL GROUP BY words.doc_id)
+            SELECT d.doc_id, len(w)::BIGINT AS n_words, (len(w) - coalesce(n, 0))::BIGINT AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
+            FROM d LEFT JOIN kept USING (doc_id)""",
+        "op2_quality_rules": f"""{_LEDGER}
             SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, (failed_bits & 3) <> 0 AS base_failed, failed_bits = 0 AS kept, failed_bits FROM b""",
+        "quality_ablation": f"""{_LEDGER},
+            rules AS (SELECT unnest(['few_words', 'repeats', 'symbols', 'shouting', 'dup_lines', 'word_length']) AS rule, unnest([1, 2, 4, 8, 16, 32]) AS mask)
+            SELECT rule, count(*) FILTER (WHERE failed_bits & mask <> 0)::BIGINT AS n_failed, count(*) FILTER (WHERE failed_bits = mask)::BIGINT AS n_only
+            FROM rules LEFT JOIN b ON true GROUP BY rule""",
         "op3_warc": """
             WITH p AS (SELECT page_id, coalesce(html, '') AS b FROM pages),
             h AS (SELECT page_id, strlen(b)::BIGINT AS n, sha1(b) AS x FROM p),
