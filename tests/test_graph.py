@@ -217,6 +217,7 @@ def test_degrees(many):
 def test_counters_are_near_the_exact_neighbourhood(hop):
     exact = [r.new_pairs for r in reach.neighbourhood_exact(hop, 3).orderBy("t").collect()]
     upto = np.cumsum(exact)
+    upto = np.append(upto, [upto[-1]] * (4 - len(upto)))  # no row for a step that reaches nothing new
     errors = {}
     for b in (4, 8):
         est = [r.reached for r in reach.hyperanf(hop, b, 3)[0].orderBy("t").collect()]
