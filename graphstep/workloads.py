@@ -98,7 +98,7 @@ def collective_speedups(df: DataFrame, key: str, value: str, places: int = 4) ->
     }
     few = df.select(key).distinct()
     pairs |= {
-        "gather": (lambda: collectives.gather(df), lambda: collectives.emulated_gather(df, key, places)),
+        "gather": (lambda: sum(b.num_rows for b in collectives.gather_packed(df)), lambda: sum(b.num_rows for b in collectives.emulated_gather_packed(df, key, places))),
         "broadcast": (lambda: collectives.broadcast_rows(few, df, key).count(), lambda: collectives.emulated_broadcast(few, df, key, key, places).count()),
         "reduce_scatter": (lambda: collectives.reduce_scatter(df, key, F.sum(value).alias("t")).collect(), lambda: collectives.emulated_reduce_scatter(df, key, value, places)),
         "scan": (lambda: collectives.scan(df, value, value).agg(F.max("scan")).first(), lambda: collectives.emulated_scan(df, value, value).agg(F.max("scan")).first()),
