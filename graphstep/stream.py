@@ -63,6 +63,28 @@ def run_available(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.table(name)
 
 
+def run_closed(stream: DataFrame, path: str, lateness: str, longest: str = "31 days") -> DataFrame:
+    """Every window of a stream over the Parquet files of a folder, each given out once, when it is closed.
+
+    The stream is driven over what there is; then one more row, later than the
+    last by the lateness and the longest window, moves the watermark beyond all
+    windows but its own, which stays open.  So no window goes through the
+    driver, and none is written anew with every batch.
+    """
+    spark, at = stream.sparkSession, fresh_path(stream.sparkSession, "stream")
+    files = spark.read.parquet(path)
+    last = files.agg(F.max("ts").alias("ts")).where("ts is not null").withColumn("ts", F.col("ts") + F.expr(f"interval {lateness}") + F.expr(f"interval {longest}"))
+    rows = last.select(*(F.col("ts") if c.name == "ts" else F.lit(None).cast(c.dataType).alias(c.name) for c in files.schema))
+    if rows.isEmpty():
+        return spark.createDataFrame([], stream.schema)
+    rows = spark.createDataFrame(rows.collect(), files.schema)  # one row
+    for ended in (False, True):
+        if ended:
+            rows.coalesce(1).write.mode("append").parquet(path)
+        stream.writeStream.outputMode("append").option("checkpointLocation", f"{at}/state").format("parquet").option("path", f"{at}/out").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{at}/out")
+
+
 def incremental_components(edges: DataFrame, labels_path: str):
     """A foreachBatch writer: keeps (vid, comp) under insertions of (src, dst), each batch seeded with the old labels."""
     from .kernels.star import star_components
