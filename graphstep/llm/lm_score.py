@@ -46,6 +46,7 @@ ROUNDS, RATE, BATCH, RUN = 2, 0.1, 1024, 4096
 SHARD_WORDS, MOST_SHARDS = 1_000_000, 1 << 14
 _DENSE, _FAR = 6, 7  # levels of the tree near its root, and hidden units that the levels below look at
 _BLOCKS = 64
+_LEVELS = np.arange(DEPTH, 0, -1, dtype=np.int32)[:, None]
 
 
 def bucket_counts(docs: DataFrame, text: str) -> np.ndarray:
@@ -140,28 +141,34 @@ class Window:
     def _forward(self, context: np.ndarray, leaf: np.ndarray):
         """Inputs, hidden layer with a one, nodes on the way to each leaf and whether it turns right there, rows of the far nodes, scores; by level."""
         e, w1, b1, near, far = self.parts
-        x = e[context].reshape(len(context), -1)
+        x = np.take(e, context, axis=0).reshape(len(context), -1)
         h = np.ones((len(x), HIDDEN + 1), np.float32)
         np.tanh(_times(x, w1) + b1, out=h[:, :HIDDEN])
-        nodes = (leaf + BUCKETS) >> np.arange(DEPTH, 0, -1)[:, None]
-        right = ((leaf >> np.arange(DEPTH - 1, -1, -1)[:, None]) & 1).astype(bool)
+        nodes = (leaf + BUCKETS) >> _LEVELS
+        right = ((leaf >> (_LEVELS - 1)) & 1).astype(bool)
         z = np.empty(nodes.shape, np.float32)
-        z[:_DENSE] = np.take_along_axis(_times(h, near.T).T, nodes[:_DENSE], axis=0)
-        rows = far[nodes[_DENSE:]]
-        z[_DENSE:] = np.einsum("lbk,bk->lb", rows, h[:, -_FAR - 1 :])
+        z[:_DENSE] = np.take(_times(h, near.T), nodes[:_DENSE] + np.arange(0, len(h) * len(near), len(near)))
+        rows = np.take(far, nodes[_DENSE:], axis=0)
+        np.einsum("lbk,bk->lb", rows, h[:, -_FAR - 1 :], out=z[_DENSE:])
         return x, h, nodes, right, rows, z
 
     def log_likelihood(self, context: np.ndarray, leaf: np.ndarray) -> np.ndarray:
         """Of each word, given the words beside it."""
         *_, right, _, z = self._forward(context, leaf)
-        z[right] *= -1
-        return -(np.log1p(np.exp(-np.abs(z))) + np.maximum(-z, 0)).sum(axis=0, dtype=np.float64)
+        np.negative(z, out=z, where=right)
+        # One logarithm a word: the product of DEPTH factors from 1 to 2.
+        low = np.minimum(z, 0).sum(axis=0, dtype=np.float64)
+        np.abs(z, out=z)
+        np.exp(np.negative(z, out=z), out=z)
+        z += 1
+        return low - np.log(np.multiply.reduce(z, axis=0).astype(np.float64))
 
     def _step(self, k: int, rate: float, grad: np.ndarray, rows: np.ndarray | slice = slice(None)) -> None:
         """A step against the gradient; each row's is scaled by the mean square of the gradients it has seen."""
         square = np.einsum("ij,ij->i", grad, grad) / grad.shape[1] if grad.ndim > 1 else grad * grad
-        self.squares[k][rows] += square
-        scale = rate / np.sqrt(self.squares[k][rows])
+        square += self.squares[k][rows]
+        self.squares[k][rows] = square
+        scale = rate / np.sqrt(square)
         self.parts[k][rows] -= grad * (scale[:, None] if grad.ndim > 1 else scale)
 
     def _gather(self, k: int, rate: float, rows: np.ndarray, grad: np.ndarray) -> None:
@@ -172,27 +179,26 @@ class Window:
     def learn(self, context: np.ndarray, leaf: np.ndarray, weight: np.ndarray, rate: float) -> None:
         """One step down the weighted mean of the log loss."""
         order = np.argsort(leaf, kind="stable")  # so that the nodes of every level, and of all, ascend
-        context, leaf, weight = context[order], leaf[order], weight[order]
+        context, leaf, weight = np.take(context, order, axis=0), leaf[order], weight[order]
         w1, near = self.parts[1], self.parts[3]
         x, h, nodes, right, rows, z = self._forward(context, leaf)
         # The derivative of the loss by each turn's score: the chance of left, less whether it was left.
         g = 1 / (1 + np.exp(-z))
         g -= ~right
         g *= weight / weight.sum()
-        dense = np.zeros((len(near), len(h)), np.float32)
-        np.put_along_axis(dense, nodes[:_DENSE], g[:_DENSE], axis=0)
-        dense = np.ascontiguousarray(dense.T)
+        dense = np.zeros((len(h), len(near)), np.float32)
+        dense.ravel()[nodes[:_DENSE] + np.arange(0, dense.size, len(near))] = g[:_DENSE]
         gh = _times(dense, near)[:, :HIDDEN]
         gh[:, -_FAR:] += np.einsum("lb,lbk->bk", g[_DENSE:], rows)[:, :_FAR]
         gh *= 1 - h[:, :HIDDEN] ** 2
         gx = _times(gh, w1.T).reshape(-1, DIM)
         self._step(3, rate, _summed(dense, h))
-        self._gather(4, rate, nodes[_DENSE:].ravel(), (g[_DENSE:, :, None] * h[:, -_FAR - 1 :]).reshape(-1, _FAR + 1))
+        self._gather(4, rate, nodes[_DENSE:].ravel(), (np.ascontiguousarray(h[:, -_FAR - 1 :].T)[:, None] * g[_DENSE:]).reshape(_FAR + 1, -1).T)
         self._step(1, rate, _summed(x, gh))
         self._step(2, rate, gh.sum(axis=0))
         inputs = context.astype(np.uint16).ravel()
         order = np.argsort(inputs, kind="stable")
-        self._gather(0, rate, inputs[order], gx[order])
+        self._gather(0, rate, inputs[order], np.take(gx, order, axis=0))
 
 
 def _buckets(p: tx.Piece) -> np.ndarray:
